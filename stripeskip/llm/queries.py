@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import licences, pii, tokens
-from .common import table
+from . import contamination, language, licences, pii, tokens
+from .common import crc_part, table
 
 
 def tokenizer_file() -> str:
@@ -14,6 +15,13 @@ def tokenizer_file() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op2_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = language.train(docs, crc_part("doc_id", 4) != 2)
+    held = docs.select("doc_id", F.coalesce(crc_part("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "text")
+    return language.identify(held, model, keep=("held_out",)).select("doc_id", "held_out", "lang_pred", "score", "ambiguous")
+
+
 def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(table(spark, sf_dir, "documents"))
 
@@ -22,9 +30,13 @@ def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.encode_documents(table(spark, sf_dir, "documents"), tokenizer_file())
 
 
+def op9_contamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contamination.find_items(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.scan_licences(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op10_licences": op10_licences}
-ORACLES: dict[str, str] = {}
+QUERIES = {"op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
+ORACLES: dict[str, str] = {"op9_contamination": contamination.ORACLE}
