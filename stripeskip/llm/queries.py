@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import contamination, language, licences, pii, tokens
+from . import contamination, language, licences, pages, pii, quality, tokens
 from .common import crc_part, table
 
 
@@ -30,6 +30,17 @@ def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.encode_documents(table(spark, sf_dir, "documents"), tokenizer_file())
 
 
+def op6_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pages.extract(table(spark, sf_dir, "pages"))
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = quality.train(docs, table(spark, sf_dir, "labels"), crc_part("doc_id", 5) != 0)
+    held = F.coalesce(crc_part("doc_id", 5) == 0, F.lit(False))
+    return quality.score(docs, model).select("doc_id", held.alias("held_out"), "score", "predicted")
+
+
 def op9_contamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination.find_items(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -38,5 +49,5 @@ def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.scan_licences(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
+QUERIES = {"op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
 ORACLES: dict[str, str] = {"op9_contamination": contamination.ORACLE}
