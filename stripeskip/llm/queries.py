@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import contamination, language, licences, pages, pii, quality, tokens
+from . import contamination, embeddings, language, licences, pages, pii, quality, tokens
 from .common import crc_part, table
 
 
@@ -34,6 +34,10 @@ def op6_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pages.extract(table(spark, sf_dir, "pages"))
 
 
+def op7_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = quality.train(docs, table(spark, sf_dir, "labels"), crc_part("doc_id", 5) != 0)
@@ -49,5 +53,5 @@ def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.scan_licences(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
+QUERIES = {"op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op7_embeddings": op7_embeddings, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
 ORACLES: dict[str, str] = {"op9_contamination": contamination.ORACLE}
