@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import contamination, embeddings, language, licences, pages, pii, quality, tokens
+from . import contamination, embeddings, language, licences, neardup, pages, pii, quality, tokens
 from .common import crc_part, table
 
 
@@ -15,6 +15,10 @@ def tokenizer_file() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op2_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = language.train(docs, crc_part("doc_id", 4) != 2)
@@ -53,5 +57,5 @@ def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.scan_licences(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op7_embeddings": op7_embeddings, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
+QUERIES = {"op1_ngram_join": op1_ngram_join, "op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op7_embeddings": op7_embeddings, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
 ORACLES: dict[str, str] = {"op9_contamination": contamination.ORACLE}
