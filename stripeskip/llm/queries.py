@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import contamination, embeddings, language, licences, neardup, pages, pii, quality, tokens
+from . import contamination, embeddings, language, licences, lines, neardup, pages, pii, quality, tokens
 from .common import crc_part, table
 
 
@@ -30,6 +30,10 @@ def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(table(spark, sf_dir, "documents"))
 
 
+def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lines.dedup_lines(table(spark, sf_dir, "documents")).select("doc_id", "text", "n_lines", "n_dropped")
+
+
 def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.encode_documents(table(spark, sf_dir, "documents"), tokenizer_file())
 
@@ -57,5 +61,5 @@ def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.scan_licences(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_ngram_join": op1_ngram_join, "op2_language": op2_language, "op3_personal_data": op3_personal_data, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op7_embeddings": op7_embeddings, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
-ORACLES: dict[str, str] = {"op9_contamination": contamination.ORACLE}
+QUERIES = {"op1_ngram_join": op1_ngram_join, "op2_language": op2_language, "op3_personal_data": op3_personal_data, "op4_line_dedup": op4_line_dedup, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op7_embeddings": op7_embeddings, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
+ORACLES: dict[str, str] = {"op4_line_dedup": lines.ORACLE, "op9_contamination": contamination.ORACLE}
