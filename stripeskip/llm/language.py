@@ -137,20 +137,32 @@ def train(docs: DataFrame, usable: Column, key: str = "doc_id", text: str = "tex
     return fit(x, [r["lang"] for r in got])
 
 
+def _identified(docs: DataFrame, model: Model, key: str, text: str, keep: tuple[str, ...], with_text: bool) -> DataFrame:
+    """As ``identify``, with names of its own: key, text, keep_0 and so on."""
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+    carried = docs.select(docs[key].alias("key"), docs[text].alias("text"), *(docs[c].alias(f"keep_{i}") for i, c in enumerate(keep)))
+    names = [c for c in carried.columns if c != "text" or with_text]
+
+    def run(cols: dict[str, list]) -> dict[str, list]:
+        found = sent.value.predict(cols["text"])
+        return {c: cols[c] for c in names} | {"lang_pred": [x[0] for x in found], "score": [x[1] for x in found], "ambiguous": [x[2] for x in found]}
+
+    kinds = ", ".join(f"{c} {carried.schema[c].dataType.simpleString()}" for c in names)
+    return map_rows(carried, run, f"{kinds}, lang_pred string, score double, ambiguous boolean")
+
+
 def identify(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
     """One row for each row of ``docs``: key, the columns in ``keep``, lang_pred, score and ambiguous.
 
     ``und`` with score 0 if the text is null or has no letter. Only the text is looked at, the whole of it. Other columns are
     ignored; repeated rows give repeated results.
     """
-    sent = docs.sparkSession.sparkContext.broadcast(model)
-    carried = docs.select(docs[key].alias("key"), docs[text].alias("text"), *(docs[c].alias(f"keep_{i}") for i, c in enumerate(keep)))
-    carried_names = [c for c in carried.columns if c != "text"]
+    return _identified(docs, model, key, text, keep, False).withColumnsRenamed({"key": key} | {f"keep_{i}": c for i, c in enumerate(keep)})
 
-    def run(cols: dict[str, list]) -> dict[str, list]:
-        found = sent.value.predict(cols["text"])
-        return {c: cols[c] for c in carried_names} | {"lang_pred": [x[0] for x in found], "score": [x[1] for x in found], "ambiguous": [x[2] for x in found]}
 
-    kinds = ", ".join(f"{c} {carried.schema[c].dataType.simpleString()}" for c in carried_names)
-    out = map_rows(carried, run, f"{kinds}, lang_pred string, score double, ambiguous boolean")
-    return out.withColumnsRenamed({"key": key} | {f"keep_{i}": c for i, c in enumerate(keep)})
+def keep_identified(docs: DataFrame, model: Model, least_score: float, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """The rows and columns of ``docs`` whose text has a letter and whose best language has ``least_score`` at least."""
+    keep = tuple(c for c in docs.columns if c not in (key, text))
+    found = _identified(docs, model, key, text, keep, True).where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score))
+    names = {key: "key", text: "text"} | {c: f"keep_{i}" for i, c in enumerate(keep)}
+    return found.select(*(found[names[c]].alias(c) for c in docs.columns))

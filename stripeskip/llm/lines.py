@@ -215,11 +215,11 @@ def dedup_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key: str
 
 #: The same by comparing all lines of about one length.
 ORACLE = """
-WITH parts AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS at FROM documents WHERE text IS NOT NULL),
-named AS (SELECT doc_id, at, line, regexp_replace(line, '\\s', '', 'g') <> '' AS seen FROM parts),
-firsts AS (SELECT line, min((doc_id, at)) AS o, length(line) AS n FROM named WHERE seen GROUP BY line),
-near AS (SELECT DISTINCT b.line FROM firsts a JOIN firsts b ON a.n = b.n + d AND a.o < b.o CROSS JOIN (SELECT unnest([-2, -1, 0, 1, 2]) AS d) WHERE a.n >= 32 AND b.n >= 32 AND levenshtein(a.line, b.line) <= 2),
-kept AS (SELECT doc_id, at, line, NOT seen OR ((doc_id, at) = o AND near.line IS NULL) AS keep FROM named LEFT JOIN firsts USING (line) LEFT JOIN near USING (line))
+WITH parts AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS pos FROM documents WHERE text IS NOT NULL),
+named AS (SELECT doc_id, pos, line, regexp_replace(line, '\\s', '', 'g') <> '' AS seen FROM parts),
+firsts AS (SELECT line, min((doc_id, pos)) AS o, length(line) AS n FROM named WHERE seen GROUP BY line),
+near AS (SELECT DISTINCT b.line FROM (SELECT *, n + unnest([-2, -1, 0, 1, 2]) AS other FROM firsts) a JOIN firsts b ON a.other = b.n AND a.o < b.o WHERE a.n >= 32 AND b.n >= 32 AND levenshtein(a.line, b.line) <= 2),
+kept AS (SELECT doc_id, pos, line, NOT seen OR ((doc_id, pos) = o AND near.line IS NULL) AS keep FROM named LEFT JOIN firsts USING (line) LEFT JOIN near USING (line))
 SELECT d.doc_id, CASE WHEN d.text IS NULL THEN NULL ELSE coalesce(k.text, '') END AS text, coalesce(k.n_lines, 0) AS n_lines, coalesce(k.n_dropped, 0) AS n_dropped
-FROM documents d LEFT JOIN (SELECT doc_id, string_agg(line, chr(10) ORDER BY at) FILTER (keep) AS text, count(*) AS n_lines, count(*) FILTER (NOT keep) AS n_dropped FROM kept GROUP BY doc_id) k USING (doc_id)
+FROM documents d LEFT JOIN (SELECT doc_id, string_agg(line, chr(10) ORDER BY pos) FILTER (keep) AS text, count(*) AS n_lines, count(*) FILTER (NOT keep) AS n_dropped FROM kept GROUP BY doc_id) k USING (doc_id)
 """
