@@ -39,12 +39,12 @@ def chosen(edits: int) -> list[tuple[int, int, int]]:
     return out
 
 
-def segment(length: Column, edits: int, i: int) -> tuple[Column, Column]:
+def segment(length: Column, edits: int, i: Column) -> tuple[Column, Column]:
     """Start, from 0, and length of segment ``i`` of a line; the last ones are longer by one where the length doesn't divide."""
     base = F.floor(length / (edits + 1)).cast("int")
     longer = length - base * (edits + 1)
     first_longer = F.lit(edits + 1) - longer
-    return base * i + F.greatest(F.lit(i) - first_longer, F.lit(0)), base + F.when(F.lit(i) >= first_longer, 1).otherwise(0)
+    return base * i + F.greatest(i - first_longer, F.lit(0)), base + F.when(i >= first_longer, 1).otherwise(0)
 
 
 def character_counts(line: Column) -> Column:
@@ -146,54 +146,78 @@ def lines_of(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(docs[key].alias("key"), F.posexplode(F.split(docs[text], "\n", -1)).alias("at", "line"))
 
 
+#: log2 of the bits of a sieve: 262,144 rows of two longs at most, whatever the data, so it can go to all executors.
+SIEVE_BITS = 24
+
+
+def sieve(values: DataFrame, column: str) -> DataFrame:
+    """A bitmap of hashes, in words of 64 bits; empty words are left out."""
+    bit = F.col(column).bitwiseAND(F.lit((1 << SIEVE_BITS) - 1))
+    word = F.call_function("shiftleft", F.lit(1).cast("bigint"), bit.bitwiseAND(F.lit(63)).cast("int"))
+    return values.groupBy(F.shiftright(bit, 6).alias("_word")).agg(F.bit_or(word).alias("_bits"))
+
+
+def sift(rows: DataFrame, column: str, through: DataFrame) -> DataFrame:
+    """The rows whose hash may be in the sieve; none that is gets lost. It spares later joins most of the rows that they would drop."""
+    bit = F.col(column).bitwiseAND(F.lit((1 << SIEVE_BITS) - 1))  # never null, so that no test for null computes the hash again
+    joined = rows.withColumn("_word", F.shiftright(bit, 6)).join(F.broadcast(through), "_word")
+    return joined.where(F.getbit("_bits", bit.bitwiseAND(F.lit(63)).cast("int")) == 1).drop("_word", "_bits")
+
+
+def segments(full: DataFrame, edits: int, least_chars: int) -> DataFrame:
+    """(h, h2, line, g, own): for each line of ``least_chars`` characters the hashes under which it may meet near lines. own: of its own segments."""
+    probes = F.array(*[F.struct(F.lit(less).alias("less"), F.lit(i).alias("i"), F.lit(shift).alias("shift")) for less, i, shift in chosen(edits)])
+    rows = full.select("h", "h2", "line", F.length("line").alias("n"), (F.length("line") == F.octet_length("line")).alias("plain")).where(F.col("n") >= least_chars)
+    rows = rows.select("h", "h2", "line", "n", "plain", F.explode(probes).alias("p"))
+    start, size = segment(F.col("n") - F.col("p.less"), edits, F.col("p.i"))
+    start = start + F.col("p.shift")
+    fits = (F.col("n") - F.col("p.less") >= least_chars) & (start >= 0) & (start + size <= F.col("n"))
+    hashed = lambda line: F.xxhash64("p.i", F.col("n") - F.col("p.less"), F.substring(line, start + 1, size))
+    # where a character is a byte, bytes are cut, which doesn't count characters; equal pieces have equal hashes either way
+    g = F.when(F.col("plain"), hashed(F.col("line").cast("binary"))).otherwise(hashed(F.col("line")))
+    return rows.where(fits).select("h", "h2", "line", g.alias("g"), ((F.col("p.less") == 0) & (F.col("p.shift") == 0)).alias("own"))
+
+
 def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, at) of the lines that have an earlier line which is the same, or within ``edits`` edits if both have ``least_chars`` characters.
 
     Earlier: in a row with a lesser key, or further up in the same row. Blank lines (no character but white space) never count.
     Rows with a null key take no part. Rows that repeat a key share their lines' places: equal lines at one place are one line.
     """
-    full = lines_of(docs.where(docs[key].isNotNull()), key, text).where(F.length(F.trim(F.regexp_replace("line", r"\s", ""))) > 0)
-    known = full.select("key", "at", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(1), "line").alias("h2"))
+    full = lines_of(docs.where(docs[key].isNotNull()), key, text).where(F.col("line").rlike(r"\S"))
+    full = full.select("key", "at", "line", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(1), "line").alias("h2"))
+    known = materialise(full.select("key", "at", "h", "h2"), "line_hashes")
     # the first place of each distinct line; a place within a row is found after the row
     per_row = known.groupBy("h", "h2", "key").agg(F.min("at").alias("at"))
-    firsts = per_row.groupBy("h", "h2").agg(F.min("key").alias("key"), F.min_by("at", "key").alias("at"))
-    long = F.length("line") >= least_chars
-    length = F.length("line")
-    entries = []
-    for less, i, shift in chosen(edits):
-        start, size = segment(length - less, edits, i)
-        own = less == 0 and shift == 0
-        piece = F.substring(F.col("line"), start + shift + 1, size)
-        # of the longer line or of the shorter: 3 for its own segments, which probe and are probed, 1 for those that only probe
-        fits = (start + shift >= 0) & (start + shift + size <= length) & (length - less >= least_chars)
-        entries.append(F.when(fits, F.struct(F.xxhash64(F.lit(i), length - less, piece).alias("g"), F.lit(own).alias("own"))))
-    pieces = full.where(long).select("key", "at", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(1), "line").alias("h2"), F.col("line"))
-    # each distinct line once, at its first place
-    once = materialise(
-        pieces.join(firsts, ["h", "h2", "key", "at"], "left_semi").dropDuplicates(["h", "h2", "key", "at"]).select("h", "h2", "key", "at", "line", character_counts(F.col("line")).alias("counts")),
-        "lines",
-    )
-    places = once.select("h", F.explode(F.filter(F.array(*entries), lambda e: e.isNotNull())).alias("e")).select("h", "e.g", "e.own")
-    groups = places.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("any_own")).where("lo <> hi and any_own").select("g")
-    members = materialise(places.join(groups, "g"), "segments")
-    facts = once.join(members.select("h").distinct(), "h", "left_semi")
-    facts = materialise(facts, "candidates")
-    order = facts.select("h", F.struct("key", "at", "h2").alias("o"), "counts")
-    placed = members.join(order, "h")
-    texts = facts.select("h", F.struct("key", "at", "h2").alias("o"), "line")
+    firsts = materialise(per_row.groupBy("h", "h2").agg(F.min("key").alias("key"), F.min_by("at", "key").alias("at")), "first_lines")
+    # hashes under which different lines meet
+    pieces = segments(full, edits, least_chars)
+    met = pieces.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("own")).where("lo <> hi and own").select("g")
+    met = materialise(met, "met")
+    # inner joins with distinct rows: a semi join would be pushed below the sieve
+    likely = sift(pieces, "g", sieve(met, "g")).select("g", "h", "h2", "own", character_counts(F.col("line")).alias("counts"))
+    members = likely.join(met, "g").groupBy("g", "h", "h2").agg(F.max("own").alias("own"), F.max("counts").alias("counts"))
+    members = materialise(members.join(firsts, ["h", "h2"]).select("g", "own", "counts", "h", F.struct("key", "at", "h2").alias("o")), "members")
+
+    asked = members.select("h", F.col("o.h2").alias("h2")).distinct()
+    texts = sift(full.select("h", "h2", "line"), "h", sieve(asked, "h")).join(asked, ["h", "h2"]).groupBy("h", "h2").agg(F.first("line").alias("line"))
+    texts = materialise(texts, "texts")
+    early = texts.select(F.col("h").alias("h_early"), F.col("h2").alias("h2_early"), F.col("line").alias("line_early"))
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        """Of pairs (h, o, h_early, o_early) those within the edits, as (h, o)."""
+        both = pairs.distinct().withColumns({"h2": F.col("o.h2"), "h2_early": F.col("o_early.h2")}).join(texts, ["h", "h2"]).join(early, ["h_early", "h2_early"])
+        return near("line", "line_early", both, edits).select("h", "o").distinct()
+
     # against the earliest of each group
-    first = placed.groupBy("g").agg(F.min(F.struct("o", "h", "counts")).alias("f"))
-    pairs = placed.join(first, "g").where(F.col("o") > F.col("f.o")).where(counts_allow(F.col("counts"), F.col("f.counts"), edits))
-    pairs = pairs.select("h", "o", F.col("f.h").alias("h_early"), F.col("f.o").alias("o_early")).distinct()
-    early = texts.select(F.col("h").alias("h_early"), F.col("o").alias("o_early"), F.col("line").alias("line_early"))
-    found = materialise(near("line", "line_early", pairs.join(texts, ["h", "o"]).join(early, ["h_early", "o_early"]), edits).select("h", "o").distinct(), "near_first")
+    first = members.groupBy("g").agg(F.min(F.struct("o", "h", "counts")).alias("f"))
+    pairs = members.join(first, "g").where(F.col("o") > F.col("f.o")).where(counts_allow(F.col("counts"), F.col("f.counts"), edits))
+    found = materialise(verified(pairs.select("h", "o", F.col("f.h").alias("h_early"), F.col("f.o").alias("o_early"))), "near_first")
     # the rest against all earlier lines of their groups
-    rest = placed.join(found, ["h", "o"], "left_anti")
-    x, y = rest.alias("x"), placed.alias("y")
+    x, y = members.join(found, ["h", "o"], "left_anti").alias("x"), members.alias("y")
     meet = (F.col("x.g") == F.col("y.g")) & (F.col("y.o") < F.col("x.o")) & (F.col("x.own") | F.col("y.own")) & counts_allow(F.col("x.counts"), F.col("y.counts"), edits)
-    more = x.join(y, meet).select(F.col("x.h").alias("h"), F.col("x.o").alias("o"), F.col("y.h").alias("h_early"), F.col("y.o").alias("o_early")).distinct()
-    also = near("line", "line_early", more.join(texts, ["h", "o"]).join(early, ["h_early", "o_early"]), edits).select("h", "o").distinct()
-    gone = found.unionAll(also).select("h", F.col("o.h2").alias("h2")).distinct()
+    more = x.join(y, meet).select(F.col("x.h").alias("h"), F.col("x.o").alias("o"), F.col("y.h").alias("h_early"), F.col("y.o").alias("o_early"))
+    gone = found.unionAll(materialise(verified(more), "near_others")).select("h", F.col("o.h2").alias("h2")).distinct()
     same = known.join(firsts.withColumnsRenamed({"key": "key_first", "at": "at_first"}), ["h", "h2"])
     same = same.where((F.col("key") != F.col("key_first")) | (F.col("at") != F.col("at_first"))).select("key", "at")
     return same.unionAll(firsts.join(gone, ["h", "h2"]).select("key", "at")).distinct()
