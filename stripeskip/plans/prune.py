@@ -116,6 +116,8 @@ def candidates(catalog: DataFrame, p: Predicate, schema: T.StructType, nulls: Da
         if isinstance(q, Other) or (q.column not in indexed and not isinstance(q, IsNull)):
             return everything
         n = next(place)
+        if isinstance(q, In) and not q.values:
+            return F.array().cast("array<int>")
         return everything if isinstance(q, IsNull) and nulls is None else F.coalesce(F.col(f"s_{n}"), F.array().cast("array<int>"))
 
     return sets.select("segment_id", F.sort_array(combine(p)).alias("stripes"), "num_stripes")

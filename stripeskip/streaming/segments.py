@@ -39,19 +39,24 @@ def catalog(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(f"{path}/catalog").drop("batch")
 
 
+def timed(stream: DataFrame) -> DataFrame:
+    """Event times without a zone count as the session's zone, as watermarks need a zone."""
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def lookup_telemetry(lookups: DataFrame, width: str = "5 minutes", late: str = "10 minutes", slide: str | None = None) -> DataFrame:
     """(window, column_name, lookups, mean scan rate) of a stream of (ts, column_name, scan_rate); tumbling windows, sliding with ``slide``."""
-    return lookups.withWatermark("ts", late).groupBy(F.window("ts", width, slide) if slide else F.window("ts", width), "column_name").agg(F.count("*").alias("lookups"), F.avg("scan_rate").alias("scan_rate"))
+    return timed(lookups).withWatermark("ts", late).groupBy(F.window("ts", width, slide) if slide else F.window("ts", width), "column_name").agg(F.count("*").alias("lookups"), F.avg("scan_rate").alias("scan_rate"))
 
 
 def sessions(events: DataFrame, key: str, gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
-    return events.withWatermark("ts", late).groupBy(F.session_window("ts", gap), key).agg(F.count("*").alias("n"))
+    return timed(events).withWatermark("ts", late).groupBy(F.session_window("ts", gap), key).agg(F.count("*").alias("n"))
 
 
 def first_seen(stream: DataFrame, column: str, late: str = "1 hour") -> DataFrame:
     """Each key of a stream once, within the watermark."""
     keyed = stream.withColumn("key_repr", canonical(F.col(column), stream.schema[column].dataType))
-    return keyed.withWatermark("ts", late).dropDuplicatesWithinWatermark(["key_repr"]).select("key_repr", "ts")
+    return timed(keyed).withWatermark("ts", late).dropDuplicatesWithinWatermark(["key_repr"]).select("key_repr", "ts")
 
 
 def open_key_stripes(stream: DataFrame, key: str, stripe: str = "stripe_id") -> DataFrame:
