@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import uuid
 from collections.abc import Callable, Iterator
@@ -13,7 +15,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Rows in an Arrow batch at most; texts can be long, so this keeps a batch small.
-BATCH_ROWS = 1000
+BATCH_ROWS = 500
+#: Called at the end of each task: what a Python worker remembers from one row to the next.
+FORGET: list[Callable[[], None]] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -46,6 +50,16 @@ def remove(df: DataFrame) -> None:
         path.getFileSystem(conf).delete(path, True)
 
 
+def tidy() -> None:
+    """Gives back the memory of a task. Workers outlive their tasks, and what idle ones hold is missing elsewhere on their machine."""
+    for forget in FORGET:
+        forget()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):
+        trim(0)
+
+
 def map_rows(df: DataFrame, fn: Callable[[dict[str, list]], dict[str, list]], schema: str) -> DataFrame:
     """``fn`` gets the columns of a batch as lists and returns the columns of ``schema`` as lists or arrays."""
     spark = df.sparkSession
@@ -61,6 +75,8 @@ def map_rows(df: DataFrame, fn: Callable[[dict[str, list]], dict[str, list]], sc
             if batch.num_rows:
                 out = fn({n: batch.column(i).to_pylist() for i, n in enumerate(batch.schema.names)})
                 yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in arrow], schema=arrow)
+                del out
+        tidy()
 
     return df.mapInArrow(run, schema)
 
@@ -71,16 +87,17 @@ def crc_part(column: str, parts: int):
 
 
 class WordHashes(dict):
-    """64-bit hash of each word, remembered; emptied when it holds a million words."""
+    """64-bit hash of each word, remembered; emptied when it holds 150,000 words."""
 
     def __missing__(self, word: str) -> int:
-        if len(self) >= 1_000_000:
+        if len(self) >= 150_000:
             self.clear()
         h = self[word] = xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass"))
         return h
 
 
 _words = WordHashes()
+FORGET.append(_words.clear)
 _MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53], dtype=np.uint64)
 
 

@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, remove
+from .common import materialise, remove, tidy
 
 
 def in_blocks(rows: DataFrame, keys: list[str], member: str, size: int) -> DataFrame:
@@ -55,6 +55,8 @@ def map_groups(rows: DataFrame, keys: list[str], fn: Callable[[pa.Table], pa.Tab
             held.append(t.slice(start))
         if held:
             yield from done(pa.concat_tables(held))
+        held.clear()
+        tidy()
 
     return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)
 

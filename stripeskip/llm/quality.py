@@ -23,7 +23,7 @@ WIDTH = 128 + _KINDS + 5
 @cache
 def _kinds() -> np.ndarray:
     """A bin for each code point: ASCII characters have their own, the others one by kind."""
-    out = np.full(0x110000, 128, np.int64)
+    out = np.full(0x110000, 128, np.uint8)
     for c in range(0x110000):
         s = chr(c)
         out[c] = c if c < 128 else 129 if s.islower() else 130 if s.isupper() else 131 if s.isalpha() else 132 if s.isdigit() else 133 if s.isspace() else 134 if s.isprintable() else 135
@@ -93,7 +93,9 @@ class Model:
 def fit(bags: list[np.ndarray], labels: np.ndarray, rounds: int = 30, batch: int = 64, step: float = 0.01, decay: float = 1e-4, seed: int = 3) -> Model:
     """Without rows, or with one label only, the model gives that label's share (one half without rows)."""
     if not bags:
-        return Model(np.zeros(WIDTH), np.ones(WIDTH), seed=seed)
+        model = Model(np.zeros(WIDTH), np.ones(WIDTH), seed=seed)
+        model.p["score"][:] = 0
+        return model
     x = np.concatenate(bags).astype(np.float64)
     model = Model(x.mean(0), x.std(0) + 0.01, seed=seed)
     model.p["score0"][:] = np.log((labels.mean() + 0.01) / (1.01 - labels.mean()))

@@ -21,12 +21,12 @@ import numpy as np
 import regex
 from pyspark.sql import DataFrame
 
-from .common import map_rows
+from .common import FORGET, map_rows
 
 #: Fixed value: the pattern that pre-splits texts for byte-level vocabularies.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-KEPT_WORDS = 400_000
-KEPT_ARCS = 4_000_000
+KEPT_WORDS = 200_000
+KEPT_ARCS = 250_000
 _FAR = 1 << 60
 
 
@@ -132,11 +132,14 @@ class Automaton:
         return b"".join(map(self.label.__getitem__, ids)).decode("utf-8", "replace")
 
 
-@lru_cache(maxsize=2)
+@lru_cache(maxsize=1)
 def automaton(vocabulary: bytes) -> Automaton:
     return Automaton(vocabulary)
 
 
+FORGET.append(automaton.cache_clear)
+
+
 def encode_documents(docs: DataFrame, vocabulary: str, key: str = "doc_id", text: str = "text", keep_ids: bool = False) -> DataFrame:
     """One row for each row of ``docs``: token count, digests of the ids and of the text that they decode to, and the ids themselves on request.
 

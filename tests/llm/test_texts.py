@@ -1,0 +1,292 @@
+"""Operators on single texts: against the library, plain patterns, brute force and held-out rows."""
+
+import hashlib
+import random
+import re
+import zlib
+
+import numpy as np
+import pytest
+
+from stripeskip.llm import contamination, language, licences, lines, neardup, pages, pii, quality, tokens
+from stripeskip.llm.common import shingles
+from stripeskip.llm.queries import QUERIES, tokenizer_file
+
+
+@pytest.fixture(scope="module")
+def docs(spark, medium):
+    return [tuple(r) for r in spark.read.parquet(f"{medium}/documents.parquet").select("doc_id", "text", "lang").collect()]
+
+
+# BPE
+
+
+@pytest.fixture(scope="module")
+def machine():
+    with open(tokenizer_file(), "rb") as f:
+        return tokens.Automaton(f.read())
+
+
+@pytest.fixture(scope="module")
+def library():
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(tokenizer_file())
+
+
+def test_bpe_equals_the_library(machine, library, docs):
+    for _, text, _ in docs[:250]:
+        assert machine.encode(text) == library.encode(text, add_special_tokens=False).ids
+
+
+def test_bpe_on_odd_texts(machine, library):
+    rng = random.Random(5)
+    odd = ["", " ", "a" * 4000, "<|endoftext|>x<|endoftext|>", "it's we'LL", "１２３ 4", "日本語", "é́", "😀🏽", "\x00\x1c\u0085​", "Ã" * 90]
+    alphabets = ["ab", "aab c", "thein ", "\n \ta.", "0123 ", "éßüñ ", "日本🙂 a", "!?=-_*", "<|endoftext|>"]
+    odd += ["".join(rng.choice(rng.choice(alphabets)) for _ in range(rng.randint(1, 40))) for _ in range(1500)]
+    for text in odd:
+        ids = library.encode(text, add_special_tokens=False).ids
+        assert machine.encode(text) == ids, text
+        assert machine.decode(ids) == library.decode(ids, skip_special_tokens=False) == text
+
+
+def test_automaton_accepts_one_cut_only(machine):
+    """Of all cuts of short words into tokens, exactly the encoder's has all its arcs."""
+    known = {b: i for i, b in machine.label.items() if i not in machine.special.values()}
+
+    def cuts(w):
+        if not w:
+            yield []
+        for n in range(1, len(w) + 1):
+            if w[:n] in known:
+                for rest in cuts(w[n:]):
+                    yield [known[w[:n]], *rest]
+
+    for w in (b"thing", b"aaaa", b"banana", b" the", b"xzqj"):
+        assert [c for c in cuts(w) if all(machine.arc(a, b) for a, b in zip(c, c[1:], strict=False))] == [machine.encode_word(w)]
+
+
+def test_bpe_query_and_round_trip(spark, small, library):
+    rows = QUERIES["op5_bpe"](spark, small).collect()
+    texts = {r.doc_id: r.text for r in spark.read.parquet(f"{small}/documents.parquet").collect()}
+    assert len(rows) == len(texts)
+    for r in rows:
+        ids = library.encode(texts[r.doc_id], add_special_tokens=False).ids
+        assert (r.n_tokens, r.ids_sha256, r.decoded_sha256) == (len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(texts[r.doc_id].encode()).hexdigest())
+    source = spark.read.parquet(f"{small}/documents.parquet").limit(20)
+    back = tokens.decode_documents(tokens.encode_documents(source, tokenizer_file(), keep_ids=True), tokenizer_file())
+    assert {r.doc_id: r.text for r in back.collect()} == {r.doc_id: r.text for r in source.collect()}
+
+
+# personal data
+
+
+def base_spans(text):
+    """The base patterns as they are stated."""
+    out = {"email": [m.span() for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", text)], "ip": [], "card": [], "phone": []}
+    for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", text):
+        if all(int(p) <= 255 for p in m[0].split(".")):
+            out["ip"].append(m.span())
+    for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", text):
+        d = [c for c in m[0] if c in "0123456789"]
+        if 13 <= len(d) <= 19 and pii.luhn("".join(d)):
+            out["card"].append(m.span())
+    for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", text):
+        if 9 <= sum(c in "0123456789" for c in m[0]) <= 15:
+            out["phone"].append(m.span())
+    return out
+
+
+def test_base_spans(docs):
+    rng = random.Random(2)
+    texts = [t for _, t, _ in docs] + ["".join(rng.choice("ab@..--+1 2(3)4_5%é\n") for _ in range(rng.randint(1, 60))) for _ in range(6000)]
+    for t in texts:
+        assert pii.detect(t) == base_spans(t), t
+
+
+@pytest.mark.parametrize(
+    "text, kind, found",
+    [
+        ("write to john dot doe at mail dot example dot com now", "email", "john dot doe at mail dot example dot com"),
+        ("jane(at)mail(dot)example.com ok", "email", "jane(at)mail(dot)example.com"),
+        ("é bob [at] corp [dot] org", "email", "bob [at] corp [dot] org"),
+        ("to ｊａｎｅ＠ｍａｉｌ.ｃｏｍ.", "email", "ｊａｎｅ＠ｍａｉｌ.ｃｏｍ"),
+        ("call plus one four one five five five five one two three four now", "phone", "plus one four one five five five five one two three four"),
+        ("+１ (２０６) 555-0199", "phone", "+１ (２０６) 555-0199"),
+        ("１９２.168.1.1", "ip", "１９２.168.1.1"),
+        ("four" + " one" * 15, "card", "four" + " one" * 15),
+    ],
+)
+def test_disguised(text, kind, found):
+    _, spans = pii.find(text)
+    assert [text[s:e] for s, e in spans[kind]] == [found]
+
+
+def test_prose_is_left_alone():
+    for text in ("he is at the dot of the i", "one two tree at noon. Dot the is.", "sechs sieben", "at dot at dot", "Der die das, eins zwei"):
+        assert not any(pii.find(text)[1].values())
+
+
+def test_mapping_keeps_base_spans():
+    base, spans = pii.find("jоhn@mail.com and a@b.co")
+    assert set(base["email"]) <= set(spans["email"]) and len(spans["email"]) == 2
+    assert pii.masked("mail a@b.co or +1 206 555 0199") == "mail [email] or [phone]"
+
+
+def test_long_texts_take_linear_time():
+    for text in ("a" * 200_000, "1" * 200_000, "1." * 100_000, "one " * 50_000, "a@" * 50_000, " at " * 40_000 + "dot " * 40_000, "é1 " * 50_000):
+        pii.find(text)
+
+
+# licences
+
+
+def test_base_places(docs):
+    phrases = [p.split() for p in licences.BASE]
+    rng = random.Random(3)
+    words = "cc by general public license all rights reserved lesser x é ñ mit".split()
+    texts = [t for _, t, _ in docs[:300]] + [rng.choice([" ", "-", "\n"]).join(rng.choice(words) for _ in range(rng.randint(0, 30))) for _ in range(3000)]
+    for t in texts:
+        w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t))
+        at = [i for i in range(len(w)) for p in phrases if w[i : i + len(p)] == p]
+        x = licences.scan(t)
+        assert (x["n_words"], x["n_base"], x["first_word"], x["last_word"]) == (len(w), len(at), min(at, default=None), max(at, default=None)), t
+
+
+def test_expressions():
+    assert licences.postfix("mit or bsd and (x or y)") == ["mit", "bsd", "x", "y", "or", "and", "or"]
+    assert licences.licences("(MIT OR Apache-2.0 WITH LLVM-exception) AND CC-BY-4.0 */") == {"mit", "apache-2.0 with llvm-exception", "cc-by-4.0"}
+    assert licences.evaluate("a and b or c", {"c"}.__contains__) is True
+    assert licences.evaluate("a and (b or c)", {"c"}.__contains__) is False
+    assert licences.evaluate("", bool) is None and licences.postfix("and or") == [] and licences.postfix("(mit") == []
+    assert "mit" in licences.scan("// SPDX-License-Identifier: MIT")["labels"].split(",")
+    assert licences.scan(None)["n_words"] == 0 and licences.scan("")["score"] == 0
+
+
+# language
+
+
+def test_language_held_out(spark, medium, docs):
+    rows = {r.doc_id: r for r in QUERIES["op2_language"](spark, medium).collect()}
+    truth = {i: lang for i, _, lang in docs}
+    held = [r for r in rows.values() if r.held_out]
+    assert len(rows) == len(docs) and all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 4 == 2) for r in rows.values())
+    assert np.mean([r.lang_pred == truth[r.doc_id] for r in held]) > 0.98
+    assert all(0 <= r.score <= 1 for r in rows.values())
+
+
+def test_codewords():
+    for n in (2, 3, 4, 7, 8, 12):
+        code = language.codewords(n)
+        apart = (code[:, None] != code[None]).sum(2) + 99 * np.eye(n, dtype=int)
+        assert len({tuple(c) for c in code}) == n and apart.min() >= (1 if n < 3 else 2)
+    few = language.fit(np.empty((0, language.BINS)), [])
+    assert few.predict(["text", None, "12"]) == [("und", 0.0, False)] * 3
+    x = np.stack([language.features(t) for t in ("the one", "the two")])
+    assert language.fit(x.astype(float), ["en", "en"]).predict(["word"])[0][0] == "en"
+
+
+# main text
+
+
+def test_field_on_other_layouts():
+    field, rng, right, total = pages.trained(), random.Random(99), 0, 0
+    for _ in range(200):
+        page, article = pages.labelled_page(rng)
+        found = pages.blocks(page)
+        truth = pages.labels(found, article)
+        assert sum(truth) == len(article)
+        right += sum(int(a) == b for a, b in zip(field.decode(pages.describe(found)), truth, strict=True))
+        total += len(truth)
+    assert right / total > 0.98
+
+
+def test_pages_of_the_table(spark, small):
+    import html
+
+    for r in QUERIES["op6_main_text"](spark, small).join(spark.read.parquet(f"{small}/pages.parquet").select("page_id", "html"), "page_id").collect():
+        article = re.search(r"<article>(.*?)(</article>|$)", r.html, re.S)[1]
+        parts = [" ".join(html.unescape(re.sub(r"<[^>]+>", "", x.replace("<br>", " "))).split()) for x in re.split(r"<p>|</p>|<h1>|</h1>", article)]
+        assert r.text == "\n".join(p for p in parts if p) and r.n_chars == len(r.text)
+
+
+def test_markup():
+    page = "<body><!-- <p>no --><article><p>a&amp;b <i>c</i>\n d<p>e<br>f<script>if (a<b) '</p>'</script></div><ul><li>g<li>h</ul>x < y</article>"
+    assert [b.text for b in pages.blocks(page)] == ["a&b c d", "e f", "g", "h", "x < y"]
+    assert pages.blocks(None) == [] and pages.blocks("") == [] and pages.main_text("<p", pages.trained()) in ("", "<p")
+
+
+def test_viterbi_is_the_best_path():
+    field = pages.Field({"a": 1.5, "b": -1.0}, np.array([[0.5, -0.5], [-0.7, 0.9]]), np.array([0.1, -0.2]))
+    rng = random.Random(1)
+    for _ in range(100):
+        fs = [[rng.choice("abc")] for _ in range(rng.randint(1, 6))]
+
+        def worth(y, fs=fs):
+            s = field.start[y[0]] + sum(field.step[a][b] for a, b in zip(y, y[1:], strict=False))
+            return s + sum(field.weights.get(f[0], 0) for f, k in zip(fs, y, strict=True) if k)
+
+        paths = [[n >> i & 1 for i in range(len(fs))] for n in range(2 ** len(fs))]
+        assert worth([int(x) for x in field.decode(fs)]) == pytest.approx(max(map(worth, paths)))
+
+
+# quality
+
+
+def test_quality_held_out(spark, medium):
+    rows = QUERIES["op8_quality"](spark, medium).collect()
+    truth = {r.doc_id: r.quality for r in spark.read.parquet(f"{medium}/labels.parquet").collect()}
+    held = [r for r in rows if r.held_out and r.doc_id in truth]
+    assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) and r.predicted == int(r.score >= 0.3) for r in rows)
+    assert np.mean([r.predicted == truth[r.doc_id] for r in held]) > 0.93
+
+
+def test_attention_gradients():
+    rng = np.random.default_rng(0)
+    bags = [rng.random((n, quality.WIDTH)) for n in (1, 3, 2)]
+    y, first = np.array([1.0, 0.0, 1.0]), np.array([0, 1, 4])
+    model = quality.Model(np.zeros(quality.WIDTH), np.ones(quality.WIDTH), 5, 3)
+    x = np.concatenate(bags)
+    loss = lambda: -(lambda s: (y * np.log(s) + (1 - y) * np.log(1 - s)).mean())(model.forward(x, first)[0])
+    s, v = model.forward(x, first)
+    for name, g in model.gradients(y, s, v, first, 0.0).items():
+        flat = model.p[name].reshape(-1)
+        for i in rng.choice(len(flat), min(4, len(flat)), replace=False):
+            keep = flat[i]
+            flat[i] = keep + 1e-5
+            up = loss()
+            flat[i] = keep - 1e-5
+            down = loss()
+            flat[i] = keep
+            assert g.reshape(-1)[i] == pytest.approx((up - down) / 2e-5, abs=1e-6)
+
+
+# shingles, bands, sketches
+
+
+def test_shingles():
+    assert len(shingles(None)) == len(shingles(" \n")) == 0 and len(shingles("One two")) == 1
+    assert (shingles("a b c d e f") == shingles("A  b c\nd e f")).all() and len(shingles("a b c d e f")) == 2
+
+
+def test_bands_reach_the_recall():
+    b = neardup.bands_for(0.8, 0.999)
+    assert 1 - (1 - 0.8**neardup.BAND_ROWS) ** b >= 0.999
+
+
+def test_contamination_of_all_sizes():
+    rng = random.Random(4)
+    word = lambda: "w" + str(rng.randrange(10**6))
+    items = [(i, " ".join(word() for _ in range(n))) for i, n in enumerate([3, 5, 9, 15, 40, 59, 200] * 20)]
+    block = contamination.Items(items, 0.8, 0.999999, 5)
+    for i, text in items:
+        for around in (0, 50, 3000):
+            fill = [word() for _ in range(around)]
+            found = dict(block.search(" ".join([*fill, text, *fill])))
+            if len(text.split()) >= 5 or not around:
+                assert i in {block.ids[k] for k in found}
+        assert not block.search(" ".join(word() for _ in range(300)))
+
+
+def test_minimal_probes():
+    assert [len(lines.chosen(k)) for k in (1, 2, 3)] == [4, 12, 26]
