@@ -6,6 +6,10 @@ Three 64-bit hashes of it, with seeds of their own, give the fingerprint and the
 
 from __future__ import annotations
 
+import hashlib
+import struct
+
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -61,6 +65,17 @@ def hash_of(key: Column, seed: int | Column, use: int, family: str = "xx64") ->
     raise ValueError(f"no hash family {family}")
 
 
+def hash_text(key: str, seed: int, use: int, family: str = "xx64") -> int:
+    """The same in Python, as a signed number; for the few keys that have to be hashed anew where they are."""
+    if family == "xx64":
+        h = 42
+        for part in (struct.pack("<i", use), struct.pack("<q", seed), key.encode()):
+            h = xxhash.xxh64_intdigest(part, h)
+        return h - (1 << 64) if h >> 63 else h
+    wide = int(hashlib.md5(f"{use}:{seed}:{key}".encode()).hexdigest()[:15], 16)
+    return wide % 64 if family == "tiny_6" else wide
+
+
 def hashes(df: DataFrame, key: str = "key_repr", seed: int | Column = 0, family: str = "xx64") -> DataFrame:
     """``df`` with h_fp, h_1 and h_2."""
     return df.withColumns({name: hash_of(F.col(key), seed, use, family) for use, name in enumerate(("h_fp", "h_1", "h_2"))})

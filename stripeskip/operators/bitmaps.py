@@ -282,15 +282,35 @@ def slice_aligned(e: Encoded, lo: int, n: int) -> np.ndarray:
     return bits[lo - a * group :][:n]
 
 
+def encode_raw(positions: np.ndarray, nbits: int) -> Encoded:
+    """All bits as they are."""
+    bits = np.zeros(nbits, bool)
+    bits[np.asarray(positions, np.int64)] = True
+    return Encoded("raw", nbits, b"", to_bytes(bits), count=len(positions), stream_bits=nbits)
+
+
+def distinct_bits(positions: np.ndarray, nbits: int, each: int) -> tuple[int, int]:
+    """(bits, distinct bitmaps) of a layout that stores each distinct bitmap of ``each`` bits once, and its number for every slot."""
+    p = np.asarray(positions, np.int64)
+    slots = nbits // each if each else 0
+    groups = np.split(p % each, np.flatnonzero(np.diff(p // each)) + 1) if len(p) else []
+    kinds = {g.tobytes() for g in groups}
+    n = len(kinds) + (len(groups) < slots)
+    return n * each + slots * max(1, (n - 1).bit_length()), n
+
+
 def slice_bits(e: Encoded, lo: int, n: int) -> np.ndarray:
     if e.scheme == "dense":
         return slice_dense(e, lo, n)
     if e.scheme == "sparse":
         return slice_sparse(e, lo, n)
+    if e.scheme == "raw":
+        first = lo // 8
+        return from_bytes(e.payload[first : -(-(lo + n) // 8)], lo + n - 8 * first)[lo - 8 * first :]
     return slice_containers(e, lo, n) if e.scheme == "containers" else slice_aligned(e, lo, n)
 
 
 def encode(positions: np.ndarray, nbits: int, scheme: str = "auto") -> Encoded:
     if scheme in ("aligned8", "aligned32"):
         return encode_aligned(positions, nbits, int(scheme[7:]))
-    return {"auto": encode_auto, "dense": encode_dense, "sparse": encode_sparse, "containers": encode_containers}[scheme](positions, nbits)
+    return {"auto": encode_auto, "dense": encode_dense, "sparse": encode_sparse, "raw": encode_raw, "containers": encode_containers}[scheme](positions, nbits)

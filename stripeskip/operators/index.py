@@ -99,25 +99,20 @@ def union_homes(first: np.ndarray, bucket: np.ndarray, place: np.ndarray, fp: np
     return home, np.array([lead[k] for k in zip(home.tolist(), fps, strict=True)], np.int64)
 
 
-def hash_keys(key_stripes: DataFrame, c: Config, max_reseeds: int = 8) -> DataFrame:
-    """``key_stripes`` with seed, h_fp, h_1, h_2. A segment and column where two keys have one fingerprint hash gets another seed; usually none does."""
-    df = K.hashes(key_stripes.withColumn("seed", F.lit(c.seed).cast("long")), "key_repr", F.col("seed"), c.family)
-    if c.collisions == "union":
-        return df
-    for attempt in range(1, max_reseeds + 1):
-        twice = df.groupBy("segment_id", "column_name", "h_fp").agg(F.count("*").alias("n")).where("n > 1").select("segment_id", "column_name").distinct()
-        if not twice.take(1):
-            return df
-        bad = twice.withColumn("_again", F.lit(True))
-        moved = key_stripes.join(F.broadcast(bad), ["segment_id", "column_name"], "left") if attempt == 1 else df.drop("h_fp", "h_1", "h_2").join(F.broadcast(bad), ["segment_id", "column_name"], "left")
-        seed = F.when(F.col("_again"), F.lit(c.seed + attempt)).otherwise(F.col("seed") if attempt > 1 else F.lit(c.seed)).cast("long")
-        df = K.hashes(moved.withColumn("seed", seed).drop("_again"), "key_repr", F.col("seed"), c.family)
-    raise ValueError(f"keys with one hash under {max_reseeds} seeds")
+def reseeded(keys: list[str], h: list[np.ndarray], c: Config, max_reseeds: int = 40) -> tuple[int, list[np.ndarray]]:
+    """The seed, and the three hashes of each key under it. Where two keys have one fingerprint hash, which hardly ever happens, other seeds are tried."""
+    seed = c.seed
+    while c.collisions != "union" and len(np.unique(h[0])) < len(keys):
+        seed += 1
+        if seed > c.seed + max_reseeds:
+            raise ValueError(f"keys with one hash under {max_reseeds} seeds")
+        h = [np.fromiter((K.hash_text(k, seed, use, c.family) for k in keys), np.int64, len(keys)) for use in range(3)]
+    return seed, h
 
 
 def prepared(striped: DataFrame, columns: list[str], c: Config) -> DataFrame:
     """Input of the build: a row for each key of each segment and column."""
-    found = hash_keys(collect.key_stripes(striped, columns), c)
+    found = K.hashes(collect.key_stripes(striped, columns), "key_repr", c.seed, c.family)
     # a segment has a few million rows at most, so a group here is bounded whatever the table's size
     return found.join(collect.segment_sizes(striped), "segment_id")
 
@@ -138,12 +133,16 @@ def _columns(t: pa.Table) -> dict:
 
 def _entries(t: pa.Table, c: Config) -> tuple[dict, Table, np.ndarray, dict]:
     """The keys in a fixed order, the table, which keys go to the overflow, and timings."""
-    order = np.lexsort((t.column("key_repr").to_numpy(zero_copy_only=False).astype(str), t.column("h_1").to_numpy(), t.column("h_fp").to_numpy()))
+    seed, h = reseeded(t.column("key_repr").to_pylist(), [t.column(n).to_numpy() for n in ("h_fp", "h_1", "h_2")], c)
+    for n, x in zip(("h_fp", "h_1", "h_2"), h, strict=True):
+        t = t.set_column(t.schema.get_field_index(n), n, pa.array(x))
+    # whatever order the shuffle brings, the table is the same
+    order = np.lexsort((t.column("key_repr").to_numpy(zero_copy_only=False).astype(str), h[1], h[0]))
     t = t.take(pa.array(order))
     k = _columns(t)
     stripes = t.column("num_stripes")[0].as_py()
     began = time.perf_counter_ns()
-    table = make_table(k["h_fp"], k["h_1"], k["h_2"], k["counts"] / stripes, c, t.column("seed")[0].as_py())
+    table = make_table(k["h_fp"], k["h_1"], k["h_2"], k["counts"] / stripes, c, seed)
     spent = {"assign_ns": time.perf_counter_ns() - began}
     over = np.zeros(len(table.fp), bool)
     if c.collisions.startswith("overflow"):
@@ -156,7 +155,7 @@ def _entries(t: pa.Table, c: Config) -> tuple[dict, Table, np.ndarray, dict]:
         for i, (b1, b2, at, f) in enumerate(zip(first.tolist(), second.tolist(), table.a.bucket.tolist(), table.fp.tolist(), strict=True)):
             rivals = [x for x in held.get((b1, f), ()) if x != i] + ([x for x in held.get((b2, f), ()) if x != i] if at == b2 else [])
             over[i] = bool(rivals)
-    return k | {"num_stripes": stripes, "num_rows": t.column("num_rows")[0].as_py(), "seed": t.column("seed")[0].as_py(), "segment": t.column("segment_id")[0].as_py(), "column": t.column("column_name")[0].as_py()}, table, over, spent
+    return k | {"num_stripes": stripes, "num_rows": t.column("num_rows")[0].as_py(), "seed": seed, "segment": t.column("segment_id")[0].as_py(), "column": t.column("column_name")[0].as_py()}, table, over, spent
 
 
 def build_entries(striped: DataFrame, columns: list[str], c: Config = Config()) -> DataFrame:

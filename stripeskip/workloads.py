@@ -190,13 +190,15 @@ def bitmap_codecs(df: DataFrame, columns: list[str], probes: int = 200) -> DataF
         positions = np.flatnonzero(bitmaps.slice_bits(p.bitmap, 0, p.bitmap.nbits))
         used = np.unique(positions // p.stripes)
         drawn = np.random.default_rng(3).choice(used, min(probes, len(used)), replace=False)
-        for codec in ("dense", "sparse", "auto", "containers", "aligned8", "aligned32"):
+        rows.append((r.column_name, "dedup", bitmaps.distinct_bits(positions, p.bitmap.nbits, p.stripes)[0], None))
+        for codec in ("dense", "sparse", "auto", "raw", "containers", "aligned8", "aligned32"):
             e = bitmaps.encode(positions, p.bitmap.nbits, codec)
             began = time.perf_counter_ns()
             for s in drawn.tolist():
                 bitmaps.slice_bits(e, s * p.stripes, p.stripes)
-            bits = e.size_bits() + e.skip_bits() + (64 * (len(e.tokens) // 16) if codec == "containers" else 0) - (8 * len(e.tokens) if codec == "containers" else 0)
-            rows.append((r.column_name, codec, bits if codec != "containers" else 8 * len(e.payload) + 64 * (len(e.tokens) // 16), (time.perf_counter_ns() - began) / len(drawn)))
+            # a directory entry of the containers takes eight bytes in their published format
+            bits = 8 * len(e.payload) + 64 * (len(e.tokens) // 16) if codec == "containers" else e.size_bits() + e.skip_bits()
+            rows.append((r.column_name, codec, bits, (time.perf_counter_ns() - began) / len(drawn)))
     return df.sparkSession.createDataFrame(rows, "column_name string, codec string, bits long, ns double")
 
 
@@ -296,6 +298,36 @@ def column_revenue(spark: SparkSession, sf_dir: str, column: str, value: int, me
     return revenue(pruned(lines, column, one_value(spark, value), method).where(F.col(column) == value))
 
 
+def query_profile(spark: SparkSession, sf_dir: str, stripe_rows: int = STRIPE) -> DataFrame:
+    """(column_name, method, stripes, num_stripes, ms): stripes that each method has a query read, and the time of probing and reading them."""
+    lines, _ = by_order_date(spark, sf_dir, stripe_rows)
+    rows = []
+    for column, value in (("l_partkey", 155), ("l_suppkey", 7)):
+        probe = one_value(spark, value).select(F.lit(1).cast("long").alias("probe_id"), F.col("v").cast("string").alias("key_repr"), F.col("v").alias("key"))
+        sizes_ = collect.segment_sizes(lines)
+        total = sizes_.agg(F.sum("num_stripes")).first()[0]
+        built = {"fsi": index.build(lines, [column]).persist(), "bloom": baselines.stripe_filters(lines, [column], "bloom").persist(), "xor": baselines.stripe_filters(lines, [column], "xor").persist(), "zone": baselines.zone_map(lines, [column]).persist()}
+        for b in built.values():
+            b.count()
+        ask = {"full": lambda: None, "fsi": lambda b=built: index.lookup(b["fsi"], probe), "bloom": lambda b=built: baselines.filter_lookup(b["bloom"], probe), "xor": lambda b=built: baselines.filter_lookup(b["xor"], probe), "zone": lambda b=built, c=column: baselines.zone_lookup(b["zone"], c, probe)}
+        for method, fn in ask.items():
+            began = time.perf_counter()
+            hits = fn()
+            chosen = prune.filter_candidates(hits, sizes_).persist() if hits is not None else None
+            n = chosen.agg(F.sum(F.size("stripes"))).first()[0] if chosen is not None else total
+            revenue((prune.prune(lines, chosen) if chosen is not None else lines).where(F.col(column) == value)).collect()
+            rows.append((column, method, n, total, (time.perf_counter() - began) * 1000))
+    return spark.createDataFrame(rows, "column_name string, method string, stripes long, num_stripes long, ms double")
+
+
+def relative_sizes(spark: SparkSession, sf_dir: str, name: str, columns: list[str]) -> DataFrame:
+    """(column_name, index, share): compressed size by the compressed size of the column in the table's own files, as the driver finds them."""
+    df = striped(spark, sf_dir, name)
+    own = metrics.column_bytes(table(spark, sf_dir, name).inputFiles())
+    bytes_ = spark.createDataFrame([(c, own[c]) for c in columns], "column_name string, column_bytes long")
+    return sizes(df, columns, STRIPE).join(bytes_, "column_name").select("column_name", "index", (F.col("zstd_bytes") / F.col("column_bytes")).alias("share"))
+
+
 def row_index_sizes(spark: SparkSession, sf_dir: str, columns: tuple[str, ...] = ("l_orderkey", "l_partkey", "l_suppkey")) -> DataFrame:
     """(column_name, index, bytes): row pointers, at eight bytes for a key and eight for a row, against the index of stripes."""
     df = striped(spark, sf_dir, "lineitem")

@@ -117,15 +117,21 @@ def test_same_seed_same_bytes(orders):
 
 
 def test_colliding_hashes_get_another_seed(spark):
-    """Six-bit hashes of ten keys collide under many seeds, so another one has to be found."""
-    df = spark.createDataFrame([(0, i % 4, f"k{i}") for i in range(10)], "segment_id long, stripe_id int, k string")
+    """Six-bit hashes of five keys collide under some seeds, so another one has to be found."""
+    df = spark.createDataFrame([(0, i % 4, f"k{i}") for i in range(5)], "segment_id long, stripe_id int, k string")
     seeds = []
-    for seed in range(4):
-        try:
-            seeds.append(index.hash_keys(collect.key_stripes(df, ["k"]), Config(family="tiny_6", seed=seed), 40).select("seed").distinct().collect())
-        except ValueError:
-            seeds.append([])
-    assert any(len(s) == 1 and s[0].seed != i for i, s in enumerate(seeds))
+    for seed in range(12):
+        c = Config(family="tiny_6", seed=seed, assignment="optimal", load_factor=0.2)
+        seeds.append(index.build(df, ["k"], c).first().seed)
+        assert exact(df, "k", c) == (0, 0)
+    assert any(s > i for i, s in enumerate(seeds)) and all(s >= i for i, s in enumerate(seeds))
+
+
+def test_hashes_in_both_languages(spark):
+    rows = [("",), ("a",), ("é and more text than thirty-two bytes, so that all lanes are used",)]
+    for family in K.FAMILIES:
+        for r in K.hashes(spark.createDataFrame(rows, "key_repr string"), "key_repr", 7, family).collect():
+            assert (r.h_fp, r.h_1, r.h_2) == tuple(K.hash_text(r.key_repr, 7, use, family) for use in range(3))
 
 
 def test_types_and_nulls(spark):
@@ -272,3 +278,44 @@ def test_join_pruning(spark, medium):
     got = prune.skipping_join(lines, built, "l_orderkey", keys, "k").join(keys, F.col("l_orderkey") == F.col("k")).count()
     assert got == lines.where("l_orderkey IN (3, 700)").count()
     assert prune.skipping_join(lines, built, "l_orderkey", keys, "k", max_probe_keys=1) is lines
+
+
+def test_sql_functions(spark, small):
+    from stripeskip.functions import sqlfuncs
+
+    df = layout.with_stripes(spark.read.parquet(f"{small}/orders.parquet"), 128)
+    sqlfuncs.register(spark, index.build(df, ["o_custkey"]))
+    truth = {r.key_repr: r.stripes for r in collect.key_stripes(df, ["o_custkey"]).collect()}
+    key = min(truth)
+    rows = spark.sql(f"SELECT fsi_stripes(segment_id, column_name, '{key}') AS s, fsi_may_contain(segment_id, column_name, '{key}') AS y, fsi_may_contain(segment_id, column_name, CAST(NULL AS STRING)) AS n FROM fsi_catalog").collect()
+    assert [(r.s, r.y, r.n) for r in rows] == [(truth[key], True, False)]
+    assert [r.stripe_id for r in spark.sql(f"SELECT * FROM stripe_candidates('o_custkey', '{key}') ORDER BY stripe_id").collect()] == truth[key]
+
+
+def test_as_of(spark):
+    from stripeskip.plans.asof import as_of
+
+    rows = spark.createDataFrame([("a", 5, 1), ("a", 1, 2), ("a", 3, 3), ("b", 9, 4)], "k string, t int, id int")
+    versions = spark.createDataFrame([("a", 3, "v1"), ("a", 4, "v2"), ("c", 0, "v3")], "k string, t int, v string")
+    assert {(r.id, r.v) for r in as_of(rows, versions, "t", ["k"], "v").collect()} == {(1, "v2"), (2, None), (3, "v1"), (4, None)}
+
+
+def test_other_formats(spark, small, tmp_path):
+    from stripeskip.sources import readers
+
+    nation = spark.read.parquet(f"{small}/nation.parquet")
+    for kind in ("parquet", "orc", "csv", "json"):
+        nation.coalesce(1).write.format(kind).save(str(tmp_path / kind))
+        df = readers.striped(spark, str(tmp_path / kind), kind, str(tmp_path / f"{kind}_striped"), nation.schema, 10, 100)
+        assert sorted(df.select(nation.columns).collect()) == sorted(nation.collect()) and df.select("stripe_id").distinct().count() == 3
+    with pytest.raises(ValueError):
+        readers.read(spark, str(tmp_path / "csv"), "csv")
+    readers.write_with_bloom(nation, str(tmp_path / "bloom"), ["n_nationkey"], 100)
+    assert spark.read.parquet(str(tmp_path / "bloom")).where("n_nationkey = 3").count() == 1
+
+
+def test_profiles(spark, small):
+    rows = {(r.column_name, r.method): r for r in W.query_profile(spark, small, 256).collect()}
+    for c in ("l_partkey", "l_suppkey"):
+        assert rows[c, "fsi"].stripes <= rows[c, "bloom"].stripes <= rows[c, "full"].stripes == rows[c, "full"].num_stripes
+    assert all(r.share > 0 for r in W.relative_sizes(spark, small, "lineitem", ["l_partkey"]).collect())

@@ -17,7 +17,7 @@ def test_codecs_give_back_every_slice(n, density, runs, seed):
     rng = np.random.default_rng(seed)
     truth = np.repeat(rng.random(n // 60 + 1) < density, 60)[:n] if runs else rng.random(n) < density
     positions = np.flatnonzero(truth)
-    for codec in ("dense", "sparse", "auto", "containers", "aligned8", "aligned32"):
+    for codec in ("dense", "sparse", "auto", "raw", "containers", "aligned8", "aligned32"):
         e = bitmaps.encode(positions, n, codec)
         assert (bitmaps.slice_bits(e, 0, n) == truth).all()
         if n:
@@ -51,6 +51,11 @@ def test_runs_are_smaller_unaligned():
     assert bitmaps.encode_dense(p, len(bits)).size_bits() < bitmaps.encode_aligned(p, len(bits), 32).size_bits()
 
 
+def test_distinct_bitmaps_are_stored_once():
+    # slots of four bits: 0011, empty, 0011, 1000
+    assert bitmaps.distinct_bits(np.array([0, 1, 8, 9, 15]), 16, 4) == (3 * 4 + 4 * 2, 3)
+
+
 def test_six_fingerprints_in_three_widths():
     widths = np.array([1, packing.EMPTY, 3, 1, 2, packing.EMPTY, 1, 2, packing.EMPTY, packing.EMPTY])
     fps = np.array([1, 0, 5, 0, 2, 0, 1, 3, 0, 0], np.uint64)
