@@ -15,7 +15,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_rows
+from .common import map_rows, tidy
 
 BINS = 4096
 UNKNOWN = "und"
@@ -102,21 +102,23 @@ def fit(x: np.ndarray, labels: list[str], ridge: float = 0.3, margin: float = 0.
         return Model(languages, code, np.ones_like(code), np.zeros((BINS, code.shape[1])), 1.0, 0.0)
     at = np.array([languages.index(x) for x in labels])
     y = code[at]
-    inverse = np.linalg.inv(x @ x.T + ridge * np.eye(len(x)))
+    inverse = (x @ x.T).astype(np.float64)
+    inverse[np.diag_indices(len(x))] += ridge
+    inverse = np.linalg.inv(inverse)
     dual = inverse @ y
     left_out = y - dual / np.diag(inverse)[:, None]  # what a fit without the row says of it
     right = np.stack([(np.sign(left_out[at == i]) == code[i]).mean(0) for i in range(len(languages))])
     weights = np.maximum(right, 1e-3) / np.maximum(right, 1e-3).sum(1, keepdims=True)
-    model = Model(languages, code, weights, x.T @ dual, 1.0, margin)
+    model = Model(languages, code, weights, (x.T @ dual.astype(x.dtype)).astype(np.float64), 1.0, margin)
     grid = 2.0 ** np.arange(0, 8)
     model.sharp = float(max(grid, key=lambda s: np.log(np.maximum(model.outputs_to_scores(left_out, s)[np.arange(len(at)), at], 1e-9)).mean()))
     return model
 
 
-def train(docs: DataFrame, usable: Column, key: str = "doc_id", text: str = "text", lang: str = "lang", max_rows: int = 3000) -> Model:
+def train(docs: DataFrame, usable: Column, key: str = "doc_id", text: str = "text", lang: str = "lang", max_rows: int = 1600) -> Model:
     """Fits on a sample of the usable rows: about ``max_rows`` rows in all, as many of each language where it has them.
 
-    Which rows are taken follows from a hash of their id. The driver gets their features, 16 KB a row.
+    Which rows are taken follows from a hash of their id. The driver gets their features, 8 KB a row.
     """
     rows = docs.where(usable & docs[lang].isNotNull() & docs[text].isNotNull()).select(docs[key].alias("key"), docs[text].alias("text"), docs[lang].alias("lang"))
     counts = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}  # as many rows as languages
@@ -133,8 +135,14 @@ def train(docs: DataFrame, usable: Column, key: str = "doc_id", text: str = "tex
         return {"key": [str(r[0]) for r in x], "lang": [r[1] for r in x], "x": [r[2].astype(np.float16).tobytes() for r in x]}
 
     got = sorted(map_rows(sample, run, "key string, lang string, x binary").collect())  # bounded by max_rows
-    x = np.frombuffer(b"".join(r["x"] for r in got), np.float16).reshape(-1, BINS).astype(np.float64)
-    return fit(x, [r["lang"] for r in got])
+    x, named = np.empty((len(got), BINS), np.float32), [r["lang"] for r in got]
+    for i, r in enumerate(got):
+        x[i] = np.frombuffer(r["x"], np.float16)
+    del got
+    model = fit(x, named)
+    del x
+    tidy()
+    return model
 
 
 def _identified(docs: DataFrame, model: Model, key: str, text: str, keep: tuple[str, ...], with_text: bool) -> DataFrame:

@@ -78,7 +78,7 @@ def common_start(a: Column, b: Column, most: Column, end: bool = False) -> Colum
 def banded_distance(pattern: Column, text: Column, edits: int) -> Column:
     """Edit distance of two arrays of characters whose sizes differ by ``edits`` at most; any number over ``edits`` if it is larger than that.
 
-    Hyyro's bit vectors on a band of 2 * edits + 1 diagonals: bit b of column i stands for row i - edits + b. The distance is followed down the lowest diagonal to
+    Bit vectors on a band of 2 * edits + 1 diagonals: bit b of column i stands for row i - edits + b. The distance is followed down the lowest diagonal to
     the last row, then along it.
     """
     width = 2 * edits + 1

@@ -6,7 +6,8 @@ maps any span of the last output to code points of the source:
 
 1. look-alikes: full-width and mathematical forms, Cyrillic and Greek letters that look Latin, other scripts' digits, dashes and blanks;
 2. spelled digits: runs of digit words ("four two", "dos tres") become digits;
-3. at and dot disguises: "(at)", "[dot]", " at ... dot " become "@" and ".".
+3. at and dot disguises: "(at)", "[dot]", " at ... dot " become "@" and ".";
+4. letters that look like digits, inside numbers.
 
 A span found this way is added if it doesn't touch a span of its kind that is already there; base spans always stay.
 Null texts count as empty. Offsets are code points, ends exclusive. Extra columns are ignored; repeated rows give repeated results.
@@ -135,7 +136,7 @@ def alike(c: str) -> str | None:
 
 
 _OTHER = re.compile(r"[^\x00-\x7F]")
-_SPELLED_WORD = "|".join(sorted([*DIGITS, "plus", "más", "double", "triple"], key=len, reverse=True))
+_SPELLED_WORD = "|".join(sorted([*DIGITS, *SIGNS["+"], *SIGNS["."], "double", "triple"], key=len, reverse=True))
 _SPELLED = re.compile(rf"(?<!\w)(?:{_SPELLED_WORD}|[0-9]+)(?:[ ,;._/-]{{1,3}}(?:{_SPELLED_WORD}|[0-9]+)(?!\w))+", re.I)
 _ONE_WORD = re.compile(r"[^\W\d_]+|[0-9]+|[._-]", re.I)
 _SOME_SPELLED = re.compile(rf"(?<!\w)(?:{'|'.join(DIGITS)})[ ,;._/-]{{1,3}}(?:{'|'.join(DIGITS)}|double|triple)(?!\w)", re.I)
@@ -145,10 +146,13 @@ _AT_WORD, _DOT_WORD = "|".join(SIGNS["@"]), "|".join(SIGNS["."])
 _AT_SIGN = rf"\s{{0,3}}[\[({{<]\s{{0,3}}(?:{_AT_WORD}|@)\s{{0,3}}[\])}}>]\s{{0,3}}"
 _DOT_SIGN = rf"\s{{0,3}}[\[({{<]\s{{0,3}}(?:{_DOT_WORD}|\.)\s{{0,3}}[\])}}>]\s{{0,3}}"
 _BRACKETED = re.compile(rf"(?P<at>{_AT_SIGN})|{_DOT_SIGN}", re.I)
-_PLAIN = re.compile(rf"(?<![\w.])[A-Za-z0-9][A-Za-z0-9._%+-]{{0,63}}(?:\s{{1,3}}(?:{_DOT_WORD})\s{{1,3}}[A-Za-z0-9_+-]{{1,63}}){{0,2}}(?P<at>\s{{1,3}}(?:{_AT_WORD})\s{{1,3}}|\s{{0,3}}@\s{{0,3}})[A-Za-z0-9-]{{1,63}}(?:(?:\s{{1,3}}(?:{_DOT_WORD})\s{{1,3}}|\.)[A-Za-z0-9-]{{1,63}}){{0,5}}(?:\s{{1,3}}(?:{_DOT_WORD})\s{{1,3}})(?:{_TOP})(?!\w)", re.I)
-_PLAIN_AT = re.compile(rf"\s+(?:{_AT_WORD})\s+|\s*@\s*", re.I)
-_PLAIN_DOT = re.compile(rf"\s+(?:{_DOT_WORD})\s+", re.I)
-_HINT = re.compile(rf"[\[({{<]\s{{0,3}}(?:{_AT_WORD}|{_DOT_WORD}|@|\.)\s{{0,3}}[\])}}>]|\s(?:{_DOT_WORD})\s", re.I)
+_PLAIN = re.compile(rf"(?<![\w.])[A-Za-z0-9][A-Za-z0-9._%+-]{{0,63}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}[A-Za-z0-9_+-]{{1,63}}){{0,2}}(?P<at>[\s_-]{{1,3}}(?:{_AT_WORD})[\s_-]{{1,3}}|\s{{0,3}}@\s{{0,3}})[A-Za-z0-9-]{{1,63}}(?:(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.)[A-Za-z0-9-]{{1,63}}){{0,5}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}})(?:{_TOP})(?!\w)", re.I)
+_PLAIN_AT = re.compile(rf"[\s_-]+(?:{_AT_WORD})[\s_-]+|\s*@\s*", re.I)
+_PLAIN_DOT = re.compile(rf"[\s_-]+(?:{_DOT_WORD})[\s_-]+", re.I)
+_DOTTED = re.compile(rf"(?<![\w.])[0-9]{{1,3}}(?:\s{{1,3}}(?:{_DOT_WORD})\s{{1,3}}[0-9]{{1,3}}){{3}}(?!\w)", re.I)
+_LIKE_DIGITS = re.compile(r"(?<![A-Za-z0-9])\+?[0-9OoIl](?:[ ().-]{0,3}[0-9OoIl]){8,}(?![A-Za-z0-9])")
+_LETTER_DIGITS = str.maketrans("OoIl", "0011")
+_HINT = re.compile(rf"[\[({{<]\s{{0,3}}(?:{_AT_WORD}|{_DOT_WORD}|@|\.)\s{{0,3}}[\])}}>]|[\s_-](?:{_DOT_WORD})[\s_-]", re.I)
 
 
 def _digits(m: re.Match) -> str | None:
@@ -162,12 +166,20 @@ def _digits(m: re.Match) -> str | None:
             times = 2 if w == "double" else 3
         elif w in SIGNS["+"]:
             out.append("+")
+        elif w in SIGNS["."]:
+            out.append(".")
         elif w not in "_-":
             out.append(DIGITS.get(w, w) * times)
             times = 1
     return "".join(out)
 
 
+def _letters_too(m: re.Match) -> str | None:
+    """Letters that stand for digits, in a number that has twice as many digits at least."""
+    letters = sum(c in "OoIl" for c in m[0])
+    return m[0].translate(_LETTER_DIGITS) if letters and sum(c.isdigit() for c in m[0]) >= 2 * letters else None
+
+
 def _address(m: re.Match) -> str:
     at = _PLAIN_AT.search(m[0], m.start("at") - m.start())
     return _PLAIN_DOT.sub(".", m[0][: at.start()]) + "@" + _PLAIN_DOT.sub(".", m[0][at.end() :])
@@ -190,6 +202,10 @@ def normalise(text: str) -> list[Rewritten]:
     if _HINT.search(now):
         step(_BRACKETED, lambda m: "@" if m["at"] else ".")
         step(_PLAIN, _address)
+        step(_DOTTED, lambda m: _PLAIN_DOT.sub(".", m[0]))
+        now = chain[-1].text if chain else text
+    if _LIKE_DIGITS.search(now):
+        step(_LIKE_DIGITS, _letters_too)
     return chain
 
 

@@ -13,7 +13,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_rows
+from .common import map_rows, tidy
 
 PASSAGE_WORDS = 64
 _KINDS = 8
@@ -96,8 +96,9 @@ def fit(bags: list[np.ndarray], labels: np.ndarray, rounds: int = 30, batch: int
         model = Model(np.zeros(WIDTH), np.ones(WIDTH), seed=seed)
         model.p["score"][:] = 0
         return model
-    x = np.concatenate(bags).astype(np.float64)
-    model = Model(x.mean(0), x.std(0) + 0.01, seed=seed)
+    x = np.concatenate(bags)
+    model = Model(x.mean(0, dtype=np.float64), x.std(0, dtype=np.float64) + 0.01, seed=seed)
+    del x
     model.p["score0"][:] = np.log((labels.mean() + 0.01) / (1.01 - labels.mean()))
     rng, t = np.random.default_rng(seed), 0
     m = {k: np.zeros_like(v) for k, v in model.p.items()}
@@ -135,7 +136,12 @@ def train(docs: DataFrame, labels: DataFrame, usable: Column, key: str = "doc_id
         return {"key": [str(k) for k in cols["key"]], "label": cols["label"], "x": [passages(t).astype(np.float16).tobytes() for t in cols["text"]]}
 
     got = sorted(map_rows(rows, run, "key string, label int, x binary").collect())
-    return fit([np.frombuffer(r["x"], np.float16).reshape(-1, WIDTH).astype(np.float32) for r in got], np.array([r["label"] for r in got], float))
+    bags, known = [np.frombuffer(r["x"], np.float16).reshape(-1, WIDTH).astype(np.float32) for r in got], np.array([r["label"] for r in got], float)
+    del got
+    model = fit(bags, known)
+    del bags
+    tidy()
+    return model
 
 
 def score(docs: DataFrame, model: Model, threshold: float = 0.3, key: str = "doc_id", text: str = "text") -> DataFrame:

@@ -7,7 +7,7 @@ state u keeps the arc t comes down to this: a gadget (a, b) takes it away if, at
 edge and b still bare at t's left edge. ``arc`` evaluates that along the two edges and keeps the answer in the transition table.
 
 Of the many ways to cut a word into tokens, the automaton accepts one. ``encode_word`` reads the bytes from left to right and
-keeps, for each prefix, the state that its one accepted cut leads to.
+goes back where a cut can't go on.
 """
 
 from __future__ import annotations
@@ -62,17 +62,21 @@ class Automaton:
                 at = at.setdefault(x, {})
             at[-1] = i
         self.table: dict[int, bool] = {}
+        self.edges: tuple[dict, dict] = ({}, {})
         self.known: dict[str, list[int]] = {}
         self.words = regex.compile(WORDS).findall
 
     def edge(self, token: int, side: int) -> list[tuple[int, int]]:
         """Tokens at one edge of ``token``, each with the merge that hides it."""
-        out, hidden = [(token, _FAR)], _FAR
-        while token in self.parts:
-            hidden = self.parts[token][2]
-            token = self.parts[token][side]
-            out.append((token, hidden))
-        return out
+        known = self.edges[side].get(token)
+        if known is None:
+            known, at, hidden = [(token, _FAR)], token, _FAR
+            while at in self.parts:
+                hidden = self.parts[at][2]
+                at = self.parts[at][side]
+                known.append((at, hidden))
+            self.edges[side][token] = known
+        return known
 
     def arc(self, state: int, token: int) -> bool:
         key = state << 32 | token
@@ -80,33 +84,55 @@ class Automaton:
         if kept is None:
             if len(self.table) >= KEPT_ARCS:
                 self.table.clear()
-            left, rank = self.edge(token, 0), self.rank
-            # with equal merges the pair further left goes first, so b may be hidden by the same merge
-            kept = self.table[key] = not any((r := rank.get(a << 32 | b)) is not None and r < ha and r <= hb for a, ha in self.edge(state, 1) for b, hb in left)
+            left, rank, kept = self.edge(token, 0), self.rank, True
+            for a, ha in self.edge(state, 1):
+                for b, hb in left:
+                    r = rank.get(a << 32 | b)
+                    # with equal merges the pair further left goes first, so b may be hidden by the same merge
+                    if r is not None and r < ha and r <= hb:
+                        kept = False
+                        break
+                if not kept:
+                    break
+            self.table[key] = kept
         return kept
 
     def encode_word(self, word: bytes) -> list[int]:
-        n = len(word)
-        state, back = [-1] * (n + 1), [0] * (n + 1)
-        table, arc, trie = self.table, self.arc, self.trie
-        for i in range(n):
-            q = state[i]
-            if i and q < 0:
-                continue
-            at, j = trie, i
+        """The accepted path, searched with the longest tokens first. A prefix has one accepted cut, so a place that the search has left once is never worth another visit."""
+        n, table, arc, trie = len(word), self.table, self.arc, self.trie
+        path: list[int] = []
+        ends: list[int] = []
+        waiting: list[list[tuple[int, int]]] = []
+        seen = bytearray(n + 1)
+        i, q = 0, -1
+        while i < n:
+            at, j, found = trie, i, []
             while j < n:
                 at = at.get(word[j])
                 if at is None:
                     break
                 j += 1
                 t = at.get(-1)
-                if t is not None and state[j] < 0 and (not i or (k if (k := table.get(q << 32 | t)) is not None else arc(q, t))):
-                    state[j], back[j] = t, i
-        out, i = [], n
-        while i:
-            out.append(state[i])
-            i = back[i]
-        return out[::-1]
+                if t is not None:
+                    found.append((t, j))
+            while True:
+                while found:
+                    t, j = found.pop()
+                    if not seen[j] and (q < 0 or (k if (k := table.get(q << 32 | t)) is not None else arc(q, t))):
+                        break
+                else:  # a dead end: back to the token before
+                    found = waiting.pop()
+                    path.pop()
+                    ends.pop()
+                    q = path[-1] if path else -1
+                    continue
+                break
+            waiting.append(found)
+            path.append(t)
+            ends.append(j)
+            seen[j] = 1
+            i, q = j, t
+        return path
 
     def encode(self, text: str | None) -> list[int]:
         out: list[int] = []

@@ -114,6 +114,12 @@ def test_base_spans(docs):
         ("call plus one four one five five five five one two three four now", "phone", "plus one four one five five five five one two three four"),
         ("+１ (２０６) 555-0199", "phone", "+１ (２０６) 555-0199"),
         ("１９２.168.1.1", "ip", "１９２.168.1.1"),
+        ("john-at-mail-dot-com!", "email", "john-at-mail-dot-com"),
+        ("one nine two dot one six eight dot one dot one", "ip", "one nine two dot one six eight dot one dot one"),
+        ("at 192 dot 168 dot 1 dot 20 it", "ip", "192 dot 168 dot 1 dot 20"),
+        ("192[.]168[.]1[.]1", "ip", "192[.]168[.]1[.]1"),
+        ("card 4O41 8949 7460 8795.", "card", "4O41 8949 7460 8795"),
+        ("+1 (2O6) 555-Ol99", "phone", "+1 (2O6) 555-Ol99"),
         ("four" + " one" * 15, "card", "four" + " one" * 15),
     ],
 )
