@@ -31,6 +31,9 @@ NOTICES = {
     "general public license version 2": ("gpl-2.0", 0.95),
     "general public license version 3": ("gpl-3.0", 0.95),
     "creative commons attribution": ("cc-by", 0.85),
+    "cc by nc": ("cc-by-nc", 0.9),
+    "cc by sa": ("cc-by-sa", 0.9),
+    "cc by nd": ("cc-by-nd", 0.9),
     "creative commons zero": ("cc0-1.0", 0.9),
     "public domain": ("public-domain", 0.5),
     "boost software license": ("bsl-1.0", 0.9),
