@@ -12,6 +12,7 @@ from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -113,19 +114,21 @@ def reseeded(keys: list[str], h: list[np.ndarray], c: Config, max_reseeds: int =
 def prepared(striped: DataFrame, columns: list[str], c: Config) -> DataFrame:
     """Input of the build: a row for each key of each segment and column."""
     found = K.hashes(collect.key_stripes(striped, columns), "key_repr", c.seed, c.family)
+    # a segment whose column is null throughout gets an index, too, an empty one; a missing index would mean that nothing is known of the segment
+    every = collect.segment_sizes(striped).withColumn("column_name", F.explode(F.array(*[F.lit(n) for n in columns])))
     # a segment has a few million rows at most, so a group here is bounded whatever the table's size
-    return found.join(collect.segment_sizes(striped), "segment_id")
+    return every.join(found, ["segment_id", "column_name"], "left")
 
 
 def _columns(t: pa.Table) -> dict:
     stripes = t.column("stripes").combine_chunks()
-    offsets = stripes.offsets.to_numpy()
+    offsets = stripes.offsets.to_numpy() if len(stripes) else np.zeros(1, np.int64)
     return {
         "h_fp": t.column("h_fp").to_numpy(),
         "h_1": t.column("h_1").to_numpy(),
         "h_2": t.column("h_2").to_numpy(),
         "key": t.column("key_repr").to_pylist(),
-        "stripes": stripes.values.to_numpy()[offsets[0] : offsets[-1]],
+        "stripes": stripes.values.to_numpy()[offsets[0] : offsets[-1]] if len(stripes) else np.empty(0, np.int64),
         "counts": np.diff(offsets),
         "offsets": offsets - offsets[0],
     }
@@ -133,6 +136,8 @@ def _columns(t: pa.Table) -> dict:
 
 def _entries(t: pa.Table, c: Config) -> tuple[dict, Table, np.ndarray, dict]:
     """The keys in a fixed order, the table, which keys go to the overflow, and timings."""
+    about = {"num_stripes": t.column("num_stripes")[0].as_py(), "num_rows": t.column("num_rows")[0].as_py(), "segment": t.column("segment_id")[0].as_py(), "column": t.column("column_name")[0].as_py()}
+    t = t.filter(pc.is_valid(t.column("key_repr")))
     seed, h = reseeded(t.column("key_repr").to_pylist(), [t.column(n).to_numpy() for n in ("h_fp", "h_1", "h_2")], c)
     for n, x in zip(("h_fp", "h_1", "h_2"), h, strict=True):
         t = t.set_column(t.schema.get_field_index(n), n, pa.array(x))
@@ -140,7 +145,7 @@ def _entries(t: pa.Table, c: Config) -> tuple[dict, Table, np.ndarray, dict]:
     order = np.lexsort((t.column("key_repr").to_numpy(zero_copy_only=False).astype(str), h[1], h[0]))
     t = t.take(pa.array(order))
     k = _columns(t)
-    stripes = t.column("num_stripes")[0].as_py()
+    stripes = about["num_stripes"]
     began = time.perf_counter_ns()
     table = make_table(k["h_fp"], k["h_1"], k["h_2"], k["counts"] / stripes, c, seed)
     spent = {"assign_ns": time.perf_counter_ns() - began}
@@ -155,7 +160,7 @@ def _entries(t: pa.Table, c: Config) -> tuple[dict, Table, np.ndarray, dict]:
         for i, (b1, b2, at, f) in enumerate(zip(first.tolist(), second.tolist(), table.a.bucket.tolist(), table.fp.tolist(), strict=True)):
             rivals = [x for x in held.get((b1, f), ()) if x != i] + ([x for x in held.get((b2, f), ()) if x != i] if at == b2 else [])
             over[i] = bool(rivals)
-    return k | {"num_stripes": stripes, "num_rows": t.column("num_rows")[0].as_py(), "seed": seed, "segment": t.column("segment_id")[0].as_py(), "column": t.column("column_name")[0].as_py()}, table, over, spent
+    return k | about | {"seed": seed}, table, over, spent
 
 
 def build_entries(striped: DataFrame, columns: list[str], c: Config = Config()) -> DataFrame:
@@ -244,7 +249,7 @@ def pack_index(t: pa.Table, c: Config) -> dict:
     return {
         "segment_id": k["segment"], "column_name": k["column"], "num_stripes": stripes, "num_keys": len(place), "num_buckets": table.a.buckets, "slots_per_bucket": slots,
         "load_factor": len(place) / total, "target_scan_rate": c.target_scan_rate, "seed": k["seed"], "family": c.family, "collisions": c.collisions, "primary_ratio": table.a.primary_ratio, "table_density": table.table_density,
-        "attempts": table.a.attempts, "kicks": table.a.kicks, "avg_fp_bits": float(table.bits.mean()),
+        "attempts": table.a.attempts, "kicks": table.a.kicks, "avg_fp_bits": float(table.bits.mean()) if len(table.bits) else 0.0,
         "blocks": [{"width": max(0, b.width), "count": b.count, "active": b.active, "payload": b.payload} for b in blocks],
         "block_bitmaps": [{"nbits": m.nbits, "bits": m.bits, "ranks": m.ranks.astype(np.int32).tolist()} for m in block_maps],
         "global_bitmap": {"scheme": encoded.scheme, "nbits": encoded.nbits, "run_lengths": encoded.tokens, "payload": encoded.payload, "count": encoded.count, "stream_bits": encoded.stream_bits, "skips": [{"covered": int(a), "consumed": int(b)} for a, b in zip(encoded.covered, encoded.consumed, strict=True)]},
@@ -257,6 +262,7 @@ class Packed:
 
     def __init__(self, row: dict):
         self.segment, self.column, self.stripes, self.buckets, self.slots = row["segment_id"], row["column_name"], row["num_stripes"], row["num_buckets"], row["slots_per_bucket"]
+        self.seed, self.family = row["seed"], row.get("family", "xx64")
         self.blocks = [packing.Block(b["width"], b["count"], b["active"], b["payload"]) for b in row["blocks"]]
         self.maps = [packing.BlockBitmap(m["nbits"], m["bits"], np.array(m["ranks"], np.uint32)) for m in row["block_bitmaps"]]
         g = row["global_bitmap"]
@@ -281,6 +287,11 @@ class Packed:
     def stripes_at(self, slot: int) -> np.ndarray:
         return np.flatnonzero(bitmaps.slice_bits(self.bitmap, int(slot) * self.stripes, self.stripes))
 
+    def stripes_of(self, keys: list[str]) -> set[int]:
+        """Candidate stripes of any of the keys, hashed here."""
+        h = [np.fromiter((K.hash_text(k, self.seed, use, self.family) for k in keys), np.int64, len(keys)) for use in range(3)]
+        return {int(s) for found in self.lookup(keys, *h) for s in found} if keys else set()
+
     def lookup(self, keys: list[str | None], h_fp: np.ndarray, h1: np.ndarray, h2: np.ndarray) -> list[list[int]]:
         slots = self.slot_of(h_fp, h1, h2)
         out = []

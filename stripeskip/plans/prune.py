@@ -123,6 +123,70 @@ def candidates(catalog: DataFrame, p: Predicate, schema: T.StructType, nulls: Da
     return sets.select("segment_id", F.sort_array(combine(p)).alias("stripes"), "num_stripes")
 
 
+#: Indexes that the driver looks up by itself, without a job on the executors; a column of a table of so many segments.
+MAX_LOCAL = 64
+
+
+def local_candidates(catalog: DataFrame, p: Predicate, schema: T.StructType, nulls: DataFrame | None = None, most: int = MAX_LOCAL) -> list[tuple[int, set[int], int]] | None:
+    """``candidates`` as (segment_id, stripes, num_stripes) on the driver, for point queries on few segments; None if there are more than ``most`` indexes to look up.
+
+    Takes two small jobs, one for the indexes and one for the texts of the literals.
+    """
+    spark = catalog.sparkSession
+    found = leaves(p)
+    named = sorted({x.column for x in found})
+    rows = catalog.where(F.col("column_name").isin(named)).limit(most + 1).collect()
+    if len(rows) > most or not rows:
+        return None
+    asked = [(n, i, v) for n, x in enumerate(found) if not isinstance(x, IsNull) for i, v in enumerate([x.value] if isinstance(x, Eq) else x.values)]
+    texts: dict[int, list[str]] = {n: [] for n in range(len(found))}
+    if asked:
+        for r in literal_probes(spark, [(k, found[n].column, v) for k, (n, _, v) in enumerate(asked)], schema).collect():
+            if r["key_repr"] is not None:
+                texts[asked[r["probe_id"]][0]].append(r["key_repr"])
+    empty: dict[tuple[int, str], set[int]] = {}
+    if nulls is not None:
+        empty = {(r["segment_id"], r["column_name"]): set(r["stripes"]) for r in nulls.where(F.col("column_name").isin(named)).collect()}
+    by_segment: dict[int, dict[str, index.Packed]] = {}
+    for r in rows:
+        by_segment.setdefault(r["segment_id"], {})[r["column_name"]] = index.Packed(r.asDict(True))
+    out = []
+    for segment, own in sorted(by_segment.items()):
+        stripes = max(x.stripes for x in own.values())
+        every = set(range(stripes))
+        place = iter(range(len(found)))
+
+        def of(q: Predicate, own=own, every=every, segment=segment, place=place) -> set[int]:
+            if isinstance(q, (And, Or)):
+                sets = [of(x) for x in q.parts]
+                if not sets:
+                    return every
+                return set.intersection(*sets) if isinstance(q, And) else set.union(*sets)
+            if isinstance(q, Other):
+                return every
+            n = next(place)
+            if isinstance(q, IsNull):
+                return every if nulls is None else empty.get((segment, q.column), set())
+            return own[q.column].stripes_of(texts[n]) if q.column in own else every
+
+        out.append((segment, of(p), stripes))
+    return out
+
+
+def prune_local(striped: DataFrame, chosen: list[tuple[int, set[int], int]], max_candidate_fraction: float = 0.7) -> DataFrame:
+    """``prune`` by literals, for candidates on the driver."""
+    hits = {s: sorted(c) for s, c, _ in chosen if c}
+    if sum(len(c) for _, c, _ in chosen) > max_candidate_fraction * sum(n for _, _, n in chosen):
+        return striped
+    if not hits:
+        return striped.where(F.lit(False))
+    out = striped.where(F.col("stripe_id").isin(sorted({x for c in hits.values() for x in c})))
+    pair = F.lit(False)
+    for segment, c in hits.items():
+        pair = pair | ((F.col("segment_id") == segment) & F.col("stripe_id").isin(c))
+    return out.where(pair)
+
+
 def prune(striped: DataFrame, chosen: DataFrame, max_literal_stripes: int = 2000, max_candidate_fraction: float = 0.7) -> DataFrame:
     """The rows of the candidate stripes, or all rows where candidates are too many to pay off.
 
@@ -147,7 +211,11 @@ def prune(striped: DataFrame, chosen: DataFrame, max_literal_stripes: int = 2000
     return striped.join(exploded, ["segment_id", "stripe_id"], "left_semi")
 
 
-def skipping_filter(striped: DataFrame, catalog: DataFrame, p: Predicate, nulls: DataFrame | None = None, **options) -> DataFrame:
+def skipping_filter(striped: DataFrame, catalog: DataFrame, p: Predicate, nulls: DataFrame | None = None, max_local: int = MAX_LOCAL, **options) -> DataFrame:
+    """The rows that meet the predicate, from candidate stripes. Few indexes are looked up on the driver, more by a job."""
+    local = local_candidates(catalog, p, striped.schema, nulls, max_local) if max_local and not options else None
+    if local is not None:
+        return prune_local(striped, local).where(condition(p))
     return prune(striped, candidates(catalog, p, striped.schema, nulls), **options).where(condition(p))
 
 

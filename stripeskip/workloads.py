@@ -309,9 +309,15 @@ def query_profile(spark: SparkSession, sf_dir: str, stripe_rows: int = STRIPE) -
         built = {"fsi": index.build(lines, [column]).persist(), "bloom": baselines.stripe_filters(lines, [column], "bloom").persist(), "xor": baselines.stripe_filters(lines, [column], "xor").persist(), "zone": baselines.zone_map(lines, [column]).persist()}
         for b in built.values():
             b.count()
-        ask = {"full": lambda: None, "fsi": lambda b=built: index.lookup(b["fsi"], probe), "bloom": lambda b=built: baselines.filter_lookup(b["bloom"], probe), "xor": lambda b=built: baselines.filter_lookup(b["xor"], probe), "zone": lambda b=built, c=column: baselines.zone_lookup(b["zone"], c, probe)}
+        ask = {"full": lambda: None, "fsi": lambda: None, "bloom": lambda b=built: baselines.filter_lookup(b["bloom"], probe), "xor": lambda b=built: baselines.filter_lookup(b["xor"], probe), "zone": lambda b=built, c=column: baselines.zone_lookup(b["zone"], c, probe)}
         for method, fn in ask.items():
             began = time.perf_counter()
+            if method == "fsi":
+                local = prune.local_candidates(built["fsi"], prune.Eq(column, value), lines.schema)
+                n = sum(len(c) for _, c, _ in local)
+                revenue(prune.prune_local(lines, local).where(F.col(column) == value)).collect()
+                rows.append((column, method, n, total, (time.perf_counter() - began) * 1000))
+                continue
             hits = fn()
             chosen = prune.filter_candidates(hits, sizes_).persist() if hits is not None else None
             n = chosen.agg(F.sum(F.size("stripes"))).first()[0] if chosen is not None else total

@@ -152,6 +152,16 @@ def test_types_and_nulls(spark):
     assert index.build(empty, ["i"]).count() == 0 and index.lookup(index.build(empty, ["i"]), spark.createDataFrame([(1, "5")], "probe_id long, key_repr string")).count() == 0
 
 
+def test_segment_of_nulls(spark):
+    df = spark.createDataFrame([(s, i % 3, None if s == 1 else i, i) for s in range(3) for i in range(30)], "segment_id long, stripe_id int, k int, n int")
+    built, nulls = index.build(df, ["k"]), collect.null_stripes(df, ["k"])
+    assert built.count() == 3
+    for p, want in ((IsNull("k"), 30), (Eq("k", 7), 2), (Or((IsNull("k"), Eq("k", 7))), 32), (Or((Eq("k", 7), Other(F.col("n") == 9))), 5)):
+        for most in (0, 64):
+            assert prune.skipping_filter(df, built, p, nulls, max_local=most).count() == want
+    assert index.build_entries(df, ["k"]).count() == 60
+
+
 def test_predicates(spark, small):
     df = layout.with_stripes(spark.read.parquet(f"{small}/orders.parquet"), 128).withColumn("status", F.nullif("o_orderstatus", F.lit("F"))).persist()
     columns = ["o_custkey", "status"]
@@ -159,6 +169,8 @@ def test_predicates(spark, small):
     for p in (Eq("o_custkey", 3), In("o_custkey", (3, 5, 10**9)), And((Eq("o_custkey", 3), IsNull("status"))), Or((Eq("o_custkey", 3), Eq("status", "P"))), And((Eq("o_custkey", 3), Other(F.col("o_totalprice") > 0))), Other(F.col("o_custkey") != 3), Eq("o_totalprice", 1.0), Eq("o_custkey", 10**9), In("o_custkey", ())):
         got = prune.skipping_filter(df, built, p, nulls).select("o_orderkey")
         far = prune.skipping_filter(df, built, p, nulls, max_literal_stripes=0, max_candidate_fraction=2.0).select("o_orderkey")
+        jobs = prune.skipping_filter(df, built, p, nulls, max_local=0).select("o_orderkey")
+        assert sorted(r[0] for r in jobs.collect()) == sorted(r[0] for r in got.collect())
         want = sorted(r[0] for r in df.where(prune.condition(p)).select("o_orderkey").collect())
         assert sorted(r[0] for r in got.collect()) == sorted(r[0] for r in far.collect()) == want
     zones = baselines.zone_map(df, ["o_orderkey"])
