@@ -190,15 +190,16 @@ def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key:
     # the first place of each distinct line; a place within a row is found after the row
     per_row = known.groupBy("h", "h2", "key").agg(F.min("at").alias("at"))
     firsts = materialise(per_row.groupBy("h", "h2").agg(F.min("key").alias("key"), F.min_by("at", "key").alias("at")), "first_lines")
-    # hashes under which different lines meet
+    # hashes under which different lines meet; what passes their sieve by chance meets none and goes when groups are formed again
     pieces = segments(full, edits, least_chars)
-    met = pieces.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("own")).where("lo <> hi and own").select("g")
-    met = materialise(met, "met")
-    # inner joins with distinct rows: a semi join would be pushed below the sieve
-    likely = sift(pieces, "g", sieve(met, "g")).select("g", "h", "h2", "own", character_counts(F.col("line")).alias("counts"))
-    members = likely.join(met, "g").groupBy("g", "h", "h2").agg(F.max("own").alias("own"), F.max("counts").alias("counts"))
-    members = materialise(members.join(firsts, ["h", "h2"]).select("g", "own", "counts", "h", F.struct("key", "at", "h2").alias("o")), "members")
 
+    def meeting(rows: DataFrame) -> DataFrame:
+        return rows.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("own")).where("lo <> hi and own").select("g")
+
+    likely = sift(pieces, "g", sieve(meeting(pieces), "g")).select("g", "h", "h2", "own", character_counts(F.col("line")).alias("counts"))
+    members = likely.groupBy("g", "h", "h2").agg(F.max("own").alias("own"), F.max("counts").alias("counts")).join(firsts, ["h", "h2"])
+    members = materialise(members.select("g", "own", "counts", "h", F.struct("key", "at", "h2").alias("o")), "members")
+    members = members.join(meeting(members), "g")
     asked = members.select("h", F.col("o.h2").alias("h2")).distinct()
     texts = sift(full.select("h", "h2", "line"), "h", sieve(asked, "h")).join(asked, ["h", "h2"]).groupBy("h", "h2").agg(F.first("line").alias("line"))
     texts = materialise(texts, "texts")
