@@ -167,14 +167,13 @@ def sift(rows: DataFrame, column: str, through: DataFrame) -> DataFrame:
 def segments(full: DataFrame, edits: int, least_chars: int) -> DataFrame:
     """(h, h2, line, g, own): for each line of ``least_chars`` characters the hashes under which it may meet near lines. own: of its own segments."""
     probes = F.array(*[F.struct(F.lit(less).alias("less"), F.lit(i).alias("i"), F.lit(shift).alias("shift")) for less, i, shift in chosen(edits)])
-    rows = full.select("h", "h2", "line", F.length("line").alias("n"), (F.length("line") == F.octet_length("line")).alias("plain")).where(F.col("n") >= least_chars)
-    rows = rows.select("h", "h2", "line", "n", "plain", F.explode(probes).alias("p"))
+    # four bytes for each character, so that pieces are cut without counting characters
+    rows = full.select("h", "h2", "line", F.length("line").alias("n")).where(F.col("n") >= least_chars)
+    rows = rows.select("h", "h2", "line", "n", F.encode("line", "UTF-32").alias("wide")).select("h", "h2", "line", "n", "wide", F.explode(probes).alias("p"))
     start, size = segment(F.col("n") - F.col("p.less"), edits, F.col("p.i"))
     start = start + F.col("p.shift")
     fits = (F.col("n") - F.col("p.less") >= least_chars) & (start >= 0) & (start + size <= F.col("n"))
-    hashed = lambda line: F.xxhash64("p.i", F.col("n") - F.col("p.less"), F.substring(line, start + 1, size))
-    # where a character is a byte, bytes are cut, which doesn't count characters; equal pieces have equal hashes either way
-    g = F.when(F.col("plain"), hashed(F.col("line").cast("binary"))).otherwise(hashed(F.col("line")))
+    g = F.xxhash64("p.i", F.col("n") - F.col("p.less"), F.substring("wide", 4 * start + 1, 4 * size))
     return rows.where(fits).select("h", "h2", "line", g.alias("g"), ((F.col("p.less") == 0) & (F.col("p.shift") == 0)).alias("own"))
 
 
@@ -184,22 +183,21 @@ def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key:
     Earlier: in a row with a lesser key, or further up in the same row. Blank lines (no character but white space) never count.
     Rows with a null key take no part. Rows that repeat a key share their lines' places: equal lines at one place are one line.
     """
-    full = lines_of(docs.where(docs[key].isNotNull()), key, text).where(F.col("line").rlike(r"\S"))
-    full = full.select("key", "at", "line", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(1), "line").alias("h2"))
-    known = materialise(full.select("key", "at", "h", "h2"), "line_hashes")
+    full = lines_of(docs.where(docs[key].isNotNull()), key, text).select("key", "at", "line", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(1), "line").alias("h2"))
+    # blank lines aren't among these, and so neither among first lines nor among members below
+    known = materialise(full.where(F.col("line").rlike(r"\S")).select("key", "at", "h", "h2"), "line_hashes")
     # the first place of each distinct line; a place within a row is found after the row
     per_row = known.groupBy("h", "h2", "key").agg(F.min("at").alias("at"))
     firsts = materialise(per_row.groupBy("h", "h2").agg(F.min("key").alias("key"), F.min_by("at", "key").alias("at")), "first_lines")
     # hashes under which different lines meet; what passes their sieve by chance meets none and goes when groups are formed again
     pieces = segments(full, edits, least_chars)
 
-    def meeting(rows: DataFrame) -> DataFrame:
-        return rows.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("own")).where("lo <> hi and own").select("g")
-
-    likely = sift(pieces, "g", sieve(meeting(pieces), "g")).select("g", "h", "h2", "own", character_counts(F.col("line")).alias("counts"))
+    met = pieces.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi")
+    likely = sift(pieces, "g", sieve(met, "g")).select("g", "h", "h2", "own", character_counts(F.col("line")).alias("counts"))
     members = likely.groupBy("g", "h", "h2").agg(F.max("own").alias("own"), F.max("counts").alias("counts")).join(firsts, ["h", "h2"])
     members = materialise(members.select("g", "own", "counts", "h", F.struct("key", "at", "h2").alias("o")), "members")
-    members = members.join(meeting(members), "g")
+    groups = members.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("any_own")).where("lo <> hi and any_own").select("g")
+    members = members.join(groups, "g")
     asked = members.select("h", F.col("o.h2").alias("h2")).distinct()
     texts = sift(full.select("h", "h2", "line"), "h", sieve(asked, "h")).join(asked, ["h", "h2"]).groupBy("h", "h2").agg(F.first("line").alias("line"))
     texts = materialise(texts, "texts")
