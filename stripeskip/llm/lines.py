@@ -165,16 +165,16 @@ def sift(rows: DataFrame, column: str, through: DataFrame) -> DataFrame:
 
 
 def segments(full: DataFrame, edits: int, least_chars: int) -> DataFrame:
-    """(h, h2, line, g, own): for each line of ``least_chars`` characters the hashes under which it may meet near lines. own: of its own segments."""
+    """(h, h2, g, own): for each line of ``least_chars`` characters the hashes under which it may meet near lines. own: of its own segments."""
     probes = F.array(*[F.struct(F.lit(less).alias("less"), F.lit(i).alias("i"), F.lit(shift).alias("shift")) for less, i, shift in chosen(edits)])
     # four bytes for each character, so that pieces are cut without counting characters
     rows = full.select("h", "h2", "line", F.length("line").alias("n")).where(F.col("n") >= least_chars)
-    rows = rows.select("h", "h2", "line", "n", F.encode("line", "UTF-32").alias("wide")).select("h", "h2", "line", "n", "wide", F.explode(probes).alias("p"))
+    rows = rows.select("h", "h2", "n", F.encode("line", "UTF-32").alias("wide")).select("h", "h2", "n", "wide", F.explode(probes).alias("p"))
     start, size = segment(F.col("n") - F.col("p.less"), edits, F.col("p.i"))
     start = start + F.col("p.shift")
     fits = (F.col("n") - F.col("p.less") >= least_chars) & (start >= 0) & (start + size <= F.col("n"))
     g = F.xxhash64("p.i", F.col("n") - F.col("p.less"), F.substring("wide", 4 * start + 1, 4 * size))
-    return rows.where(fits).select("h", "h2", "line", g.alias("g"), ((F.col("p.less") == 0) & (F.col("p.shift") == 0)).alias("own"))
+    return rows.where(fits).select("h", "h2", g.alias("g"), ((F.col("p.less") == 0) & (F.col("p.shift") == 0)).alias("own"))
 
 
 def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -193,14 +193,16 @@ def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key:
     pieces = segments(full, edits, least_chars)
 
     met = pieces.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi")
-    likely = sift(pieces, "g", sieve(met, "g")).select("g", "h", "h2", "own", character_counts(F.col("line")).alias("counts"))
-    members = likely.groupBy("g", "h", "h2").agg(F.max("own").alias("own"), F.max("counts").alias("counts")).join(firsts, ["h", "h2"])
-    members = materialise(members.select("g", "own", "counts", "h", F.struct("key", "at", "h2").alias("o")), "members")
+    likely = sift(pieces, "g", sieve(met, "g")).select("g", "h", "h2", "own")
+    members = likely.groupBy("g", "h", "h2").agg(F.max("own").alias("own")).join(firsts, ["h", "h2"])
+    members = materialise(members.select("g", "own", "h", "h2", F.struct("key", "at", "h2").alias("o")), "members")
     groups = members.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("any_own")).where("lo <> hi and any_own").select("g")
     members = members.join(groups, "g")
-    asked = members.select("h", F.col("o.h2").alias("h2")).distinct()
+    asked = members.select("h", "h2").distinct()
     texts = sift(full.select("h", "h2", "line"), "h", sieve(asked, "h")).join(asked, ["h", "h2"]).groupBy("h", "h2").agg(F.first("line").alias("line"))
-    texts = materialise(texts, "texts")
+    texts = materialise(texts.withColumn("counts", character_counts(F.col("line"))), "texts")
+    members = members.join(texts.select("h", "h2", "counts"), ["h", "h2"])
+    texts = texts.drop("counts")
     early = texts.select(F.col("h").alias("h_early"), F.col("h2").alias("h2_early"), F.col("line").alias("line_early"))
 
     def verified(pairs: DataFrame) -> DataFrame:
