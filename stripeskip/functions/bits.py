@@ -49,9 +49,10 @@ def unpack_at(data: bytes, width: int, index: np.ndarray) -> np.ndarray:
     index = np.asarray(index, np.int64)
     if width == 0 or not len(index):
         return np.zeros(len(index), np.uint64)
-    raw = np.frombuffer(data + bytes(9), np.uint8)
     start = index * width
-    byte, shift = start >> 3, (start & 7).astype(np.uint64)
+    first = int(start.min()) >> 3
+    raw = np.frombuffer(data[first : (int(start.max()) >> 3) + 9] + bytes(9), np.uint8)  # no copy of all the data for a few places
+    byte, shift = (start >> 3) - first, (start & 7).astype(np.uint64)
     low = np.zeros(len(index), np.uint64)
     for k in range(8):
         low |= raw[byte + k].astype(np.uint64) << np.uint64(8 * k)

@@ -166,11 +166,13 @@ def encode_sparse(positions: np.ndarray, nbits: int) -> Encoded:
 def slice_sparse(e: Encoded, lo: int, n: int) -> np.ndarray:
     w = position_bits(e.nbits)
 
+    mask = (1 << w) - 1
+
     def first_at_least(x: int) -> int:
         a, b = 0, e.count
         while a < b:
             m = (a + b) // 2
-            if int(unpack_at(e.payload, w, np.array([m]))[0]) < x:
+            if (int.from_bytes(e.payload[m * w >> 3 : (m * w >> 3) + 9], "little") >> (m * w & 7)) & mask < x:
                 a = m + 1
             else:
                 b = m

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import math
 import time
+from collections.abc import Callable
 from functools import reduce
 
 import numpy as np
@@ -57,13 +59,23 @@ def evaluate(df: DataFrame, column: str, probes: DataFrame, results: dict[str, D
     return reduce(DataFrame.unionByName, each)
 
 
+def in_blocks(probes: DataFrame, built: DataFrame, look: Callable[[DataFrame, DataFrame], DataFrame], most: int = index.MAX_PROBES) -> DataFrame:
+    """The answers to all probes of a lookup that takes ``most`` at once: parts by the keys' hash, three quarters of that on average. ``built`` is kept where it is asked more than once."""
+    parts = max(1, math.ceil(probes.count() / (0.75 * most)))
+    if parts == 1:
+        return look(built, probes)
+    built = built.persist()
+    part = F.pmod(F.xxhash64(F.lit(parts), "key_repr"), F.lit(parts))
+    return reduce(DataFrame.unionByName, [look(built, probes.where(part == i)) for i in range(parts)])
+
+
 def answers(df: DataFrame, column: str, probes: DataFrame, kinds: tuple[str, ...] = ("fsi", "bloom", "xor"), target: float = 0.01) -> dict[str, DataFrame]:
     out = {}
     for kind in kinds:
         if kind == "fsi":
-            out[kind] = index.lookup(index.build(df, [column], Config(target_scan_rate=target)), probes)
+            out[kind] = in_blocks(probes, index.build(df, [column], Config(target_scan_rate=target)), index.lookup)
         else:
-            out[kind] = baselines.filter_lookup(baselines.stripe_filters(df, [column], kind), probes)
+            out[kind] = in_blocks(probes, baselines.stripe_filters(df, [column], kind), baselines.filter_lookup)
     return out
 
 

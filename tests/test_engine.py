@@ -102,6 +102,24 @@ def test_workload_shapes(spark, medium):
     assert unique[200, "fsi_1"] < unique[200, "xor"] and unique[20_000, "fsi_1"] > unique[20_000, "xor"]
 
 
+@pytest.mark.parametrize("kind", ["fsi", "bloom", "xor", "two_choice"])
+def test_every_key_is_checked(spark, medium, monkeypatch, kind):
+    """One stripe of one key is lost, of a key that no small draw would take."""
+    lost = W.positive_probes(collect.key_stripes(W.striped(spark, medium, "lineitem"), ["l_orderkey"])).orderBy(F.xxhash64(F.lit(0), "key_repr").desc()).first().probe_id
+    monkeypatch.setattr(Q, "_CHECKED", ("l_orderkey",))
+    right = W.answers
+    assert Q.false_negatives(spark, medium, kind).first().false_negatives == 0
+    monkeypatch.setattr(W, "answers", lambda *a: {k: r.where(F.col("probe_id") != lost) for k, r in right(*a).items()})
+    assert Q.false_negatives(spark, medium, kind).first().false_negatives > 0
+
+
+def test_blocks_of_probes(spark, medium):
+    df = W.striped(spark, medium, "lineitem")
+    probes, built = W.positive_probes(collect.key_stripes(df, ["l_partkey"])), index.build(df, ["l_partkey"])
+    found = W.in_blocks(probes, built, lambda b, p: index.lookup(b, p, 500), 500)
+    assert sorted(found.collect()) == sorted(index.lookup(built, probes).collect())
+
+
 def test_ablations(spark, medium):
     df = W.striped(spark, medium, "lineitem")
     rows = {(r.collisions, r.is_positive): r for r in W.collision_ablation(df, "l_partkey", 6, 300).collect()}
