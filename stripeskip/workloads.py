@@ -109,21 +109,20 @@ def sizes(df: DataFrame, columns: list[str], stripe_rows: int) -> DataFrame:
 
 
 def denormalised(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All columns of the lines and of all that they refer to; customer's nation and region."""
     t = lambda n: table(spark, sf_dir, n)
     nation = t("nation").join(t("region"), F.col("n_regionkey") == F.col("r_regionkey"))
     out = t("lineitem").join(t("orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(t("customer"), F.col("o_custkey") == F.col("c_custkey"))
-    out = out.join(nation.select(F.col("n_nationkey").alias("c_nk"), F.col("n_name").alias("c_nation"), F.col("r_name").alias("c_region")), F.col("c_nationkey") == F.col("c_nk"))
+    out = out.join(nation, F.col("c_nationkey") == F.col("n_nationkey"))
     return out.join(t("part"), F.col("l_partkey") == F.col("p_partkey")).join(t("supplier"), F.col("l_suppkey") == F.col("s_suppkey"))
 
 
 def total_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(data, index, size_bits, zstd_bytes) over all columns of the events and of the joined tables, rows ordered by their order's date."""
-    wide = layout.ranked(denormalised(spark, sf_dir), ["o_orderdate", "l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice"])
-    wide = layout.with_stripes(wide, STRIPE, None, "_row")
-    own = ["l_partkey", "l_suppkey", "l_quantity", "l_returnflag", "l_shipdate", "o_custkey", "o_orderpriority", "c_mktsegment", "c_nation", "c_region", "p_brand", "p_type", "p_name"]
-    events = ["user_id", "event_type", "value", "ts"]
+    wide = denormalised(spark, sf_dir)
+    ranked = layout.ranked(wide, ["o_orderdate", "l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice"])
     parts = []
-    for name, df, cols in (("events", striped(spark, sf_dir, "events"), events), ("joined", wide, own)):
+    for name, df, cols in (("events", striped(spark, sf_dir, "events"), table(spark, sf_dir, "events").columns), ("joined", layout.with_stripes(ranked, STRIPE, None, "_row"), wide.columns)):
         parts.append(sizes(df, cols, STRIPE).groupBy("index").agg(F.sum("size_bits").alias("size_bits"), F.sum("zstd_bytes").alias("zstd_bytes")).withColumn("data", F.lit(name)))
     return reduce(DataFrame.unionByName, parts)
 

@@ -120,6 +120,14 @@ def test_blocks_of_probes(spark, medium):
     assert sorted(found.collect()) == sorted(index.lookup(built, probes).collect())
 
 
+def test_total_sizes_count_all_columns(spark, small, monkeypatch):
+    counted, right = [], W.sizes
+    monkeypatch.setattr(W, "sizes", lambda df, columns, stripe_rows: counted.append(columns) or right(df, columns, stripe_rows))
+    W.total_sizes(spark, small)
+    tables = [["events"], ["lineitem", "orders", "customer", "nation", "region", "part", "supplier"]]
+    assert [sorted(c) for c in counted] == [sorted(c for t in ts for c in W.table(spark, small, t).columns) for ts in tables]
+
+
 def test_ablations(spark, medium):
     df = W.striped(spark, medium, "lineitem")
     rows = {(r.collisions, r.is_positive): r for r in W.collision_ablation(df, "l_partkey", 6, 300).collect()}
