@@ -6,7 +6,7 @@ maps any span of the last output to code points of the source:
 
 1. look-alikes: full-width and mathematical forms, Cyrillic and Greek letters that look Latin, other scripts' digits, dashes and blanks;
 2. spelled digits: runs of digit words ("four two", "dos tres") become digits;
-3. at and dot disguises: "(at)", "[dot]", " at ... dot " become "@" and ".";
+3. at and dot disguises: "(at)", "[dot]", " at ... dot ", " at mail.com" and " @ mail.com" become "@" and "."; outside brackets only before a top-level domain of a list, as prose has "at";
 4. letters that look like digits, inside numbers.
 
 A span found this way is added if it doesn't touch a span of its kind that is already there; base spans always stay.
@@ -113,7 +113,7 @@ def rewrite(text: str, rule: re.Pattern, put) -> Rewritten | None:
 #: Letters of other scripts that look like Latin ones.
 LOOK_ALIKES = {"а": "a", "е": "e", "о": "o", "р": "p", "с": "c", "у": "y", "х": "x", "і": "i", "ј": "j", "ѕ": "s", "һ": "h", "ԁ": "d", "ԛ": "q", "ԝ": "w", "к": "k", "м": "m", "т": "t", "в": "b", "н": "h", "А": "A", "В": "B", "Е": "E", "К": "K", "М": "M", "Н": "H", "О": "O", "Р": "P", "С": "C", "Т": "T", "Х": "X", "У": "Y", "І": "I", "Ј": "J", "Ѕ": "S", "α": "a", "ο": "o", "ν": "v", "ι": "i", "κ": "k", "ρ": "p", "τ": "t", "υ": "u", "χ": "x", "Α": "A", "Β": "B", "Ε": "E", "Η": "H", "Ι": "I", "Κ": "K", "Μ": "M", "Ν": "N", "Ο": "O", "Ρ": "P", "Τ": "T", "Χ": "X", "Υ": "Y", "Ζ": "Z", "ı": "i", "ɡ": "g", "ɑ": "a"}
 #: Digit words of the languages of the corpus.
-DIGITS = {"zero": "0", "oh": "0", "one": "1", "two": "2", "three": "3", "four": "4", "five": "5", "six": "6", "seven": "7", "eight": "8", "nine": "9", "null": "0", "eins": "1", "zwei": "2", "drei": "3", "vier": "4", "fünf": "5", "sechs": "6", "sieben": "7", "acht": "8", "neun": "9", "zéro": "0", "deux": "2", "trois": "3", "quatre": "4", "cinq": "5", "sept": "7", "huit": "8", "neuf": "9", "cero": "0", "uno": "1", "dos": "2", "tres": "3", "cuatro": "4", "cinco": "5", "seis": "6", "siete": "7", "ocho": "8", "nueve": "9"}
+DIGITS = {"zero": "0", "oh": "0", "one": "1", "two": "2", "three": "3", "four": "4", "five": "5", "six": "6", "seven": "7", "eight": "8", "nine": "9", "null": "0", "eins": "1", "zwei": "2", "drei": "3", "vier": "4", "fünf": "5", "sechs": "6", "sieben": "7", "acht": "8", "neun": "9", "zéro": "0", "un": "1", "une": "1", "deux": "2", "trois": "3", "quatre": "4", "cinq": "5", "sept": "7", "huit": "8", "neuf": "9", "cero": "0", "uno": "1", "dos": "2", "tres": "3", "cuatro": "4", "cinco": "5", "seis": "6", "siete": "7", "ocho": "8", "nueve": "9"}
 #: Words that stand for the sign before them.
 SIGNS = {"+": ("plus", "más"), ".": ("dot", "point", "punkt", "punto"), "@": ("at", "arroba")}
 
@@ -146,19 +146,19 @@ _AT_WORD, _DOT_WORD = "|".join(SIGNS["@"]), "|".join(SIGNS["."])
 _AT_SIGN = rf"\s{{0,3}}[\[({{<]\s{{0,3}}(?:{_AT_WORD}|@)\s{{0,3}}[\])}}>]\s{{0,3}}"
 _DOT_SIGN = rf"\s{{0,3}}[\[({{<]\s{{0,3}}(?:{_DOT_WORD}|\.)\s{{0,3}}[\])}}>]\s{{0,3}}"
 _BRACKETED = re.compile(rf"(?P<at>{_AT_SIGN})|{_DOT_SIGN}", re.I)
-_PLAIN = re.compile(rf"(?<![\w.])[A-Za-z0-9][A-Za-z0-9._%+-]{{0,63}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}[A-Za-z0-9_+-]{{1,63}}){{0,2}}(?P<at>[\s_-]{{1,3}}(?:{_AT_WORD})[\s_-]{{1,3}}|\s{{0,3}}@\s{{0,3}})[A-Za-z0-9-]{{1,63}}(?:(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.)[A-Za-z0-9-]{{1,63}}){{0,5}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}})(?:{_TOP})(?!\w)", re.I)
+_PLAIN = re.compile(rf"(?<![\w.])[A-Za-z0-9][A-Za-z0-9._%+-]{{0,63}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}[A-Za-z0-9_+-]{{1,63}}){{0,2}}(?P<at>[\s_-]{{1,3}}(?:{_AT_WORD})[\s_-]{{1,3}}|\s{{0,3}}@\s{{0,3}})[A-Za-z0-9-]{{1,63}}(?:(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.)[A-Za-z0-9-]{{1,63}}){{0,5}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.)(?:{_TOP})(?!\w)", re.I)
 _PLAIN_AT = re.compile(rf"[\s_-]+(?:{_AT_WORD})[\s_-]+|\s*@\s*", re.I)
 _PLAIN_DOT = re.compile(rf"[\s_-]+(?:{_DOT_WORD})[\s_-]+", re.I)
 _DOTTED = re.compile(rf"(?<![\w.])[0-9]{{1,3}}(?:\s{{1,3}}(?:{_DOT_WORD})\s{{1,3}}[0-9]{{1,3}}){{3}}(?!\w)", re.I)
 _LIKE_DIGITS = re.compile(r"(?<![A-Za-z0-9])\+?[0-9OoIl](?:[ ().-]{0,3}[0-9OoIl]){8,}(?![A-Za-z0-9])")
 _LETTER_DIGITS = str.maketrans("OoIl", "0011")
-_HINT = re.compile(rf"[\[({{<]\s{{0,3}}(?:{_AT_WORD}|{_DOT_WORD}|@|\.)\s{{0,3}}[\])}}>]|[\s_-](?:{_DOT_WORD})[\s_-]", re.I)
+_HINT = re.compile(rf"[\[({{<]\s{{0,3}}(?:{_AT_WORD}|{_DOT_WORD}|@|\.)\s{{0,3}}[\])}}>]|[\s_-](?:{_DOT_WORD})[\s_-]|(?:[\s_-](?:{_AT_WORD})[\s_-]{{1,3}}|\s@\s{{0,3}}|@\s{{1,3}})[A-Za-z0-9-]{{1,63}}\.[A-Za-z0-9]", re.I)
 
 
 def _digits(m: re.Match) -> str | None:
     words = _ONE_WORD.findall(m[0])
-    if sum(w.lower() in DIGITS for w in words) < 3:
-        return None
+    if sum(w.lower() in DIGITS for w in words) < 3 or all(w.lower() in ("un", "une", ".", "_", "-") for w in words):
+        return None  # French articles alone are prose; as digits they would be all ones, which no card is
     out, times = [], 1
     for w in words:
         w = w.lower()

@@ -121,6 +121,12 @@ def test_base_spans(docs):
         ("card 4O41 8949 7460 8795.", "card", "4O41 8949 7460 8795"),
         ("+1 (2O6) 555-Ol99", "phone", "+1 (2O6) 555-Ol99"),
         ("four" + " one" * 15, "card", "four" + " one" * 15),
+        ("plus trois trois un quatre deux un six huit une neuf cinq", "phone", "plus trois trois un quatre deux un six huit une neuf cinq"),
+        ("quatre" + " un" * 15, "card", "quatre" + " un" * 15),
+        ("to jane at example.com now", "email", "jane at example.com"),
+        ("to jane @ example.com now", "email", "jane @ example.com"),
+        ("to jane@ mail.example.org.", "email", "jane@ mail.example.org"),
+        ("un neuf deux point un six huit point un point un", "ip", "un neuf deux point un six huit point un point un"),
     ],
 )
 def test_disguised(text, kind, found):
@@ -133,6 +139,10 @@ def test_prose_is_left_alone():
         assert not any(pii.find(text)[1].values())
 
 
+def test_articles_are_no_digits():
+    assert not any(pii.find("une. une. une. une. une.")[1].values())
+
+
 def test_mapping_keeps_base_spans():
     base, spans = pii.find("jоhn@mail.com and a@b.co")
     assert set(base["email"]) <= set(spans["email"]) and len(spans["email"]) == 2
