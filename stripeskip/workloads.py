@@ -46,7 +46,13 @@ def negative_probes(key_stripes: DataFrame, n: int, seed: int = 0) -> DataFrame:
     return kept.select(F.xxhash64("key_repr").alias("probe_id"), "key_repr", F.lit(False).alias("is_positive"))
 
 
-def mixed_probes(key_stripes: DataFrame, hit_rate: float, n: int, seed: int = 0) -> DataFrame:
+def mixed_probes(key_stripes: DataFrame, hit_rate: float, n: int | None, seed: int = 0) -> DataFrame:
+    """``n`` probes; or all distinct keys and as many absent ones as make up the rest, at a hit rate of 0 as many as there are keys."""
+    if n is None:
+        keys = key_stripes.select("key_repr").distinct().count()
+        absent = round(keys * (1 - hit_rate) / hit_rate) if hit_rate else keys
+        made = negative_probes(key_stripes, absent, seed)
+        return positive_probes(key_stripes).unionAll(made) if hit_rate else made
     hits = round(hit_rate * n)
     return positive_probes(key_stripes, hits, seed).unionAll(negative_probes(key_stripes, n - hits, seed))
 
@@ -130,7 +136,7 @@ def total_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 # accuracy
 
 
-def mixed(df: DataFrame, column: str, hit_rates: tuple[float, ...] = (0.0, 0.25, 0.5, 0.75, 1.0), n: int = 1000) -> DataFrame:
+def mixed(df: DataFrame, column: str, hit_rates: tuple[float, ...] = (0.0, 0.25, 0.5, 0.75, 1.0), n: int | None = 1000) -> DataFrame:
     """(column_name, hit_rate, index, scan_rate, false_negatives)."""
     truth = collect.key_stripes(df, [column])
     parts = []
@@ -146,14 +152,15 @@ def ordered(spark: SparkSession, sf_dir: str, order: str, column: str) -> DataFr
     return layout.in_order(base, {"original": layout.AsIs(), "shuffled": layout.Shuffled(1), "sorted": layout.SortedBy((column,))}[order], STRIPE)
 
 
-def sort_orders(spark: SparkSession, sf_dir: str, column: str = "l_partkey", n: int = 500) -> DataFrame:
+def sort_orders(spark: SparkSession, sf_dir: str, column: str = "l_partkey", n: int | None = 500) -> DataFrame:
     """(row_order, index, zstd_bytes, scan_rate) of positive lookups; zone maps, too."""
     parts = []
     for order in ("original", "shuffled", "sorted"):
         df = ordered(spark, sf_dir, order, column)
         probes = positive_probes(collect.key_stripes(df, [column]), n).persist()
         found = answers(df, column, probes)
-        typed = probes.select("probe_id", F.col("key_repr").cast(df.schema[column].dataType).alias("key"))
+        values = df.select(K.canonical(F.col(column), df.schema[column].dataType).alias("key_repr"), F.col(column).alias("key")).dropDuplicates(["key_repr"])
+        typed = probes.join(values, "key_repr").select("probe_id", "key")
         found["zone_map"] = baselines.zone_lookup(baselines.zone_map(df, [column]), column, typed)
         rate = evaluate(df, column, probes, found).select("index", "scan_rate", "false_negatives")
         size = sizes(df, [column], STRIPE).where("index <> 'fsi_0.1'").select(F.when(F.col("index") == "fsi_1", "fsi").otherwise(F.col("index")).alias("index"), "zstd_bytes")
@@ -245,17 +252,17 @@ def build_times(df: DataFrame, column: str) -> DataFrame:
     return df.sparkSession.createDataFrame(rows, "index string, ms double")
 
 
-def pareto(df: DataFrame, column: str, n: int = 1000) -> DataFrame:
+def pareto(df: DataFrame, column: str, n: int | None = 1000) -> DataFrame:
     """(index, size_bits, scan_rate) of the configurations that no other beats, on half positive and half negative lookups."""
     truth = collect.key_stripes(df, [column])
     probes = mixed_probes(truth, 0.5, n).persist()
     points = []
     for name, target in (("fsi_0.1", 0.001), ("fsi_1", 0.01), ("fsi_10", 0.1)):
         built = index.build(df, [column], Config(target_scan_rate=target)).persist()
-        points.append((name, index.lookup(built, probes), built.agg(F.sum("size_bits.total").alias("size_bits"))))
+        points.append((name, in_blocks(probes, built, index.lookup), built.agg(F.sum("size_bits.total").alias("size_bits"))))
     for kind in ("bloom", "xor"):
         built = baselines.stripe_filters(df, [column], kind).persist()
-        points.append((kind, baselines.filter_lookup(built, probes), built.agg(F.sum("size_bits").alias("size_bits"))))
+        points.append((kind, in_blocks(probes, built, baselines.filter_lookup), built.agg(F.sum("size_bits").alias("size_bits"))))
     rows = [evaluate(df, column, probes, {name: got}).agg(F.avg("scan_rate").alias("scan_rate")).crossJoin(size).withColumn("index", F.lit(name)) for name, got, size in points]
     return metrics.pareto(reduce(DataFrame.unionByName, rows).persist())
 

@@ -128,6 +128,25 @@ def test_total_sizes_count_all_columns(spark, small, monkeypatch):
     assert [sorted(c) for c in counted] == [sorted(c for t in ts for c in W.table(spark, small, t).columns) for ts in tables]
 
 
+def test_registered_sizes(spark, small, monkeypatch):
+    asked = {}
+    for name in ("mixed", "sort_orders", "pareto", "assignment", "uniform_cardinality", "uniform_rows"):
+        monkeypatch.setattr(W, name, lambda *a, _of=name, **k: asked.setdefault(_of, []).append([*a[1:], *k.values()]) or spark.range(1))
+    for name in ("mixed_workload", "sort_orders", "pareto", "assignment_compare", "uniform_cardinality", "uniform_rows"):
+        Q.QUERIES[name](spark, small)
+    assert [c for c, _ in asked["mixed"]] == ["l_suppkey", "l_partkey", "l_orderkey"] and all(n is None for _, n in asked["mixed"])
+    assert [x[1:] for x in asked["sort_orders"]] == [["l_partkey", None], ["l_shipdate", None]] and asked["pareto"] == [["l_partkey", None]]
+    assert asked["assignment"] == [[1_000_000]] and asked["uniform_cardinality"] == [[1_000_000, 8192]] and asked["uniform_rows"][0][0] == 10_000
+
+
+def test_mixed_probes_of_all_keys(spark, small):
+    truth = collect.key_stripes(W.striped(spark, small, "lineitem"), ["l_partkey"])
+    keys = truth.count()
+    for rate, absent in ((0.0, keys), (0.25, 3 * keys), (1.0, 0)):
+        counts = {r.is_positive: r["count"] for r in W.mixed_probes(truth, rate, None).groupBy("is_positive").count().collect()}
+        assert counts.get(True, 0) == (keys if rate else 0) and counts.get(False, 0) == absent
+
+
 def test_ablations(spark, medium):
     df = W.striped(spark, medium, "lineitem")
     rows = {(r.collisions, r.is_positive): r for r in W.collision_ablation(df, "l_partkey", 6, 300).collect()}
