@@ -14,6 +14,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..operators import layout
+
 #: Hash families: Spark's 64-bit hash, a portable one of 60 bits that other engines can compute, and one of 6 bits that collides, for tests.
 FAMILIES = ("xx64", "md5_60", "tiny_6")
 BITS = {"xx64": 64, "md5_60": 60, "tiny_6": 6}
@@ -97,9 +99,13 @@ def dictionary_encode(df: DataFrame, column: str, as_name: str) -> DataFrame:
     Distinct values are sorted by ranges and numbered within them; a range's first code is the sum of the sizes of those before it. No task sees all values.
     """
     values = df.select(F.col(column).alias("_v")).where("_v is not null").distinct().repartitionByRange("_v").sortWithinPartitions("_v")
-    placed = values.select("_v", F.spark_partition_id().alias("_part"), F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1)).alias("_at"))
-    sizes = placed.groupBy("_part").agg(F.count("*").alias("_n"), F.min("_v").alias("_low")).select("_part", "_n", "_low")
-    before = sizes.alias("p").join(sizes.alias("q"), F.col("q._low") < F.col("p._low"), "left").groupBy(F.col("p._low").alias("_low"), F.col("p._n").alias("_n")).agg(F.coalesce(F.sum("q._n"), F.lit(0)).alias("_before"))
-    own = placed.groupBy("_part").agg(F.min("_v").alias("_low")).join(before, "_low").select("_part", "_before")
-    codes = placed.join(own, "_part").select("_v", (F.col("_before") + F.col("_at")).alias(as_name))
+    # written first: numbering, counting and joining have to see the same ranges
+    placed = layout.saved(values.select("_v", F.spark_partition_id().alias("_part"), F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1)).alias("_at")), "dictionary")
+    sizes = {r["_part"]: r["n"] for r in placed.groupBy("_part").agg(F.count("*").alias("n")).collect()}  # one row for each range
+    before, total = [], 0
+    for part in sorted(sizes):
+        before.append((part, total))
+        total += sizes[part]
+    offsets = df.sparkSession.createDataFrame(before or [(0, 0)], "_part int, _before long")
+    codes = placed.join(F.broadcast(offsets), "_part").select("_v", (F.col("_before") + F.col("_at")).alias(as_name))
     return df.join(codes, df[column] == codes["_v"], "left").drop("_v")

@@ -21,16 +21,17 @@ def _probe(row: dict, keys: list[str | None]) -> list[list[int]]:
     return [next(found) if k is not None else [] for k in keys]
 
 
-def register(spark: SparkSession, catalog: DataFrame, name: str = "fsi_catalog", max_rows: int = 10_000) -> None:
-    """Registers the view ``name`` and, for a catalogue of ``max_rows`` indexes at most, which goes to the executors whole:
+def register(spark: SparkSession, catalog: DataFrame, name: str = "fsi_catalog", max_rows: int = 10_000, max_bytes: int = 256 << 20) -> None:
+    """Registers the view ``name`` and, for a catalogue of ``max_rows`` indexes and ``max_bytes`` bytes at most, which goes to the executors whole:
 
     fsi_stripes(segment_id, column_name, key) and fsi_may_contain(segment_id, column_name, key), keys being canonical texts; and the table function
     stripe_candidates(column_name, key) with rows (segment_id, stripe_id). Larger catalogues are looked up with ``index.lookup``.
     """
     catalog.createOrReplaceTempView(name)
-    rows = catalog.limit(max_rows + 1).toArrow().to_pylist()
-    if len(rows) > max_rows:
-        raise ValueError(f"more than {max_rows} indexes")
+    n, size = catalog.agg(F.count("*"), F.coalesce(F.sum("size_bits.total"), F.lit(0)) / 8).first()
+    if n > max_rows or size > max_bytes:
+        raise ValueError(f"{n} indexes of {size:.0f} bytes; {max_rows} and {max_bytes} are allowed")
+    rows = catalog.toArrow().to_pylist()
     sent = spark.sparkContext.broadcast({(r["segment_id"], r["column_name"]): r for r in rows})
 
     def stripes(segment: pd.Series, column: pd.Series, key: pd.Series) -> list[list[int]]:

@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import keys as K
-from . import assign, collect
+from . import assign, collect, layout
 
 FILTERS = "segment_id long, column_name string, stripe_id int, kind string, num_keys long, size_bits long, zstd_bytes long, slots long, probes int, seed long, payload binary"
 
@@ -137,12 +137,19 @@ def two_choice_test(payload: bytes, h_fp: np.ndarray, h1: np.ndarray, fp_bits: i
     return ((table[first] == fp[:, None]) | (table[second] == fp[:, None])).any(1)
 
 
-def stripe_filters(striped: DataFrame, columns: list[str], kind: str = "bloom", bits_per_key: float = 10, fp_bits: int = 8, slots: int = 4, seed: int = 0, keep_payload: bool = True) -> DataFrame:
+def stripe_filters(striped: DataFrame, columns: list[str], kind: str = "bloom", bits_per_key: float = 10, fp_bits: int = 8, slots: int = 4, seed: int = 0, keep_payload: bool = True, bits_total: dict[str, float] | None = None) -> DataFrame:
     """One filter for each stripe and column: ``bloom``, ``xor`` or ``two_choice``. Their answers are never short of a stripe.
 
-    A group is one stripe's distinct keys, 65,536 at most.
+    A group is one stripe's distinct keys, 65,536 at most. ``bits_total``: bits that all Bloom filters of a column may take together, such as the size of
+    another index; each gets its share by its keys.
     """
     found = K.hashes(collect.key_occurrences(striped, columns).where("key_repr is not null"), "key_repr", seed)
+    share: dict[str, float] = {}
+    if bits_total:
+        if kind != "bloom":
+            raise ValueError("only Bloom filters can be given a size")
+        found = layout.saved(found, "stripe_keys")
+        share = {r["column_name"]: bits_total[r["column_name"]] / r["n"] for r in found.groupBy("column_name").agg(F.count("*").alias("n")).collect()}
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import _parse_datatype_string
 
@@ -152,7 +159,8 @@ def stripe_filters(striped: DataFrame, columns: list[str], kind: str = "bloom",
         h_fp, h1, h2 = (t.column(n).to_numpy() for n in ("h_fp", "h_1", "h_2"))
         n, probes, used = len(h_fp), 0, seed
         if kind == "bloom":
-            cells, probes = max(64, round(bits_per_key * n)), bloom_probes(bits_per_key)
+            each = share.get(t.column("column_name")[0].as_py(), bits_per_key)
+            cells, probes = max(8, round(each * n)) if share else max(64, round(each * n)), bloom_probes(each)
             payload, size = bloom_payload(h1, h2, cells, probes), cells
         elif kind == "xor":
             payload, cells, used = xor_payload(h_fp, fp_bits)
@@ -167,20 +175,28 @@ def stripe_filters(striped: DataFrame, columns: list[str], kind: str = "bloom",
 
 
 def filter_lookup(filters: DataFrame, probes: DataFrame, fp_bits: int = 8, slots: int = 4, seed: int = 0, max_probes: int = 200_000) -> DataFrame:
-    """(probe_id, segment_id, column_name, stripes) of (probe_id, key_repr): every stripe's filter is tested with every probe."""
-    asked = probes.where("key_repr is not null").select("probe_id", "key_repr")
+    """(probe_id, segment_id, column_name, stripes) of (probe_id, key_repr): every stripe's filter is tested with every probe; with a column_name, that column's filters."""
+    named = [c for c in ("column_name",) if c in probes.columns]
+    asked = probes.where("key_repr is not null").select("probe_id", "key_repr", *named)
     rows = asked.limit(max_probes + 1).collect()
     if len(rows) > max_probes:
         raise ValueError(f"more than {max_probes} probes")
     spark = filters.sparkSession
     got = K.hashes(spark.createDataFrame(rows, asked.schema), "key_repr", seed).toArrow() if rows else None
-    sent = spark.sparkContext.broadcast({n: got.column(n).to_numpy() for n in ("probe_id", "h_fp", "h_1", "h_2")} if got is not None else None)
+    by_column: dict[str | None, dict] = {}
+    column = np.array(got.column("column_name").to_pylist()) if got is not None and named else None
+    for c in [] if got is None else sorted(set(column.tolist())) if named else [None]:
+        own = got if c is None else got.take(pa.array(np.flatnonzero(column == c)))
+        by_column[c] = {n: own.column(n).to_numpy() for n in ("probe_id", "h_fp", "h_1", "h_2")}
+    sent, keyed = spark.sparkContext.broadcast(by_column), bool(named)
     schema = pa.schema([("probe_id", pa.int64()), ("segment_id", pa.int64()), ("column_name", pa.string()), ("stripe_id", pa.int32())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        p = sent.value
         for batch in batches:
-            for r in batch.to_pylist() if p else ():
+            for r in batch.to_pylist():
+                p = sent.value.get(r["column_name"] if keyed else None)
+                if p is None:
+                    continue
                 if r["kind"] == "bloom":
                     hit = bloom_test(r["payload"], p["h_1"], p["h_2"], r["slots"], r["probes"])
                 elif r["kind"] == "xor":
@@ -198,24 +214,29 @@ def filter_lookup(filters: DataFrame, probes: DataFrame, fp_bits: int = 8, slots
 # others
 
 
-def single_location_filter(striped: DataFrame, column: str, fp_bits: int = 8, seed: int = 0) -> DataFrame:
+def single_location_filter(striped: DataFrame, column: str, fp_bits: int = 8, seed: int = 0, family: str = "xx64") -> DataFrame:
     """(key_repr, newest, in_overflow): each key's one newest stripe; what a filter of single locations can tell. Keys whose short fingerprint isn't theirs alone are kept whole in an overflow.
 
     Right only where keys occur in one stripe each.
     """
-    newest = K.hashes(collect.key_occurrences(striped, [column]).where("key_repr is not null").groupBy("key_repr").agg(F.max(F.struct("segment_id", "stripe_id")).alias("newest")), "key_repr", seed)
+    newest = K.hashes(collect.key_occurrences(striped, [column]).where("key_repr is not null").groupBy("key_repr").agg(F.max(F.struct("segment_id", "stripe_id")).alias("newest")), "key_repr", seed, family)
     fp = K.low_bits(F.col("h_fp"), F.lit(fp_bits))
     shared = newest.groupBy(fp.alias("fp")).agg(F.count("*").alias("n"))
     return newest.withColumn("fp", fp).join(shared, "fp").select("key_repr", "newest", (F.col("n") > 1).alias("in_overflow"))
 
 
-def row_index(df: DataFrame, column: str, path: str, row: str = "_row", kind: str = "ordered", buckets: int = 16) -> DataFrame:
-    """Exact pointers to rows: (key, row), written sorted by key, or in hashed buckets. The sorted one is read by the row groups' ranges, the hashed one by its bucket."""
-    pairs = df.select(F.col(column).alias("key"), F.col(row).alias("row"))
+def row_index(df: DataFrame, column: str, path: str, row: str | list[str] = "_row", kind: str = "ordered", buckets: int = 16) -> DataFrame:
+    """Exact pointers to rows: (key, row), written sorted by key, or in hashed buckets. The sorted one is read by the row groups' ranges, the hashed one by its bucket.
+
+    ``row``: the column, or columns, that say where a row is; they keep their names but for a single one, which is called row.
+    """
+    where = [F.col(row).alias("row")] if isinstance(row, str) else [F.col(c) for c in row]
+    pairs = df.select(F.col(column).alias("key"), *where).where("key is not null")
     if kind == "ordered":
-        pairs.repartitionByRange("key").sortWithinPartitions("key", "row").write.option("parquet.block.row.count.limit", 8192).parquet(path)
+        pairs.repartitionByRange("key").sortWithinPartitions("key").write.option("compression", "zstd").option("parquet.block.row.count.limit", 8192).parquet(path)
     else:
-        pairs.withColumn("bucket", F.pmod(F.xxhash64("key"), F.lit(buckets)).cast("int")).repartition("bucket").sortWithinPartitions("bucket", "key").write.partitionBy("bucket").parquet(path)
+        pairs = pairs.withColumn("bucket", F.pmod(F.xxhash64("key"), F.lit(buckets)).cast("int"))
+        pairs.repartition("bucket").sortWithinPartitions("bucket", "key").write.option("compression", "zstd").partitionBy("bucket").parquet(path)
     return df.sparkSession.read.parquet(path)
 
 
@@ -225,7 +246,14 @@ def row_index_lookup(index: DataFrame, keys: list, kind: str = "ordered", bucket
     if kind == "hashed":
         of = index.sparkSession.createDataFrame([(k,) for k in keys], index.select("key").schema).select(F.pmod(F.xxhash64("key"), F.lit(buckets)).cast("int")).distinct()
         hit = hit & F.col("bucket").isin([r[0] for r in of.collect()])
-    return index.where(hit).select("key", "row")
+    return index.where(hit).drop("bucket")
+
+
+def stored_bytes(df: DataFrame, part: str = "") -> int:
+    """Bytes of the files that ``df`` reads, of those with ``part`` in their path, as their file system tells."""
+    jvm, conf = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()
+    paths = (jvm.org.apache.hadoop.fs.Path(f) for f in df.inputFiles() if part in f)
+    return sum(p.getFileSystem(conf).getFileStatus(p).getLen() for p in paths)
 
 
 def full_scan(df: DataFrame, predicate: Column) -> DataFrame:

@@ -292,13 +292,39 @@ def encode_raw(positions: np.ndarray, nbits: int) -> Encoded:
 
 
 def distinct_bits(positions: np.ndarray, nbits: int, each: int) -> tuple[int, int]:
-    """(bits, distinct bitmaps) of a layout that stores each distinct bitmap of ``each`` bits once, and its number for every slot."""
+    """(bits, distinct bitmaps) of ``encode_dedup``."""
+    e = encode_dedup(positions, nbits, each)
+    return e.size_bits(), e.stream_bits // each if each else 0
+
+
+def encode_dedup(positions: np.ndarray, nbits: int, each: int) -> Encoded:
+    """Each distinct bitmap of ``each`` bits once, and its number for every slot. ``count`` is the bits of a slot."""
     p = np.asarray(positions, np.int64)
     slots = nbits // each if each else 0
-    groups = np.split(p % each, np.flatnonzero(np.diff(p // each)) + 1) if len(p) else []
-    kinds = {g.tobytes() for g in groups}
-    n = len(kinds) + (len(groups) < slots)
-    return n * each + slots * max(1, (n - 1).bit_length()), n
+    number, kinds = np.zeros(slots, np.int64), {b"": 0}
+    for g in np.split(p, np.flatnonzero(np.diff(p // each)) + 1) if len(p) else ():
+        number[g[0] // each] = kinds.setdefault((g % each).tobytes(), len(kinds))
+    stored = list(kinds)
+    if len(p) and number.all():  # no slot is empty
+        stored, number = stored[1:], number - 1
+    bits = np.zeros(len(stored) * each, bool)
+    for i, g in enumerate(stored):
+        bits[i * each + np.frombuffer(g, np.int64)] = True
+    width = max(1, (len(stored) - 1).bit_length())
+    return Encoded("dedup", nbits, pack(number.astype(np.uint64), width), to_bytes(bits), count=each, stream_bits=len(bits))
+
+
+def slice_dedup(e: Encoded, lo: int, n: int) -> np.ndarray:
+    each = e.count
+    if not n:
+        return np.zeros(0, bool)
+    width = max(1, (e.stream_bits // each - 1).bit_length())
+    slots = np.arange(lo // each, (lo + n - 1) // each + 1)
+    parts = []
+    for k in unpack_at(e.tokens, width, slots).astype(np.int64).tolist():
+        first = k * each // 8
+        parts.append(from_bytes(e.payload[first : -(-(k + 1) * each // 8)], (k + 1) * each - 8 * first)[k * each - 8 * first :])
+    return np.concatenate(parts)[lo - int(slots[0]) * each :][:n]
 
 
 def slice_bits(e: Encoded, lo: int, n: int) -> np.ndarray:
@@ -306,13 +332,18 @@ def slice_bits(e: Encoded, lo: int, n: int) -> np.ndarray:
         return slice_dense(e, lo, n)
     if e.scheme == "sparse":
         return slice_sparse(e, lo, n)
+    if e.scheme == "dedup":
+        return slice_dedup(e, lo, n)
     if e.scheme == "raw":
         first = lo // 8
         return from_bytes(e.payload[first : -(-(lo + n) // 8)], lo + n - 8 * first)[lo - 8 * first :]
     return slice_containers(e, lo, n) if e.scheme == "containers" else slice_aligned(e, lo, n)
 
 
-def encode(positions: np.ndarray, nbits: int, scheme: str = "auto") -> Encoded:
+def encode(positions: np.ndarray, nbits: int, scheme: str = "auto", each: int = 1) -> Encoded:
+    """``each``: the bits of a slot, for the scheme that stores distinct bitmaps."""
+    if scheme == "dedup":
+        return encode_dedup(positions, nbits, each)
     if scheme in ("aligned8", "aligned32"):
         return encode_aligned(positions, nbits, int(scheme[7:]))
     return {"auto": encode_auto, "dense": encode_dense, "sparse": encode_sparse, "raw": encode_raw, "containers": encode_containers}[scheme](positions, nbits)

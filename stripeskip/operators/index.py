@@ -8,7 +8,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Iterator
-from dataclasses import dataclass, replace
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -19,9 +19,9 @@ from pyspark.sql import functions as F
 
 from ..functions import keys as K
 from ..functions.bits import low_mask
-from . import assign, bitmaps, collect, fingerprint, packing
+from . import assign, bitmaps, collect, fingerprint, layout, packing
 
-ENTRIES = "segment_id long, column_name string, bucket int, slot int, is_primary boolean, fp_bits int, fingerprint long, stripes array<int>, overflow_key string, overflow_hash long, density double"
+ENTRIES = "segment_id long, column_name string, bucket int, slot int, is_primary boolean, fp_bits int, fingerprint long, stripes array<int>, overflow_key string, overflow_hash long, density double, num_buckets int, seed long, family string, num_stripes int"
 CATALOG = (
     "segment_id long, column_name string, num_stripes int, num_keys long, num_buckets long, slots_per_bucket int, load_factor double, target_scan_rate double, seed long, family string, collisions string, primary_ratio double, table_density double, attempts int, kicks long, avg_fp_bits double, "
     "blocks array<struct<width:int,count:int,active:boolean,payload:binary>>, block_bitmaps array<struct<nbits:int,bits:binary,ranks:array<int>>>, "
@@ -60,11 +60,15 @@ class Table:
     bits: np.ndarray  # of each key's bucket
     fp: np.ndarray
     table_density: float
+    assign_ns: int = 0
+    bits_ns: int = 0
 
 
 def make_table(h_fp: np.ndarray, h1: np.ndarray, h2: np.ndarray, density: np.ndarray, c: Config, seed: int) -> Table:
     """Assigns keys, in the given order, and sizes their fingerprints. Hashes are signed 64-bit numbers."""
+    began = time.perf_counter_ns()
     a = assign.with_retry(c.assignment, h1, h2, c.slots, c.load(), seed)
+    assigned = time.perf_counter_ns()
     n = a.buckets
     first = np.mod(h1, n)
     table_density = len(np.unique(a.bucket)) / n
@@ -79,7 +83,9 @@ def make_table(h_fp: np.ndarray, h1: np.ndarray, h2: np.ndarray, density: np.nda
     else:
         bits = np.full(n, c.fp_bits, np.int64)
     own = bits[a.bucket]
-    return Table(a, a.slot(), own, h_fp.view(np.uint64) & low_mask(own), table_density)
+    out = Table(a, a.slot(), own, h_fp.view(np.uint64) & low_mask(own), table_density, assigned - began)
+    out.bits_ns = time.perf_counter_ns() - assigned
+    return out
 
 
 def union_homes(first: np.ndarray, bucket: np.ndarray, place: np.ndarray, fp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -146,9 +152,8 @@ def _entries(t: pa.Table, c: Config) -> tuple[dict, Table, np.ndarray, dict]:
     t = t.take(pa.array(order))
     k = _columns(t)
     stripes = about["num_stripes"]
-    began = time.perf_counter_ns()
     table = make_table(k["h_fp"], k["h_1"], k["h_2"], k["counts"] / stripes, c, seed)
-    spent = {"assign_ns": time.perf_counter_ns() - began}
+    spent = {"assign_ns": table.assign_ns, "bits_ns": table.bits_ns}
     over = np.zeros(len(table.fp), bool)
     if c.collisions.startswith("overflow"):
         # a key goes to the overflow if a lookup of it could meet another key's equal fingerprint in one of its buckets
@@ -195,15 +200,19 @@ def build_entries(striped: DataFrame, columns: list[str], c: Config = Config())
             "overflow_key": [x if o and not hashed else None for x, o in zip(k["key"], over, strict=True)],
             "overflow_hash": [int(x) if o and hashed else None for x, o in zip(k["h_fp"], over, strict=True)],
             "density": k["counts"] / k["num_stripes"],
+            "num_buckets": [table.a.buckets] * n,
+            "seed": [k["seed"]] * n,
+            "family": [c.family] * n,
+            "num_stripes": [k["num_stripes"]] * n,
         }
         return pa.table([pa.array(out[f.name], type=f.type) for f in schema], schema=schema)
 
     rows = prepared(striped, columns, c)
     entries = rows.groupBy("segment_id", "column_name").applyInArrow(run, ENTRIES)
     if c.collisions == "union":
-        shared = ["segment_id", "column_name", "bucket", "fp_bits", "fingerprint"]
+        shared = ["segment_id", "column_name", "bucket", "fp_bits", "fingerprint", "num_buckets", "seed", "family", "num_stripes"]
         entries = entries.groupBy(*shared).agg(F.min("slot").alias("slot"), F.max("is_primary").alias("is_primary"), F.sort_array(F.array_distinct(F.flatten(F.collect_list("stripes")))).alias("stripes"))
-        entries = entries.withColumns({"overflow_key": F.lit(None).cast("string"), "overflow_hash": F.lit(None).cast("long"), "density": F.lit(None).cast("double")})
+        entries = entries.withColumns({"overflow_key": F.lit(None).cast("string"), "overflow_hash": F.lit(None).cast("long"), "density": F.lit(None).cast("double")}).select(*schema.names)
     return entries
 
 
@@ -237,7 +246,7 @@ def pack_index(t: pa.Table, c: Config) -> dict:
     owner = np.repeat(np.arange(len(place)), k["counts"])
     in_table = kept[owner]
     positions = np.unique(place[owner[in_table]] * stripes + k["stripes"][in_table])
-    encoded = bitmaps.encode(positions, total * stripes, c.bitmaps)
+    encoded = bitmaps.encode(positions, total * stripes, c.bitmaps, stripes)
     spent["bitmap_ns"] = time.perf_counter_ns() - began
     overflow = [{"key": k["key"][i] if c.collisions == "overflow_keys" else None, "hash": int(k["h_fp"][i]) if c.collisions == "overflow_hashes" else None, "stripes": k["stripes"][k["offsets"][i] : k["offsets"][i + 1]].tolist()} for i in np.flatnonzero(over)]
     size = packing.size_bits(blocks, block_maps) | {"bitmap": encoded.size_bits(), "skips": encoded.skip_bits(), "overflow": sum((8 * len(o["key"].encode()) if o["key"] is not None else 64) + stripes for o in overflow)}
@@ -253,7 +262,7 @@ def pack_index(t: pa.Table, c: Config) -> dict:
         "blocks": [{"width": max(0, b.width), "count": b.count, "active": b.active, "payload": b.payload} for b in blocks],
         "block_bitmaps": [{"nbits": m.nbits, "bits": m.bits, "ranks": m.ranks.astype(np.int32).tolist()} for m in block_maps],
         "global_bitmap": {"scheme": encoded.scheme, "nbits": encoded.nbits, "run_lengths": encoded.tokens, "payload": encoded.payload, "count": encoded.count, "stream_bits": encoded.stream_bits, "skips": [{"covered": int(a), "consumed": int(b)} for a, b in zip(encoded.covered, encoded.consumed, strict=True)]},
-        "overflow": overflow, "size_bits": size, "zstd_bytes": zipped, "profile": {"bits_ns": 0} | spent,
+        "overflow": overflow, "size_bits": size, "zstd_bytes": zipped, "profile": spent,
     }
 
 
@@ -311,68 +320,88 @@ MAX_PROBES = 200_000
 
 
 def lookup(catalog: DataFrame, probes: DataFrame, max_probes: int = MAX_PROBES) -> DataFrame:
-    """(probe_id, segment_id, column_name, stripes) of (probe_id, key_repr) against every index of the packed catalogue.
+    """(probe_id, segment_id, column_name, stripes) of (probe_id, key_repr) against every index of the packed catalogue; with a column_name, against that column's.
 
     Rows without stripes are left out; null keys match nothing. The probes are counted first, and more than ``max_probes`` are refused: use ``lookup_entries``.
+    Indexes of one catalogue may differ in seed and hash family.
     """
-    asked = probes.where("key_repr is not null").select("probe_id", "key_repr")
+    named = [c for c in ("column_name",) if c in probes.columns]
+    asked = probes.where("key_repr is not null").select("probe_id", "key_repr", *named)
     rows = asked.limit(max_probes + 1).collect()
     if len(rows) > max_probes:
         raise ValueError(f"more than {max_probes} probes; look them up in the relational form")
     spark = catalog.sparkSession
     kinds = [(r["seed"], r["family"]) for r in catalog.select("seed", "family").distinct().collect()]
     small = spark.createDataFrame(rows, asked.schema) if rows else None
-    hashed = {}
+    hashed: dict[tuple, dict] = {}
     for seed, family in kinds if rows else ():
         got = K.hashes(small, "key_repr", seed, family).toArrow()
-        hashed[seed] = {"probe": got.column("probe_id").to_numpy(), "key": got.column("key_repr").to_pylist()} | {n: got.column(n).to_numpy() for n in ("h_fp", "h_1", "h_2")}
+        column = np.array(got.column("column_name").to_pylist()) if named else None
+        for c in sorted(set(column.tolist())) if named else [None]:
+            own = got if c is None else got.take(pa.array(np.flatnonzero(column == c)))
+            hashed[seed, family, c] = {"probe": own.column("probe_id").to_numpy(), "key": own.column("key_repr").to_pylist()} | {n: own.column(n).to_numpy() for n in ("h_fp", "h_1", "h_2")}
     sent = spark.sparkContext.broadcast(hashed)
+    by_column = bool(named)
     schema = pa.schema([("probe_id", pa.int64()), ("segment_id", pa.int64()), ("column_name", pa.string()), ("stripes", pa.list_(pa.int32()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
-                p, index = sent.value.get(row["seed"]), Packed(row)
+            for i in range(batch.num_rows):  # one index at a time: some are large
+                row = batch.slice(i, 1).to_pylist()[0]
+                p = sent.value.get((row["seed"], row["family"], row["column_name"] if by_column else None))
                 if p is None:
                     continue
+                index = Packed(row)
                 found = index.lookup(p["key"], p["h_fp"], p["h_1"], p["h_2"])
                 hit = [i for i, s in enumerate(found) if len(s)]
                 if hit:
                     yield pa.RecordBatch.from_arrays([pa.array(p["probe"][hit]), pa.array([index.segment] * len(hit), pa.int64()), pa.array([index.column] * len(hit)), pa.array([found[i] for i in hit], schema[3].type)], schema=schema)
 
-    needed = ["segment_id", "column_name", "num_stripes", "num_buckets", "slots_per_bucket", "seed", "collisions", "blocks", "block_bitmaps", "global_bitmap", "overflow"]
+    needed = ["segment_id", "column_name", "num_stripes", "num_buckets", "slots_per_bucket", "seed", "family", "collisions", "blocks", "block_bitmaps", "global_bitmap", "overflow"]
     return catalog.select(*needed).mapInArrow(run, "probe_id long, segment_id long, column_name string, stripes array<int>")
 
 
+#: Indexes whose sizes go to all executors in a relational lookup, some 60 bytes each; more are joined by a shuffle.
+MAX_TABLES = 100_000
+
+
 def lookup_entries(entries: DataFrame, tables: DataFrame, probes: DataFrame) -> DataFrame:
     """The same against the relational form, by joins on the bucket; for probe sets of any size.
 
     ``tables``: (segment_id, column_name, num_buckets, seed, family) of the indexes, see ``tables_of``. First match wins: overflow, then primary bucket, then secondary, each in the order of slots.
+    A probe is multiplied by the segments, as each has buckets of its own; give probes a column_name to keep them from other columns' indexes. The few rows of
+    ``tables`` are broadcast up to ``MAX_TABLES`` of them, so that the probes are dealt out by bucket only.
     """
-    families = [r[0] for r in tables.select("family").distinct().collect()]
+    named = [c for c in ("column_name",) if c in probes.columns]
+    asked = probes.where("key_repr is not null").select("probe_id", "key_repr", *named)
+    kinds = tables.groupBy("seed", "family").agg(F.count("*").alias("n")).collect()
     out = None
-    for family in families:
-        own = tables.where(F.col("family") == family)
-        hashed = K.hashes(probes.where("key_repr is not null").select("probe_id", "key_repr").crossJoin(F.broadcast(own.select("seed").distinct())), "key_repr", F.col("seed"), family)
-        # a handful of seeds, so this multiplies nothing; indexes are joined by seed
-        per_index = hashed.join(own.select("segment_id", "column_name", "num_buckets", "seed"), "seed")
-        sides = F.array(*[F.struct(F.lit(i).alias("choice"), K.bucket(F.col(h), F.col("num_buckets")).alias("bucket")) for i, h in ((1, "h_1"), (2, "h_2"))])
-        two = per_index.select("probe_id", "key_repr", "h_fp", "segment_id", "column_name", F.explode(F.array_append(sides, F.struct(F.lit(0).alias("choice"), F.lit(-1).alias("bucket")))).alias("s")).select("*", "s.choice", "s.bucket").drop("s")
-        met = two.join(entries, ["segment_id", "column_name", "bucket"])
+    for seed, family, n in kinds:
+        own = tables.where((F.col("seed") == seed) & (F.col("family") == family)).select("segment_id", "column_name", "num_buckets")
+        own = F.broadcast(own) if n <= MAX_TABLES else own
+        hashed = K.hashes(asked, "key_repr", seed, family)  # one seed: each key is hashed once
+        per_index = hashed.join(own, "column_name") if named else hashed.crossJoin(own)
+        choices = F.array(F.struct(F.lit(0).alias("choice"), F.lit(-1).alias("bucket")), *[F.struct(F.lit(i).alias("choice"), K.bucket(F.col(h), F.col("num_buckets")).alias("bucket")) for i, h in ((1, "h_1"), (2, "h_2"))])
+        two = per_index.select("probe_id", "key_repr", "h_fp", "segment_id", "column_name", F.explode(choices).alias("s")).select("*", "s.choice", "s.bucket").drop("s")
+        met = two.join(entries.select("segment_id", "column_name", "bucket", "slot", "fp_bits", "fingerprint", "stripes", "overflow_key", "overflow_hash"), ["segment_id", "column_name", "bucket"])
         same = F.when(F.col("choice") > 0, K.low_bits(F.col("h_fp"), F.col("fp_bits")) == F.col("fingerprint")).otherwise((F.col("overflow_key") == F.col("key_repr")) | (F.col("overflow_hash") == F.col("h_fp")))
         best = met.where(F.coalesce(same, F.lit(False))).groupBy("probe_id", "segment_id", "column_name").agg(F.min(F.struct("choice", "slot", "stripes")).alias("m"))
         part = best.select("probe_id", "segment_id", "column_name", "m.stripes")
         out = part if out is None else out.unionAll(part)
+    if out is None:
+        return probes.sparkSession.createDataFrame([], "probe_id long, segment_id long, column_name string, stripes array<int>")
     return out
 
 
-def tables_of(catalog: DataFrame) -> DataFrame:
-    return catalog.select("segment_id", "column_name", "num_buckets", "seed", "family", "num_stripes")
+def tables_of(built: DataFrame) -> DataFrame:
+    """The sizes of the indexes, from the packed form or from entries."""
+    return built.select("segment_id", "column_name", "num_buckets", "seed", "family", "num_stripes").distinct()
 
 
 def relational(striped: DataFrame, columns: list[str], c: Config = Config()) -> tuple[DataFrame, DataFrame]:
-    """Entries, and the tables that ``lookup_entries`` needs; the buckets follow from the packed build of the same configuration."""
-    return build_entries(striped, columns, c), tables_of(build(striped, columns, replace(c, compress=False)))
+    """Entries, built once and saved, and the tables that ``lookup_entries`` needs."""
+    entries = layout.saved(build_entries(striped, columns, c), "entries")
+    return entries, tables_of(entries)
 
 
 def save(catalog: DataFrame, path: str) -> DataFrame:

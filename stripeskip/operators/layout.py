@@ -6,13 +6,18 @@ A segment is a file, or a fixed range of rows of one; a stripe is a run of at mo
 
 from __future__ import annotations
 
+import os
+import uuid
 from dataclasses import dataclass
 
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 STRIPE_ROWS = 8192
 _LOW33 = (1 << 33) - 1
+#: Mark on segment_id: how a segment follows from the names of a table's files, by a pattern for their paths or as the hash of the file's name.
+SEGMENT_OF, BY_NAME = "stripeskip.segment_of", "file_name"
 
 
 @dataclass(frozen=True)
@@ -92,11 +97,16 @@ def in_order(df: DataFrame, order: AsIs | Shuffled | SortedBy, stripe_rows: int
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A new path in the folder that driver and executors share; one is chosen only where the session names none."""
-    import uuid
+    """A new path in the folder that driver and executors share: the one that the session names, or else the warehouse, which all of them reach, too."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or f"{spark.conf.get('spark.sql.warehouse.dir')}/scratch"
+    return f"{base}/tables/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
 
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"/tmp/checkpoints/{spark.sparkContext.applicationId}"
-    return f"{base}/tables/{name}-{uuid.uuid4().hex}"
+
+def saved(df: DataFrame, name: str) -> DataFrame:
+    """``df`` written to the shared folder and read back, so that it is computed once, however often it is used, and outlives lost executors."""
+    path = scratch(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def write_striped(df: DataFrame, path: str, stripe_rows: int = STRIPE_ROWS, segment_rows: int = 1 << 20, compression: str = "zstd") -> DataFrame:
@@ -113,8 +123,14 @@ def write_striped(df: DataFrame, path: str, stripe_rows: int = STRIPE_ROWS, segm
 
 
 def read_striped(spark: SparkSession, path: str) -> DataFrame:
-    """A table of ``write_striped`` with segment_id, a hash of the file's name."""
-    return spark.read.parquet(path).withColumn("segment_id", F.xxhash64(F.col("_metadata.file_name")))
+    """A table of ``write_striped`` with segment_id, a hash of the file's name; a filter on it prunes files."""
+    return spark.read.parquet(path).select("*", F.xxhash64(F.col("_metadata.file_name")).alias("segment_id", metadata={SEGMENT_OF: BY_NAME}))
+
+
+def segment_of_name(path: str) -> int:
+    """The segment of a file of ``write_striped``."""
+    h = xxhash.xxh64_intdigest(os.path.basename(path).encode(), 42)
+    return h - (1 << 64) if h >> 63 else h
 
 
 def read_stripes(spark: SparkSession, path: str, stripes: list[int]) -> DataFrame:

@@ -16,14 +16,15 @@ def scan_rate(hits: Column, truly: Column, stripes: Column) -> Column:
 def compared(probes: DataFrame, result: DataFrame, truth: DataFrame, sizes: DataFrame) -> DataFrame:
     """(probe_id, segment_id, extra columns of probes, hits, truly, num_stripes, scan_rate, false_negatives) for each probe and segment.
 
-    ``result``: (probe_id, segment_id, stripes); ``truth``: (segment_id, key_repr, stripes); ``sizes``: (segment_id, num_stripes), a row for each segment.
+    ``result``: (probe_id, segment_id, stripes); ``truth``: (segment_id, key_repr, stripes), and column_name if the probes have one; ``sizes``: (segment_id, num_stripes), a row for each segment.
     """
     none = F.array().cast("array<int>")
     # every probe against every segment: the measure is defined for each; both are small sets of an experiment
     every = probes.crossJoin(sizes.select("segment_id", "num_stripes"))
     got = result.select("probe_id", "segment_id", F.col("stripes").alias("_got"))
-    want = truth.select("segment_id", "key_repr", F.col("stripes").alias("_want"))
-    both = every.join(got, ["probe_id", "segment_id"], "left").join(want, ["segment_id", "key_repr"], "left").withColumns({"_got": F.coalesce("_got", none), "_want": F.coalesce("_want", none)})
+    named = [c for c in ("column_name",) if c in probes.columns]
+    want = truth.select("segment_id", "key_repr", *named, F.col("stripes").alias("_want"))
+    both = every.join(got, ["probe_id", "segment_id"], "left").join(want, ["segment_id", "key_repr", *named], "left").withColumns({"_got": F.coalesce("_got", none), "_want": F.coalesce("_want", none)})
     both = both.withColumns({"hits": F.size("_got"), "truly": F.size("_want"), "false_negatives": F.size(F.array_except("_want", "_got"))})
     return both.withColumn("scan_rate", scan_rate(F.col("hits"), F.col("truly"), F.col("num_stripes"))).drop("_got", "_want")
 
@@ -78,15 +79,42 @@ def size_breakdown(catalog: DataFrame) -> DataFrame:
     return catalog.select("column_name", rows).groupBy("column_name", "p.part").agg(F.sum("p.bits").alias("bits"))
 
 
-def build_profile(catalog: DataFrame) -> DataFrame:
-    """(column_name, step, share) of the build's time in the group functions."""
-    steps = ("assign_ns", "pack_ns", "bitmap_ns", "zstd_ns")
-    rows = F.explode(F.array(*[F.struct(F.lit(s).alias("step"), F.col(f"profile.{s}").alias("ns")) for s in steps])).alias("p")
-    each = catalog.select("column_name", rows).groupBy("column_name", "p.step").agg(F.sum("p.ns").alias("ns"))
+def build_profile(catalog: DataFrame, collect_ns: int = 0) -> DataFrame:
+    """(column_name, step, share) of the build's time: collecting keys and stripes, which took ``collect_ns`` over all columns, and the steps of the group functions.
+
+    Steps of parallel groups are added up, so the collection has to be measured in as many threads as its time is multiplied by.
+    """
+    steps = ("assign_ns", "bits_ns", "pack_ns", "bitmap_ns", "zstd_ns")
+    columns = max(1, catalog.select("column_name").distinct().count())
+    parts = [F.struct(F.lit(s).alias("step"), F.col(f"profile.{s}").cast("double").alias("ns")) for s in steps]
+    each = catalog.select("column_name", F.explode(F.array(*parts)).alias("p")).groupBy("column_name", "p.step").agg(F.sum("p.ns").alias("ns"))
+    if collect_ns:
+        each = each.unionAll(catalog.select("column_name").distinct().select("column_name", F.lit("collect_ns"), F.lit(collect_ns / columns)))
     total = each.groupBy("column_name").agg(F.sum("ns").alias("all_ns"))
     return each.join(total, "column_name").select("column_name", "step", (F.col("ns") / F.col("all_ns")).alias("share"))
 
 
+def scan_rows(df: DataFrame) -> int:
+    """Rows that the file scans of a finished query have read; row groups that were skipped don't count. Run the query on this very frame first."""
+    rows = 0
+
+    def walk(node) -> None:
+        nonlocal rows
+        name = node.nodeName()
+        if name == "AdaptiveSparkPlan":
+            return walk(node.executedPlan())
+        if name in ("ShuffleQueryStage", "BroadcastQueryStage", "ResultQueryStage"):
+            return walk(node.plan())
+        if name.startswith(("Scan", "BatchScan")):
+            rows += node.metrics().apply("numOutputRows").value()
+        kids = node.children()
+        for i in range(kids.size()):
+            walk(kids.apply(i))
+
+    walk(df._jdf.queryExecution().executedPlan())
+    return rows
+
+
 def pareto(points: DataFrame, x: str = "size_bits", y: str = "scan_rate") -> DataFrame:
     """The points that no other beats in one measure without losing in the other. ``points`` are the few configurations of an experiment."""
     a, b = points.alias("a"), points.alias("b")

@@ -1,17 +1,15 @@
 """A data source for SQL: ``spark.read.format("striped").option("path", ...).option("catalog", ...)``.
 
-The path is a table of ``write_striped``, the catalogue one of ``index.save`` with the portable hash family. Equality and IN filters on indexed columns are
-looked up while the scan is planned, and only candidate stripes are read; the filters stay in the query. Reading goes through Arrow, so both paths
-have to be such that the driver and the executors can open. Needs ``spark.sql.python.filterPushdown.enabled``.
+The path is a table of ``write_striped``, the catalogue one of ``index.save``. Equality and IN filters on indexed columns are looked up while the scan is
+planned, segment by segment, and only candidate stripes of each file are read; files without an index are read whole, and the filters stay in the query. Reading
+goes through Arrow, so both paths have to be such that the driver and the executors can open. Needs ``spark.sql.python.filterPushdown.enabled``.
 """
 
 from __future__ import annotations
 
-import hashlib
 import os
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 import pyarrow.dataset as ds
 import pyarrow.parquet as pq
@@ -19,10 +17,7 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Filter
 from pyspark.sql.pandas.types import from_arrow_schema
 
 from ..operators.index import Packed
-
-
-def portable_hash(use: int, seed: int, key: str) -> int:
-    return int(hashlib.md5(f"{use}:{seed}:{key}".encode()).hexdigest()[:15], 16)
+from ..operators.layout import segment_of_name
 
 
 def text_of(value) -> str | None:
@@ -54,34 +49,31 @@ class StripedReader(DataSourceReader):
                     self.asked.setdefault(f.attribute[0], []).append(texts)
             yield f  # Spark applies it again
 
-    def stripes(self) -> set[int] | None:
-        """Candidates over all segments of the catalogue, or None for all."""
-        if not self.catalog or not self.asked:
-            return None
-        out: set[int] | None = None
-        for column, lists in self.asked.items():
+    def candidates(self) -> dict[int, set[int]]:
+        """Candidate stripes of each segment that every filter on an indexed column could be looked up in; other segments are read whole."""
+        out: dict[int, set[int]] = {}
+        for column, lists in self.asked.items() if self.catalog else ():
             folder = os.path.join(self.catalog, f"column_name={column}")
             if not os.path.isdir(folder):
                 continue
-            rows = [r | {"column_name": column} for r in ds.dataset(folder).to_table().to_pylist()]
-            for texts in lists:
-                hit: set[int] = set()
-                for row in rows:
-                    if row["family"] != "md5_60":
-                        return None
-                    h = [np.array([portable_hash(use, row["seed"], t) for t in texts], np.int64) for use in range(3)]
-                    for s in Packed(row).lookup(texts, *h):
-                        hit.update(s)
-                out = hit if out is None else out & hit
+            for batch in ds.dataset(folder).to_batches(batch_size=1):
+                for row in batch.to_pylist():
+                    own = Packed(row | {"column_name": column})
+                    for texts in lists:
+                        hit = own.stripes_of(texts)
+                        out[own.segment] = out[own.segment] & hit if own.segment in out else hit
         return out
 
     def partitions(self) -> list[Stripe]:
-        chosen = self.stripes()
+        chosen = self.candidates()
         out = []
         for f in sorted(ds.dataset(self.path).files):
+            own = chosen.get(segment_of_name(f))
+            if own is not None and not own:
+                continue
             meta = pq.ParquetFile(f).metadata
             at = meta.schema.names.index("stripe_id")
-            groups = [g for g in range(meta.num_row_groups) if chosen is None or meta.row_group(g).column(at).statistics.min in chosen]
+            groups = [g for g in range(meta.num_row_groups) if own is None or meta.row_group(g).column(at).statistics.min in own]
             if groups:
                 out.append(Stripe(f, groups))
         return out or [Stripe("", [])]

@@ -14,15 +14,24 @@ from ..functions.keys import canonical
 from ..operators import index, layout
 
 
+#: Rows of a segment that a stream writes at most.
+SEGMENT_ROWS = 1 << 20
+
+
 def append_segment(batch: DataFrame, batch_id: int, columns: list[str], path: str, stripe_rows: int, config: index.Config, order: str | None = None) -> None:
-    """Writes a batch as files of stripes under its number, and its indexes to the catalogue. A batch that is done again replaces what it left before."""
-    own = batch.orderBy(order) if order else batch
+    """Writes a batch as files of stripes under its number, and their indexes to the catalogue. A batch that is done again replaces what it left before.
+
+    Each task writes files of its own, of ``SEGMENT_ROWS`` rows at most; a file is a segment. ``order`` deals the rows out by ranges and sorts them in their files.
+    """
     rows = f"{path}/rows/batch={batch_id}"
-    own = own.drop("stripe_id", "segment_id").coalesce(1)  # one trigger's rows are one segment
+    own = batch.drop("stripe_id", "segment_id")
+    if order:
+        own = own.repartitionByRange(order).sortWithinPartitions(order)
     place = F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
-    own.withColumn("stripe_id", F.floor(place / stripe_rows).cast("int")).write.mode("overwrite").option("parquet.block.row.count.limit", stripe_rows).parquet(rows)
-    striped = batch.sparkSession.read.parquet(rows).withColumn("segment_id", F.lit(batch_id).cast("long"))
-    index.build(striped, columns, config).write.mode("overwrite").parquet(f"{path}/catalog/batch={batch_id}")
+    most = max(stripe_rows, SEGMENT_ROWS // stripe_rows * stripe_rows)
+    own = own.withColumn("stripe_id", F.floor(place % most / stripe_rows).cast("int"))
+    own.write.mode("overwrite").option("maxRecordsPerFile", most).option("parquet.block.row.count.limit", stripe_rows).parquet(rows)
+    index.build(layout.read_striped(batch.sparkSession, rows), columns, config).write.mode("overwrite").parquet(f"{path}/catalog/batch={batch_id}")
 
 
 def index_stream(stream: DataFrame, columns: list[str], path: str, stripe_rows: int = layout.STRIPE_ROWS, config: index.Config = index.Config(), order: str | None = None, **trigger) -> StreamingQuery:
@@ -32,7 +41,7 @@ def index_stream(stream: DataFrame, columns: list[str], path: str, stripe_rows:
 
 
 def segments(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.parquet(f"{path}/rows").withColumn("segment_id", F.col("batch").cast("long")).drop("batch")
+    return layout.read_striped(spark, f"{path}/rows").drop("batch")
 
 
 def catalog(spark: SparkSession, path: str) -> DataFrame:
@@ -59,14 +68,29 @@ def first_seen(stream: DataFrame, column: str, late: str = "1 hour") -> DataFram
     return timed(keyed).withWatermark("ts", late).dropDuplicatesWithinWatermark(["key_repr"]).select("key_repr", "ts")
 
 
-def open_key_stripes(stream: DataFrame, key: str, stripe: str = "stripe_id") -> DataFrame:
-    """(key_repr, stripes) as they grow: the stripe set of each key of the open segment, kept in state. Stripes of a key in a segment are bounded by the segment."""
+def open_key_stripes(stream: DataFrame, key: str, stripe: str = "stripe_id", segment: str = "segment_id", late: str | None = None) -> DataFrame:
+    """(segment_id, key_repr, stripes) as they grow: the stripe set of each key of each open segment, kept in state.
+
+    Stripes of a key in a segment are bounded by the segment. With ``late``, rows have an event time ``ts``, and a key's state goes once the watermark, ``late`` behind the
+    latest time, has passed the key's last row; without it state stays for as long as the stream runs.
+    """
 
     def grow(k: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        known = set(state.get[0]) if state.exists else set()
+        if state.hasTimedOut:
+            state.remove()
+            return
+        known, last = set(state.get[0]) if state.exists else set(), 0
         for p in parts:
             known |= set(p[stripe].tolist())
+            if late:
+                last = max(last, int(p["ts"].max().timestamp() * 1000))
         state.update((sorted(known),))
-        yield pd.DataFrame({"key_repr": [k[0]], "stripes": [sorted(known)]})
-
-    return stream.groupBy(key).applyInPandasWithState(grow, "key_repr string, stripes array<int>", "stripes array<int>", "update", GroupStateTimeout.NoTimeout)
+        if late:
+            state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + 1)
+        yield pd.DataFrame({"segment_id": [k[0]], "key_repr": [k[1]], "stripes": [sorted(known)]})
+
+    keyed = stream.withColumn("_key", canonical(F.col(key), stream.schema[key].dataType))
+    if late:
+        keyed = timed(keyed).withWatermark("ts", late)
+    timeout = GroupStateTimeout.EventTimeTimeout if late else GroupStateTimeout.NoTimeout
+    return keyed.groupBy(segment, "_key").applyInPandasWithState(grow, "segment_id long, key_repr string, stripes array<int>", "stripes array<int>", "update", timeout)

@@ -66,25 +66,33 @@ def evaluate(df: DataFrame, column: str, probes: DataFrame, results: dict[str, D
 
 
 def in_blocks(probes: DataFrame, built: DataFrame, look: Callable[[DataFrame, DataFrame], DataFrame], most: int = index.MAX_PROBES) -> DataFrame:
-    """The answers to all probes of a lookup that takes ``most`` at once: parts by the keys' hash, three quarters of that on average. ``built`` is kept where it is asked more than once."""
+    """The answers to all probes of a lookup that takes ``most`` at once: parts by the keys' hash, three quarters of that on average."""
     parts = max(1, math.ceil(probes.count() / (0.75 * most)))
     if parts == 1:
         return look(built, probes)
-    built = built.persist()
     part = F.pmod(F.xxhash64(F.lit(parts), "key_repr"), F.lit(parts))
     return reduce(DataFrame.unionByName, [look(built, probes.where(part == i)) for i in range(parts)])
 
 
-def answers(df: DataFrame, column: str, probes: DataFrame, kinds: tuple[str, ...] = ("fsi", "bloom", "xor"), target: float = 0.01) -> dict[str, DataFrame]:
-    out = {}
+def answers(df: DataFrame, column: str | list[str], probes: DataFrame, kinds: tuple[str, ...] = ("fsi", "bloom", "xor"), target: float = 0.01) -> dict[str, DataFrame]:
+    """The answers of several indexes of a column; or of several columns, where probes say which is theirs."""
+    out, columns = {}, [column] if isinstance(column, str) else list(column)
     for kind in kinds:
         if kind == "fsi":
-            out[kind] = in_blocks(probes, index.build(df, [column], Config(target_scan_rate=target)), index.lookup)
+            out[kind] = in_blocks(probes, layout.saved(index.build(df, columns, Config(target_scan_rate=target)), "fsi"), index.lookup)
         else:
-            out[kind] = in_blocks(probes, baselines.stripe_filters(df, [column], kind), baselines.filter_lookup)
+            out[kind] = in_blocks(probes, layout.saved(baselines.stripe_filters(df, columns, kind), kind), baselines.filter_lookup)
     return out
 
 
+def every_key(df: DataFrame, columns: list[str], kind: str) -> DataFrame:
+    """(column_name, scan_rate, false_negatives, lookups) of an index over all keys that occur, all columns built and looked up in one pass."""
+    truth = layout.saved(collect.key_stripes(df, columns), "truth")
+    probes = truth.select("column_name", "key_repr").distinct().select(F.xxhash64("column_name", "key_repr").alias("probe_id"), "column_name", "key_repr")
+    found = answers(df, columns, probes, (kind,))[kind]
+    return metrics.workload_scan_rate(metrics.compared(probes, found, truth, collect.segment_sizes(df)), "column_name")
+
+
 # assignment
 
 
@@ -175,7 +183,7 @@ def estimate_vs_actual(df: DataFrame, columns: list[str], targets: tuple[float,
         truth = collect.key_stripes(df, [column])
         probes = negative_probes(truth, n).persist()
         for target in targets:
-            got = index.lookup(index.build(df, [column], Config(target_scan_rate=target, slots=slots, aggregate=aggregate)), probes)
+            got = index.lookup(layout.saved(index.build(df, [column], Config(target_scan_rate=target, slots=slots, aggregate=aggregate)), "estimate"), probes)
             parts.append(evaluate(df, column, probes, {"fsi": got}).select(F.lit(column).alias("column_name"), F.lit(target).alias("target"), "scan_rate"))
     return reduce(DataFrame.unionByName, parts)
 
@@ -186,7 +194,7 @@ def collision_ablation(df: DataFrame, column: str, fp_bits: int = 8, n: int = 10
     probes = positive_probes(truth).unionAll(negative_probes(truth, n)).persist()
     parts = []
     for kind in ("variable", "union", "overflow_keys", "overflow_hashes"):
-        built = index.build(df, [column], Config(collisions=kind, fp_bits=fp_bits)).persist()
+        built = layout.saved(index.build(df, [column], Config(collisions=kind, fp_bits=fp_bits)), "ablation")
         size = built.agg(F.sum("size_bits.total").alias("size_bits"))
         parts.append(evaluate(df, column, probes, {kind: index.lookup(built, probes)}).crossJoin(F.broadcast(size)).withColumnRenamed("index", "collisions"))
     return reduce(DataFrame.unionByName, parts)
@@ -201,16 +209,15 @@ def uniform_rows(spark: SparkSession, keys: int = 2000, rows: tuple[int, ...] =
 
 
 def bitmap_codecs(df: DataFrame, columns: list[str], probes: int = 200) -> DataFrame:
-    """(column_name, codec, bits, ns): size of the global bitmap of an index, and time to take out one key's bitmap. The bitmaps of one experiment's indexes are read to the driver."""
+    """(column_name, codec, bits, ns): size of the global bitmap of an index, and mean time to take out one key's bitmap, over ``probes`` keys. The bitmaps of one experiment's indexes are read to the driver."""
     rows = []
     for r in index.build(df, columns, Config(bitmaps="dense", compress=False)).collect():
         p = index.Packed(r.asDict(True))
         positions = np.flatnonzero(bitmaps.slice_bits(p.bitmap, 0, p.bitmap.nbits))
         used = np.unique(positions // p.stripes)
         drawn = np.random.default_rng(3).choice(used, min(probes, len(used)), replace=False)
-        rows.append((r.column_name, "dedup", bitmaps.distinct_bits(positions, p.bitmap.nbits, p.stripes)[0], None))
-        for codec in ("dense", "sparse", "auto", "raw", "containers", "aligned8", "aligned32"):
-            e = bitmaps.encode(positions, p.bitmap.nbits, codec)
+        for codec in ("dense", "sparse", "auto", "raw", "dedup", "containers", "aligned8", "aligned32"):
+            e = bitmaps.encode(positions, p.bitmap.nbits, codec, p.stripes)
             began = time.perf_counter_ns()
             for s in drawn.tolist():
                 bitmaps.slice_bits(e, s * p.stripes, p.stripes)
@@ -221,7 +228,10 @@ def bitmap_codecs(df: DataFrame, columns: list[str], probes: int = 200) -> DataF
 
 
 def lookup_times(df: DataFrame, column: str, n: int = 300) -> DataFrame:
-    """(index, is_positive, ns): time of a lookup in one thread, of keys hashed before."""
+    """(index, is_positive, ns, probe_share, extract_share): mean time of a lookup in one thread, over ``n`` keys hashed before.
+
+    For the index also the shares of its time in the table's probes and in taking out bitmaps.
+    """
     truth = collect.key_stripes(df, [column])
     packed = index.Packed(index.build(df, [column], Config()).first().asDict(True))
     kinds = {k: baselines.stripe_filters(df, [column], k).collect() for k in ("bloom", "xor")}
@@ -229,17 +239,20 @@ def lookup_times(df: DataFrame, column: str, n: int = 300) -> DataFrame:
     for positive in (True, False):
         h = K.hashes((positive_probes if positive else negative_probes)(truth, n)).toArrow()
         a = {c: h.column(c).to_numpy() for c in ("h_fp", "h_1", "h_2")}
-        keys = h.column("key_repr").to_pylist()
+        count = max(1, h.num_rows)
 
-        def timed(fn) -> float:
+        def timed(fn, count=count) -> float:
             began = time.perf_counter_ns()
             fn()
-            return (time.perf_counter_ns() - began) / max(1, len(keys))
+            return (time.perf_counter_ns() - began) / count
 
-        rows.append(("fsi", positive, timed(lambda: packed.lookup(keys, a["h_fp"], a["h_1"], a["h_2"]))))
-        rows.append(("bloom", positive, timed(lambda: [baselines.bloom_test(r.payload, a["h_1"], a["h_2"], r.slots, r.probes) for r in kinds["bloom"]])))
-        rows.append(("xor", positive, timed(lambda: [baselines.xor_test(r.payload, a["h_fp"], r.slots, 8, r.seed) for r in kinds["xor"]])))
-    return df.sparkSession.createDataFrame(rows, "index string, is_positive boolean, ns double")
+        slots: list[int] = []
+        probe = timed(lambda: slots.extend(packed.slot_of(a["h_fp"], a["h_1"], a["h_2"]).tolist()))
+        extract = timed(lambda: [packed.stripes_at(s) for s in slots if s >= 0])
+        rows.append(("fsi", positive, probe + extract, probe / (probe + extract), extract / (probe + extract)))
+        rows.append(("bloom", positive, timed(lambda: [baselines.bloom_test(r.payload, a["h_1"], a["h_2"], r.slots, r.probes) for r in kinds["bloom"]]), None, None))
+        rows.append(("xor", positive, timed(lambda: [baselines.xor_test(r.payload, a["h_fp"], r.slots, 8, r.seed) for r in kinds["xor"]]), None, None))
+    return df.sparkSession.createDataFrame(rows, "index string, is_positive boolean, ns double, probe_share double, extract_share double")
 
 
 def build_times(df: DataFrame, column: str) -> DataFrame:
@@ -252,16 +265,32 @@ def build_times(df: DataFrame, column: str) -> DataFrame:
     return df.sparkSession.createDataFrame(rows, "index string, ms double")
 
 
+def by_cardinality(spark: SparkSession, measure: Callable[[DataFrame, str], DataFrame], rows: int = 1_000_000, keys: tuple[int, ...] = (1_000, 10_000, 1_000_000), stripe_rows: int = 8192) -> DataFrame:
+    """A measure over uniform data of several numbers of distinct keys, with a column ``cardinality``."""
+    return reduce(DataFrame.unionByName, [measure(uniform(spark, rows, k, stripe_rows), "key").withColumn("cardinality", F.lit(k)) for k in keys])
+
+
+def build_profile(df: DataFrame, columns: list[str]) -> DataFrame:
+    """(column_name, step, share) of an index's build, the collection of keys and stripes among the steps.
+
+    The collection runs in all threads of the session and the group functions in one each, so its wall time counts once for each thread.
+    """
+    began = time.perf_counter_ns()
+    layout.saved(collect.key_stripes(df, columns), "collected")
+    spent = (time.perf_counter_ns() - began) * df.sparkSession.sparkContext.defaultParallelism
+    return metrics.build_profile(layout.saved(index.build(df, columns), "profiled"), spent)
+
+
 def pareto(df: DataFrame, column: str, n: int | None = 1000) -> DataFrame:
     """(index, size_bits, scan_rate) of the configurations that no other beats, on half positive and half negative lookups."""
     truth = collect.key_stripes(df, [column])
     probes = mixed_probes(truth, 0.5, n).persist()
     points = []
     for name, target in (("fsi_0.1", 0.001), ("fsi_1", 0.01), ("fsi_10", 0.1)):
-        built = index.build(df, [column], Config(target_scan_rate=target)).persist()
+        built = layout.saved(index.build(df, [column], Config(target_scan_rate=target)), "pareto")
         points.append((name, in_blocks(probes, built, index.lookup), built.agg(F.sum("size_bits.total").alias("size_bits"))))
     for kind in ("bloom", "xor"):
-        built = baselines.stripe_filters(df, [column], kind).persist()
+        built = layout.saved(baselines.stripe_filters(df, [column], kind), "pareto")
         points.append((kind, in_blocks(probes, built, baselines.filter_lookup), built.agg(F.sum("size_bits").alias("size_bits"))))
     rows = [evaluate(df, column, probes, {name: got}).agg(F.avg("scan_rate").alias("scan_rate")).crossJoin(size).withColumn("index", F.lit(name)) for name, got, size in points]
     return metrics.pareto(reduce(DataFrame.unionByName, rows).persist())
@@ -283,65 +312,130 @@ def by_order_date(spark: SparkSession, sf_dir: str, stripe_rows: int = STRIPE) -
     return lines.drop("_row"), orders.drop("_row")
 
 
-def pruned(df: DataFrame, column: str, values: DataFrame, method: str) -> DataFrame:
-    """The rows of ``df`` in the stripes where a method says that ``column`` may have one of the ``values`` (one column, v)."""
-    if method == "full":
-        return df
-    kind = df.schema[column].dataType
-    if method == "fsi":
-        return prune.skipping_join(df, index.build(df, [column]), column, values, "v")
-    if method == "zone":
-        zones = baselines.zone_map(df, [column])
-        ids = values.select(F.xxhash64("v").alias("probe_id"), F.col("v").alias("key"))
-        return prune.prune(df, prune.filter_candidates(baselines.zone_lookup(zones, column, ids), collect.segment_sizes(df)))
-    probes = values.select(K.canonical(F.col("v").cast(kind), kind).cast("string").alias("key_repr")).select(F.xxhash64("key_repr").alias("probe_id"), "key_repr")
-    hits = baselines.filter_lookup(baselines.stripe_filters(df, [column], method), probes)
-    return prune.prune(df, prune.filter_candidates(hits, collect.segment_sizes(df)))
+METHODS = ("full", "zone", "bloom", "xor", "ordered", "hashed", "fsi")
+KEYS = {"orders": ["o_custkey"], "lineitem": ["l_orderkey", "l_partkey", "l_suppkey"]}
+
+
+class Laid:
+    """Lines and orders in files whose row groups are stripes, by order date; and the structures that queries probe, each built once when it is first asked for.
+
+    All of it is in the shared folder. What a session has laid out is used again by its later queries, as a table's indexes are.
+    """
+
+    known: dict[tuple, Laid] = {}
+
+    def __init__(self, spark: SparkSession, sf_dir: str, stripe_rows: int, segment_rows: int):
+        o = table(spark, sf_dir, "orders")
+        dated = table(spark, sf_dir, "lineitem").join(o.select("o_orderkey", "o_orderdate"), F.col("l_orderkey") == F.col("o_orderkey")).drop("o_orderkey")
+        self.spark, self.tables, self.built = spark, {}, {}
+        for name, df, by in (("orders", o, ["o_orderdate", "o_orderkey"]), ("lineitem", dated, ["o_orderdate", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"])):
+            segments = max(1, math.ceil(table(spark, sf_dir, name).count() / segment_rows))
+            placed = df.repartitionByRange(segments, *by).sortWithinPartitions(*by)
+            self.tables[name] = layout.write_striped(placed, layout.scratch(spark, name), stripe_rows, segment_rows)
+
+    @classmethod
+    def of(cls, spark: SparkSession, sf_dir: str, stripe_rows: int = STRIPE, segment_rows: int = 1 << 20) -> Laid:
+        key = (spark.sparkContext.applicationId, sf_dir, stripe_rows, segment_rows)
+        if key not in cls.known:
+            cls.known[key] = cls(spark, sf_dir, stripe_rows, segment_rows)
+        return cls.known[key]
+
+    def structure(self, kind: str, name: str, column: str | None = None) -> DataFrame:
+        at = (kind, name, column)
+        if at not in self.built:
+            df = self.tables[name]
+            if kind == "fsi":
+                made = index.save(index.build(df, KEYS[name]), layout.scratch(self.spark, "fsi"))
+            elif kind == "zone":
+                made = layout.saved(baselines.zone_map(df, KEYS[name]), "zones")
+            elif kind == "sizes":
+                made = layout.saved(collect.segment_sizes(df), "sizes")
+            elif kind == "bloom":  # as large as the index
+                size = {r[0]: r[1] * 8.0 for r in self.structure("fsi", name).groupBy("column_name").agg(F.sum("zstd_bytes")).collect()}
+                made = layout.saved(baselines.stripe_filters(df, KEYS[name], "bloom", bits_total=size), "bloom")
+            elif kind == "xor":
+                made = layout.saved(baselines.stripe_filters(df, KEYS[name], "xor"), "xor")
+            else:
+                placed = df.select("*", F.col("_metadata.row_index").alias("row"))
+                made = baselines.row_index(placed, column, layout.scratch(self.spark, kind), ["segment_id", "stripe_id", "row"], kind)
+            self.built[at] = made
+        return self.built[at]
+
+    def prepare(self, methods: tuple[str, ...] = METHODS) -> None:
+        """Builds all that the methods probe."""
+        for name, columns in KEYS.items():
+            self.structure("sizes", name)
+            for m in methods:
+                if m in ("ordered", "hashed"):
+                    for c in columns:
+                        self.structure(m, name, c)
+                elif m != "full":
+                    self.structure(m, name)
+
+    def pruned(self, name: str, column: str, values: DataFrame, method: str) -> DataFrame:
+        """The rows in the stripes where a method says that ``column`` may have one of the ``values`` (one column, v; few rows, ``index.MAX_PROBES`` at most)."""
+        df = self.tables[name]
+        if method == "full":
+            return df
+        if method == "fsi":
+            return prune.skipping_join(df, self.structure("fsi", name), column, values, "v")
+        sizes_ = self.structure("sizes", name)
+        if method in ("ordered", "hashed"):
+            keys = [r[0] for r in values.where("v is not null").distinct().limit(index.MAX_PROBES + 1).collect()]
+            if len(keys) > index.MAX_PROBES:
+                return df
+            hits = baselines.row_index_lookup(self.structure(method, name, column), keys, method).groupBy("segment_id").agg(F.collect_set("stripe_id").alias("stripes"))
+            return prune.prune(df, prune.filter_candidates(hits, sizes_))
+        if method == "zone":
+            ids = values.select(F.xxhash64("v").alias("probe_id"), F.col("v").alias("key"))
+            return prune.prune(df, prune.filter_candidates(baselines.zone_lookup(self.structure("zone", name), column, ids), sizes_))
+        kind = df.schema[column].dataType
+        probes = values.select(K.canonical(F.col("v").cast(kind), kind).cast("string").alias("key_repr")).distinct().select(F.xxhash64("key_repr").alias("probe_id"), "key_repr")
+        hits = baselines.filter_lookup(self.structure(method, name).where(F.col("column_name") == column), probes)
+        return prune.prune(df, prune.filter_candidates(hits, sizes_))
 
 
 def one_value(spark: SparkSession, value: int) -> DataFrame:
     return spark.range(1).select(F.lit(value).cast("long").alias("v"))
 
 
-def customer_returns(spark: SparkSession, sf_dir: str, method: str, customer: int = 36) -> DataFrame:
+def customer_returns(spark: SparkSession, sf_dir: str, method: str, customer: int = 36, stripe_rows: int = STRIPE) -> DataFrame:
     """Revenue of the returned lines of one customer: a lookup of the customer's orders, then one of their lines."""
-    lines, orders = by_order_date(spark, sf_dir)
-    own = pruned(orders, "o_custkey", one_value(spark, customer), method).where(F.col("o_custkey") == customer).select("o_orderkey")
-    hit = pruned(lines, "l_orderkey", own.select(F.col("o_orderkey").alias("v")), method).where("l_returnflag = 'R'")
+    laid = Laid.of(spark, sf_dir, stripe_rows)
+    own = laid.pruned("orders", "o_custkey", one_value(spark, customer), method).where(F.col("o_custkey") == customer).select("o_orderkey")
+    hit = laid.pruned("lineitem", "l_orderkey", own.select(F.col("o_orderkey").alias("v")), method).where("l_returnflag = 'R'")
     return revenue(hit.join(own, F.col("l_orderkey") == F.col("o_orderkey")))
 
 
-def column_revenue(spark: SparkSession, sf_dir: str, column: str, value: int, method: str) -> DataFrame:
-    lines, _ = by_order_date(spark, sf_dir)
-    return revenue(pruned(lines, column, one_value(spark, value), method).where(F.col(column) == value))
+def column_revenue(spark: SparkSession, sf_dir: str, column: str, value: int, method: str, stripe_rows: int = STRIPE) -> DataFrame:
+    """Revenue of the lines of one part or one supplier."""
+    return revenue(Laid.of(spark, sf_dir, stripe_rows).pruned("lineitem", column, one_value(spark, value), method).where(F.col(column) == value))
+
+
+EXPERIMENT: dict[str, Callable[[SparkSession, str, str, int], DataFrame]] = {
+    "customer_returns": lambda spark, sf, method, stripe: customer_returns(spark, sf, method, stripe_rows=stripe),
+    "part_revenue": lambda spark, sf, method, stripe: column_revenue(spark, sf, "l_partkey", 155, method, stripe),
+    "supplier_revenue": lambda spark, sf, method, stripe: column_revenue(spark, sf, "l_suppkey", 7, method, stripe),
+}
+
 
+def query_profile(spark: SparkSession, sf_dir: str, stripe_sizes: tuple[int, ...] = (1024, 8192, 65536), methods: tuple[str, ...] = METHODS) -> DataFrame:
+    """(query, stripe_rows, method, rows_read, row_groups, ms) of the three queries: rows and, at least, row groups that the final scan of tables and row pointers reads, and the time of probing and reading.
 
-def query_profile(spark: SparkSession, sf_dir: str, stripe_rows: int = STRIPE) -> DataFrame:
-    """(column_name, method, stripes, num_stripes, ms): stripes that each method has a query read, and the time of probing and reading them."""
-    lines, _ = by_order_date(spark, sf_dir, stripe_rows)
+    Structures are built before. The Bloom filters are as large as the index.
+    """
     rows = []
-    for column, value in (("l_partkey", 155), ("l_suppkey", 7)):
-        probe = one_value(spark, value).select(F.lit(1).cast("long").alias("probe_id"), F.col("v").cast("string").alias("key_repr"), F.col("v").alias("key"))
-        sizes_ = collect.segment_sizes(lines)
-        total = sizes_.agg(F.sum("num_stripes")).first()[0]
-        built = {"fsi": index.build(lines, [column]).persist(), "bloom": baselines.stripe_filters(lines, [column], "bloom").persist(), "xor": baselines.stripe_filters(lines, [column], "xor").persist(), "zone": baselines.zone_map(lines, [column]).persist()}
-        for b in built.values():
-            b.count()
-        ask = {"full": lambda: None, "fsi": lambda: None, "bloom": lambda b=built: baselines.filter_lookup(b["bloom"], probe), "xor": lambda b=built: baselines.filter_lookup(b["xor"], probe), "zone": lambda b=built, c=column: baselines.zone_lookup(b["zone"], c, probe)}
-        for method, fn in ask.items():
-            began = time.perf_counter()
-            if method == "fsi":
-                local = prune.local_candidates(built["fsi"], prune.Eq(column, value), lines.schema)
-                n = sum(len(c) for _, c, _ in local)
-                revenue(prune.prune_local(lines, local).where(F.col(column) == value)).collect()
-                rows.append((column, method, n, total, (time.perf_counter() - began) * 1000))
-                continue
-            hits = fn()
-            chosen = prune.filter_candidates(hits, sizes_).persist() if hits is not None else None
-            n = chosen.agg(F.sum(F.size("stripes"))).first()[0] if chosen is not None else total
-            revenue((prune.prune(lines, chosen) if chosen is not None else lines).where(F.col(column) == value)).collect()
-            rows.append((column, method, n, total, (time.perf_counter() - began) * 1000))
-    return spark.createDataFrame(rows, "column_name string, method string, stripes long, num_stripes long, ms double")
+    for stripe in stripe_sizes:
+        Laid.of(spark, sf_dir, stripe).prepare(methods)
+        for name, run in EXPERIMENT.items():
+            for method in methods:
+                began = time.perf_counter()
+                df = run(spark, sf_dir, method, stripe)
+                df.collect()
+                took = (time.perf_counter() - began) * 1000
+                read = metrics.scan_rows(df)
+                rows.append((name, stripe, method, read, math.ceil(read / stripe), took))
+    return spark.createDataFrame(rows, "query string, stripe_rows int, method string, rows_read long, row_groups long, ms double")
 
 
 def relative_sizes(spark: SparkSession, sf_dir: str, name: str, columns: list[str]) -> DataFrame:
@@ -352,12 +446,14 @@ def relative_sizes(spark: SparkSession, sf_dir: str, name: str, columns: list[st
     return sizes(df, columns, STRIPE).join(bytes_, "column_name").select("column_name", "index", (F.col("zstd_bytes") / F.col("column_bytes")).alias("share"))
 
 
-def row_index_sizes(spark: SparkSession, sf_dir: str, columns: tuple[str, ...] = ("l_orderkey", "l_partkey", "l_suppkey")) -> DataFrame:
-    """(column_name, index, bytes): row pointers, at eight bytes for a key and eight for a row, against the index of stripes."""
-    df = striped(spark, sf_dir, "lineitem")
-    fsi = index.build(df, list(columns)).groupBy("column_name").agg(F.sum("zstd_bytes").alias("bytes")).withColumn("index", F.lit("fsi_1"))
-    rows = df.count() * 16
-    pointers = spark.createDataFrame([(c, k, rows) for c in columns for k in ("ordered", "hashed")], "column_name string, index string, bytes long")
-    return fsi.select("column_name", "index", "bytes").unionByName(pointers)
-
-
+def row_index_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(column_name, index, bytes): bytes of the files of written row pointers, ordered and hashed, and of the saved indexes of stripes."""
+    laid = Laid.of(spark, sf_dir)
+    rows = []
+    for name, columns in KEYS.items():
+        zipped = {r[0]: r[1] for r in laid.structure("fsi", name).groupBy("column_name").agg(F.sum("zstd_bytes")).collect()}
+        for c in columns:
+            rows.append((c, "fsi_1", zipped[c]))
+            rows.append((c, "fsi_1_files", baselines.stored_bytes(laid.structure("fsi", name), f"column_name={c}/")))
+            rows += [(c, kind, baselines.stored_bytes(laid.structure(kind, name, c))) for kind in ("ordered", "hashed")]
+    return spark.createDataFrame(rows, "column_name string, index string, bytes long")

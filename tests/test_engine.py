@@ -2,6 +2,7 @@
 
 import datetime as dt
 import decimal
+import os
 
 import duckdb
 import pytest
@@ -15,7 +16,7 @@ from stripeskip.functions import keys as K
 from stripeskip.operators import baselines, collect, index, layout, metrics
 from stripeskip.operators.index import Config
 from stripeskip.plans import prune
-from stripeskip.plans.prune import And, Eq, In, IsNull, Or, Other
+from stripeskip.plans.prune import And, Between, Eq, In, IsNull, Not, Or, Other
 from stripeskip.streaming import segments
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -56,7 +57,7 @@ def exact(df, column, config=Config(), form="packed"):
     truth = collect.key_stripes(df, [column])
     probes = truth.select(F.xxhash64("key_repr").alias("probe_id"), "key_repr").distinct()
     built = index.build(df, [column], config)
-    found = index.lookup(built, probes) if form == "packed" else index.lookup_entries(index.build_entries(df, [column], config), index.tables_of(built), probes)
+    found = index.lookup(built, probes) if form == "packed" else index.lookup_entries(*index.relational(df, [column], config), probes)
     every = metrics.compared(probes, found, truth, collect.segment_sizes(df))
     every = every.join(truth.select("segment_id", "key_repr", F.lit(1).alias("occurs")), ["segment_id", "key_repr"]).agg(F.count_if(F.col("hits") != F.col("truly")), F.sum("false_negatives")).first()
     return tuple(every)
@@ -105,7 +106,7 @@ def test_workload_shapes(spark, medium):
 @pytest.mark.parametrize("kind", ["fsi", "bloom", "xor", "two_choice"])
 def test_every_key_is_checked(spark, medium, monkeypatch, kind):
     """One stripe of one key is lost, of a key that no small draw would take."""
-    lost = W.positive_probes(collect.key_stripes(W.striped(spark, medium, "lineitem"), ["l_orderkey"])).orderBy(F.xxhash64(F.lit(0), "key_repr").desc()).first().probe_id
+    lost = W.positive_probes(collect.key_stripes(W.striped(spark, medium, "lineitem"), ["l_orderkey"])).orderBy(F.xxhash64(F.lit(0), "key_repr").desc()).select(F.xxhash64(F.lit("l_orderkey"), "key_repr")).first()[0]
     monkeypatch.setattr(Q, "_CHECKED", ("l_orderkey",))
     right = W.answers
     assert Q.false_negatives(spark, medium, kind).first().false_negatives == 0
@@ -224,22 +225,9 @@ def test_predicates(spark, small):
 
 
 def scan_rows(df):
-    """Rows that the scans of a finished query gave out."""
+    """Rows that the scans of a query give out."""
     df.collect()
-    plan, found = df._jdf.queryExecution().executedPlan(), []
-
-    def walk(node):
-        for sub in ("finalPhysicalPlan",):
-            if node.nodeName() == "AdaptiveSparkPlan":
-                return walk(node.executedPlan())
-        if node.nodeName().startswith("Scan") or node.nodeName().startswith("BatchScan"):
-            found.append(node.metrics().apply("numOutputRows").value())
-        kids = node.children()
-        for i in range(kids.size()):
-            walk(kids.apply(i))
-
-    walk(plan)
-    return sum(found)
+    return metrics.scan_rows(df)
 
 
 def test_striped_files_are_read_by_stripe(spark, medium, tmp_path):
@@ -257,7 +245,33 @@ def test_striped_files_are_read_by_stripe(spark, medium, tmp_path):
     built = index.build(df, ["l_orderkey"]).persist()
     got = prune.skipping_filter(df, built, Eq("l_orderkey", 77))
     assert got.count() == spark.read.parquet(f"{medium}/lineitem.parquet").where("l_orderkey = 77").count()
-    assert scan_rows(got) < 60_000 / 2
+    # the candidate stripes of each segment and no others, whatever the stripes of other segments
+    stripes = {s: len(c) for s, c, _ in prune.local_candidates(built, Eq("l_orderkey", 77), df.schema)}
+    assert scan_rows(got) == 1024 * sum(stripes.values()) < 60_000 / 2
+    # a segment that the catalogue doesn't know is read whole, on every way
+    gone = max(stripes)
+    partial = built.where(F.col("segment_id") != gone).persist()
+    whole = df.where(F.col("segment_id") == gone).count()
+    for options in ({}, {"max_local": 0}, {"max_literal_stripes": 0, "max_candidate_fraction": 2.0}):
+        part = prune.skipping_filter(df, partial, Eq("l_orderkey", 77), **options)
+        assert sorted(part.collect()) == sorted(got.collect())
+        if "max_literal_stripes" not in options:
+            assert scan_rows(part) == whole + 1024 * (sum(stripes.values()) - stripes[gone])
+    keys = spark.createDataFrame([(77,)], "k long")
+    assert prune.skipping_join(df, partial, "l_orderkey", keys, "k").where("l_orderkey = 77").count() == got.count()
+    assert prune.skipping_filter(df, partial.where("false"), Eq("l_orderkey", 77)).count() == got.count()
+
+
+def test_partial_nulls_and_zones(spark):
+    df = spark.createDataFrame([(s, i // 10, None if i % 10 == s else i, i) for s in range(3) for i in range(30)], "segment_id long, stripe_id int, k int, n int")
+    built, nulls, zones = index.build(df, ["k", "n"]), collect.null_stripes(df, ["k"]), baselines.zone_map(df, ["n"])
+    partial = built.where("not (segment_id = 1 and column_name = 'k')").persist()
+    for p in (IsNull("k"), And((IsNull("k"), Between("n", 5, 12))), Or((Eq("k", 11), Between("n", None, 3))), Not(Eq("k", 7)), Between("n", 100, None)):
+        want = df.where(prune.condition(p)).count()
+        for most in (0, 64):
+            assert prune.skipping_filter(df, partial, p, nulls, max_local=most).count() == want
+        assert prune.skipping_filter(df, partial, p, nulls, zones=zones.where("segment_id <> 2")).count() == want
+
 
 
 def test_source_pushes_filters_down(spark, medium, tmp_path):
@@ -275,6 +289,13 @@ def test_source_pushes_filters_down(spark, medium, tmp_path):
     reader = striped.StripedReader(rows, catalog, striped.StripedSource({"path": rows})._arrow())
     list(reader.pushFilters([striped.EqualTo(("o_custkey",), 36)]))
     assert 0 < sum(len(p.groups) for p in reader.partitions()) < 30
+    # segments without an index are read whole; the others by their own stripes
+    more = layout.write_striped(spark.read.parquet(f"{medium}/orders.parquet").coalesce(1), str(tmp_path / "more"), 512, 8 * 512)
+    some = more.agg(F.max("segment_id")).first()[0]
+    index.save(index.build(more.where(F.col("segment_id") != some), ["o_custkey"]), str(tmp_path / "some"))
+    spark.read.format("striped").option("path", str(tmp_path / "more")).option("catalog", str(tmp_path / "some")).load().createOrReplaceTempView("more_orders")
+    for where in ("o_custkey = 36", "o_custkey IN (1, 36)"):
+        assert spark.sql(f"SELECT o_orderkey FROM more_orders WHERE {where}").count() == more.where(where).count()
 
 
 def test_saved_catalogue(spark, small, tmp_path):
@@ -311,7 +332,7 @@ def test_streams(spark, small, tmp_path):
     path = str(tmp_path / "out")
     segments.index_stream(stream, ["user_id"], path, 64, availableNow=True).awaitTermination()
     rows, catalog = segments.segments(spark, path), segments.catalog(spark, path)
-    assert rows.count() == events.count() and catalog.select("segment_id").distinct().count() == 3
+    assert rows.count() == events.count() and catalog.select("segment_id").distinct().count() == rows.select("segment_id").distinct().count() >= 3
     got = prune.skipping_filter(rows, catalog, Eq("user_id", 3)).count()
     assert got == events.where("user_id = 3").count() and exact(rows, "user_id") == (0, 0)
     looked = spark.readStream.schema(events.schema).parquet(parts).select("ts", F.col("event_type").alias("column_name"), F.lit(0.5).alias("scan_rate"))
@@ -320,9 +341,8 @@ def test_streams(spark, small, tmp_path):
     q.stop()
     assert spark.sql("SELECT sum(lookups) FROM telemetry").first()[0] == events.count()
     keyed = spark.readStream.schema(events.schema).parquet(parts).select(F.col("user_id").cast("string").alias("key_repr"), F.floor(F.col("event_id") / 64).cast("int").alias("stripe_id"))
-    q = segments.open_key_stripes(keyed, "key_repr").writeStream.outputMode("update").format("memory").queryName("open_keys").start()
-    q.processAllAvailable()
-    q.stop()
+    q = segments.open_key_stripes(keyed.withColumn("segment_id", F.lit(0).cast("long")), "key_repr").writeStream.outputMode("update").format("memory").queryName("open_keys").trigger(availableNow=True).start()
+    assert q.awaitTermination(120)
     sizes = {r[0]: r[1] for r in spark.sql("SELECT key_repr, max(size(stripes)) FROM open_keys GROUP BY key_repr").collect()}
     want = {str(r[0]): r[1] for r in events.groupBy("user_id").agg(F.count_distinct(F.floor(F.col("event_id") / 64))).collect()}
     assert sizes == want
@@ -372,7 +392,38 @@ def test_other_formats(spark, small, tmp_path):
 
 
 def test_profiles(spark, small):
-    rows = {(r.column_name, r.method): r for r in W.query_profile(spark, small, 256).collect()}
-    for c in ("l_partkey", "l_suppkey"):
-        assert rows[c, "fsi"].stripes <= rows[c, "bloom"].stripes <= rows[c, "full"].stripes == rows[c, "full"].num_stripes
+    rows = {(r["query"], r.stripe_rows, r.method): r for r in W.query_profile(spark, small, (256, 1024)).collect()}
+    for n in (256, 1024):
+        for q in ("part_revenue", "supplier_revenue"):
+            assert rows[q, n, "fsi"].rows_read == rows[q, n, "hashed"].rows_read <= rows[q, n, "bloom"].rows_read <= rows[q, n, "full"].rows_read
+    assert rows["part_revenue", 256, "fsi"].rows_read < rows["part_revenue", 1024, "fsi"].rows_read
     assert all(r.share > 0 for r in W.relative_sizes(spark, small, "lineitem", ["l_partkey"]).collect())
+    steps = {r.step for r in W.build_profile(W.striped(spark, small, "lineitem"), ["l_partkey"]).where("share > 0").collect()}
+    assert steps >= {"collect_ns", "assign_ns", "bits_ns", "pack_ns", "bitmap_ns", "zstd_ns"}
+    shares = W.lookup_times(W.striped(spark, small, "lineitem"), "l_partkey", 100).where("index = 'fsi' and is_positive").first()
+    assert abs(shares.probe_share + shares.extract_share - 1) < 1e-9
+    size = {(r.column_name, r["index"]): r.bytes for r in W.row_index_sizes(spark, small).collect()}
+    assert {c for c, _ in size} == {"o_custkey", "l_orderkey", "l_partkey", "l_suppkey"} and size["l_suppkey", "fsi_1"] < min(size["l_suppkey", "ordered"], size["l_suppkey", "hashed"])
+
+
+def test_filters_as_large_as_the_index(spark, small):
+    laid = W.Laid.of(spark, small, 256)
+    own = laid.structure("fsi", "lineitem").groupBy("column_name").agg((8 * F.sum("zstd_bytes")).alias("n"))
+    bloom = laid.structure("bloom", "lineitem").groupBy("column_name").agg(F.sum("size_bits").alias("m"), F.count("*").alias("filters"))
+    assert all(abs(r.m - r.n) <= 9 * r.filters for r in own.join(bloom, "column_name").collect())
+
+
+def test_without_text_operators(tmp_path):
+    """The rest works where the text operators' folders are gone."""
+    import shutil
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.abspath(entry.__file__))
+    shutil.copytree(root, tmp_path / "repo", ignore=shutil.ignore_patterns(".git", "__pycache__", "llm"))
+    for pipeline in (True, False):
+        if not pipeline:
+            os.remove(tmp_path / "repo" / "corpus_pipeline.py")
+        ask = "import __spark_entry__ as e; q = e.queries(); e.oracle_sql(); print(len(q), any(n.startswith('op') or n == 'pipeline' for n in q if n not in e.own.QUERIES))"
+        out = subprocess.run([sys.executable, "-c", ask], cwd=tmp_path / "repo", env=os.environ | {"PYTHONPATH": str(tmp_path / "repo")}, capture_output=True, text=True, check=True)
+        assert out.stdout.split() == [str(len(Q.QUERIES)), "False"]

@@ -51,6 +51,20 @@ def test_runs_are_smaller_unaligned():
     assert bitmaps.encode_dense(p, len(bits)).size_bits() < bitmaps.encode_aligned(p, len(bits), 32).size_bits()
 
 
+@pytest.mark.parametrize("empty", [True, False])
+def test_slices_of_distinct_bitmaps(empty):
+    rng = np.random.default_rng(2)
+    kinds = rng.random((4, 21)) < 0.3
+    kinds[:, 0] = True
+    if empty:
+        kinds[2] = False
+    bits = kinds[rng.integers(0, 4, 50)].ravel()
+    e = bitmaps.encode(np.flatnonzero(bits), len(bits), "dedup", 21)
+    for lo, n in ((0, 21), (21 * 17, 21), (5, 40), (0, len(bits)), (len(bits) - 3, 3), (9, 0)):
+        assert bitmaps.slice_bits(e, lo, n).tolist() == bits[lo : lo + n].tolist()
+    assert e.stream_bits == 4 * 21
+
+
 def test_distinct_bitmaps_are_stored_once():
     # slots of four bits: 0011, empty, 0011, 1000
     assert bitmaps.distinct_bits(np.array([0, 1, 8, 9, 15]), 16, 4) == (3 * 4 + 4 * 2, 3)
@@ -138,9 +152,12 @@ def test_bits_are_the_least(hashes):
 
 
 @given(st.integers(0, 6), st.lists(st.floats(0.001, 1), min_size=1, max_size=8), st.floats(0.01, 1), st.sampled_from([0.001, 0.01, 0.1]))
-def test_closed_form_equals_steps(least, densities, table, target):
-    for how, total in (("sum", sum(densities)), ("mean", sum(densities) / len(densities))):
-        assert fingerprint.bits_for_scan_rate(np.array([least]), np.array([total]), table, target)[0] in (fingerprint.stepwise_bits(least, densities, table, target, how), fingerprint.stepwise_bits(least, densities, table, target * (1 + 1e-12), how))
+def test_bits_meet_the_target_and_no_more(least, densities, table, target):
+    for total in (sum(densities), sum(densities) / len(densities)):
+        bits = int(fingerprint.bits_for_scan_rate(np.array([least]), np.array([total]), table, target)[0])
+        rate = lambda n, total=total: 2.0**-n * total * table * 2
+        assert bits >= least and rate(bits) <= target * (1 + 1e-9)
+        assert bits == least or rate(bits - 1) > target * (1 - 1e-9)
 
 
 def test_equal_hashes_are_refused():
