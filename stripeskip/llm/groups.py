@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -24,6 +25,14 @@ def in_blocks(rows: DataFrame, keys: list[str], member: str, size: int) -> DataF
     return cut.withColumns({"block_a": F.least("block", "other"), "block_b": F.greatest("block", "other")}).drop("other", "n_blocks", "n_group")
 
 
+def block_sides(group: pa.Table) -> tuple[bool, np.ndarray, np.ndarray]:
+    """Whether the group is one block, and the positions of its two blocks."""
+    block, a = np.array(group.column("block").to_pylist()), group.column("block_a")[0].as_py()
+    one = a == group.column("block_b")[0].as_py()
+    every = np.arange(len(block))
+    return (True, every, every) if one else (False, np.flatnonzero(block == a), np.flatnonzero(block != a))
+
+
 def map_groups(rows: DataFrame, keys: list[str], fn: Callable[[pa.Table], pa.Table | None], schema: str) -> DataFrame:
     """``fn`` gets the rows of each group. Groups are small and many, so a task walks through its sorted rows instead of starting anew for each."""
     from pyspark.sql.pandas.types import to_arrow_schema

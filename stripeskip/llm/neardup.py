@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .common import map_rows, materialise, shingles
 from .embeddings import local_components
-from .groups import components, in_blocks, map_groups
+from .groups import block_sides, components, in_blocks, map_groups
 
 BLOCK = 512
 BAND_ROWS = 6
@@ -57,18 +57,10 @@ def digest(hashes: np.ndarray) -> bytes:
     return xxhash.xxh3_128_digest(hashes.tobytes())
 
 
-def sides(group: pa.Table) -> tuple[bool, np.ndarray, np.ndarray]:
-    """Whether the group is one block, and the positions of its two blocks."""
-    block, a = np.array(group.column("block").to_pylist()), group.column("block_a")[0].as_py()
-    one = a == group.column("block_b")[0].as_py()
-    every = np.arange(len(block))
-    return (True, every, every) if one else (False, np.flatnonzero(block == a), np.flatnonzero(block != a))
-
-
 def first_shared(group: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     """Pairs of positions whose first shared band is the group's own."""
     band = group.column("band")[0].as_py()
-    one, left, right = sides(group)
+    one, left, right = block_sides(group)
     signs = np.frombuffer(b"".join(group.column("signs").to_pylist()), np.int64).reshape(group.num_rows, -1)
     ok = np.ones((len(left), len(right)), bool)
     for b in range(band):

@@ -62,4 +62,4 @@ def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op1_ngram_join": op1_ngram_join, "op2_language": op2_language, "op3_personal_data": op3_personal_data, "op4_line_dedup": op4_line_dedup, "op5_bpe": op5_bpe, "op6_main_text": op6_main_text, "op7_embeddings": op7_embeddings, "op8_quality": op8_quality, "op9_contamination": op9_contamination, "op10_licences": op10_licences}
-ORACLES: dict[str, str] = {"op4_line_dedup": lines.ORACLE, "op9_contamination": contamination.ORACLE}
+ORACLES: dict[str, str] = {"op4_line_dedup": lines.ORACLE, "op7_embeddings": embeddings.ORACLE, "op9_contamination": contamination.ORACLE}
