@@ -5,7 +5,8 @@ gives out its own segments, and the substrings that could equal a segment of a l
 length and the number of the segment. Lines that meet under a hash are candidates. Only hashes travel; texts are fetched for candidates.
 
 Groups are never expanded into all pairs. First every line of a group is verified against the group's earliest line. Only lines that this leaves without
-an earlier near line are then compared with the others of their groups, behind a filter on character counts that edits can't move further.
+an earlier near line are then compared with the others of their groups, behind a filter on the counts of 32 characters that edits can't move further: lines of one
+template, which share segments but not words, don't pass it, so that pairs grow with the lines that are nearly near and not with the square of a group.
 Pairs are verified by a banded bit-parallel edit distance on what remains after their common start and end.
 """
 
@@ -19,8 +20,8 @@ from pyspark.sql import functions as F
 
 from .common import materialise
 
-#: Characters whose counts make the filter.
-COUNTED = " etaoins"
+#: Characters whose counts make the filter, sixteen to a number.
+COUNTED = " etaoinsrhldcumfgpywbvk.,xjqz012"
 
 
 def chosen(edits: int) -> list[tuple[int, int, int]]:
@@ -48,21 +49,20 @@ def segment(length: Column, edits: int, i: Column) -> tuple[Column, Column]:
 
 
 def character_counts(line: Column) -> Column:
-    """Counts, modulo 256, of eight characters, packed in a long."""
-    count = lambda c: (F.length(line) - F.length(F.replace(line, F.lit(c), F.lit("")))).cast("long")
-    return reduce(lambda a, b: a.bitwiseOR(b), [F.shiftleft(count(c).bitwiseAND(F.lit(255)), 8 * k) for k, c in enumerate(COUNTED)])
+    """Counts, modulo 8, of the counted characters, in a cyclic code of four bits in which numbers that follow each other differ in one bit."""
+
+    def code(c: str) -> Column:
+        ones = F.call_function("shiftleft", F.lit(1), (F.length(line) - F.length(F.replace(line, F.lit(c), F.lit("")))).bitwiseAND(F.lit(7))) - 1
+        return ones.bitwiseAND(F.lit(15)).bitwiseXOR(F.shiftright(ones, 4)).cast("long")
+
+    packed = lambda chars: reduce(lambda a, b: a.bitwiseOR(b), [F.shiftleft(code(c), 4 * k) for k, c in enumerate(chars)])
+    return F.struct(*[packed(COUNTED[i : i + 16]).alias(f"c{i // 16}") for i in range(0, len(COUNTED), 16)])
 
 
 def counts_allow(a: Column, b: Column, edits: int) -> Column:
-    """False only if the counted characters alone need more than ``edits`` edits."""
-    part = lambda x, k: F.shiftrightunsigned(x, 8 * k).bitwiseAND(F.lit(255))
-    more, fewer = [], []
-    for k in range(len(COUNTED)):
-        d = F.pmod(part(a, k) - part(b, k) + 128, F.lit(256)) - 128  # modulo 256: a difference of 256 counts as none
-        more.append(F.greatest(d, F.lit(0)))
-        fewer.append(F.greatest(-d, F.lit(0)))
-    total = lambda xs: reduce(lambda x, y: x + y, xs)
-    return (total(more) <= edits) & (total(fewer) <= edits)
+    """False only if the counted characters alone need more than ``edits`` edits: an edit moves two counts by one, or one. Differences from 4 on count as less, never as more."""
+    apart = [F.bit_count(a[f"c{i}"].bitwiseXOR(b[f"c{i}"])) for i in range(len(COUNTED) // 16)]
+    return reduce(lambda x, y: x + y, apart) <= 2 * edits
 
 
 def common_start(a: Column, b: Column, most: Column, end: bool = False) -> Column:
@@ -146,20 +146,25 @@ def lines_of(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(docs[key].alias("key"), F.posexplode(F.split(docs[text], "\n", -1)).alias("at", "line"))
 
 
-#: log2 of the bits of a sieve: 262,144 rows of two longs at most, whatever the data, so it can go to all executors.
-SIEVE_BITS = 24
+#: log2 of the bits of the largest sieve: two million rows of two longs, which is what goes to all executors at most.
+SIEVE_BITS = 27
 
 
-def sieve(values: DataFrame, column: str) -> DataFrame:
-    """A bitmap of hashes, in words of 64 bits; empty words are left out."""
-    bit = F.col(column).bitwiseAND(F.lit((1 << SIEVE_BITS) - 1))
-    word = F.call_function("shiftleft", F.lit(1).cast("bigint"), bit.bitwiseAND(F.lit(63)).cast("int"))
-    return values.groupBy(F.shiftright(bit, 6).alias("_word")).agg(F.bit_or(word).alias("_bits"))
-
+def sifted(rows: DataFrame, column: str, values: DataFrame) -> DataFrame:
+    """The rows whose hash is, or may be, among the distinct ``values``; none that is gets lost.
 
-def sift(rows: DataFrame, column: str, through: DataFrame) -> DataFrame:
-    """The rows whose hash may be in the sieve; none that is gets lost. It spares later joins most of the rows that they would drop."""
-    bit = F.col(column).bitwiseAND(F.lit((1 << SIEVE_BITS) - 1))  # never null, so that no test for null computes the hash again
+    A bitmap of the hashes, 128 bits for each or as many as the largest bitmap has, spares a shuffle of the rows that a join would drop. Where that leaves less than
+    four bits for each, the values are joined.
+    """
+    n = max(1, values.count())
+    wanted = max(16, min(SIEVE_BITS, (128 * n - 1).bit_length()))
+    if 4 * n > 1 << wanted:
+        return rows.join(values.select(column).distinct(), column, "left_semi")
+    mask = F.lit((1 << wanted) - 1)
+    bit = F.col(column).bitwiseAND(mask)
+    word = F.call_function("shiftleft", F.lit(1).cast("bigint"), bit.bitwiseAND(F.lit(63)).cast("int"))
+    through = values.groupBy(F.shiftright(bit, 6).alias("_word")).agg(F.bit_or(word).alias("_bits"))
+    # never null, so that no test for null computes the hash again
     joined = rows.withColumn("_word", F.shiftright(bit, 6)).join(F.broadcast(through), "_word")
     return joined.where(F.getbit("_bits", bit.bitwiseAND(F.lit(63)).cast("int")) == 1).drop("_word", "_bits")
 
@@ -178,7 +183,7 @@ def segments(full: DataFrame, edits: int, least_chars: int) -> DataFrame:
 
 
 def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, at) of the lines that have an earlier line which is the same, or within ``edits`` edits if both have ``least_chars`` characters.
+    """(key, at, h) of the lines that have an earlier line which is the same, or within ``edits`` edits if both have ``least_chars`` characters. h: the line's hash.
 
     Earlier: in a row with a lesser key, or further up in the same row. Blank lines (no character but white space) never count.
     Rows with a null key take no part. Rows that repeat a key share their lines' places: equal lines at one place are one line.
@@ -192,14 +197,15 @@ def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key:
     # hashes under which different lines meet; what passes their sieve by chance meets none and goes when groups are formed again
     pieces = segments(full, edits, least_chars)
 
-    met = pieces.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi")
-    likely = sift(pieces, "g", sieve(met, "g")).select("g", "h", "h2", "own")
+    met = materialise(pieces.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi").select("g"), "met")
+    likely = sifted(pieces, "g", met).select("g", "h", "h2", "own")
     members = likely.groupBy("g", "h", "h2").agg(F.max("own").alias("own")).join(firsts, ["h", "h2"])
     members = materialise(members.select("g", "own", "h", "h2", F.struct("key", "at", "h2").alias("o")), "members")
     groups = members.groupBy("g").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.max("own").alias("any_own")).where("lo <> hi and any_own").select("g")
     members = members.join(groups, "g")
-    asked = members.select("h", "h2").distinct()
-    texts = sift(full.select("h", "h2", "line"), "h", sieve(asked, "h")).join(asked, ["h", "h2"]).groupBy("h", "h2").agg(F.first("line").alias("line"))
+    asked = materialise(members.select("h", "h2").distinct(), "asked")
+    # copies of a line are one before they are shuffled
+    texts = sifted(full.select("h", "h2", "line"), "h", asked).groupBy("h", "h2").agg(F.first("line").alias("line")).join(asked, ["h", "h2"])
     texts = materialise(texts.withColumn("counts", character_counts(F.col("line"))), "texts")
     members = members.join(texts.select("h", "h2", "counts"), ["h", "h2"])
     texts = texts.drop("counts")
@@ -220,22 +226,31 @@ def repeated_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key:
     more = x.join(y, meet).select(F.col("x.h").alias("h"), F.col("x.o").alias("o"), F.col("y.h").alias("h_early"), F.col("y.o").alias("o_early"))
     gone = found.unionAll(materialise(verified(more), "near_others")).select("h", F.col("o.h2").alias("h2")).distinct()
     same = known.join(firsts.withColumnsRenamed({"key": "key_first", "at": "at_first"}), ["h", "h2"])
-    same = same.where((F.col("key") != F.col("key_first")) | (F.col("at") != F.col("at_first"))).select("key", "at")
-    return same.unionAll(firsts.join(gone, ["h", "h2"]).select("key", "at")).distinct()
+    same = same.where((F.col("key") != F.col("key_first")) | (F.col("at") != F.col("at_first"))).select("key", "at", "h")
+    return same.unionAll(firsts.join(gone, ["h", "h2"]).select("key", "at", "h"))
 
 
 def dedup_lines(docs: DataFrame, edits: int = 2, least_chars: int = 32, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows and columns of ``docs`` with ``text`` freed of repeated lines, and two more columns: n_lines and n_dropped.
 
     What counts as repeated is told at ``repeated_lines``. Kept lines stay in their order, joined by a line feed. A row whose lines all go has an empty text. Null
-    texts stay null, with 0 lines. Existing columns n_lines and n_dropped are replaced.
+    texts stay null, with 0 lines. Of rows that repeat a key each loses a line only where its own line is the repeated one. Existing columns n_lines and n_dropped are replaced.
     """
-    gone = repeated_lines(docs, edits, least_chars, key, text).groupBy("key").agg(F.collect_set("at").alias("gone"))
+    gone = repeated_lines(docs, edits, least_chars, key, text).groupBy("key").agg(F.collect_set(F.struct("at", "h")).alias("gone"))
     plain = docs.drop("n_lines", "n_dropped")
     parts = F.split(F.col(f"d.{text}"), "\n", -1)
-    kept = F.when(F.col("g.gone").isNull(), F.col(f"d.{text}")).otherwise(F.array_join(F.filter(parts, lambda _, i: ~F.array_contains(F.col("g.gone"), i)), "\n"))
+
+    def without(lines: Column) -> Column:
+        """(text, dropped lines): places are taken out as a set, so that time goes with the lines and not with lines times dropped lines."""
+        own = F.transform(F.filter(F.col("g.gone"), lambda x: F.xxhash64(F.get(lines, x["at"])) == x["h"]), lambda x: x["at"])
+        left = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), own)
+        return F.struct(F.array_join(F.transform(left, lambda i: F.get(lines, i)), "\n").alias("text"), (F.size(lines) - F.size(left)).alias("n_dropped"))
+
     joined = plain.alias("d").join(gone.alias("g"), F.col(f"d.{key}") == F.col("g.key"), "left")
-    return joined.select(*(kept.alias(c) if c == text else F.col(f"d.{c}") for c in plain.columns), F.coalesce(F.size(parts), F.lit(0)).alias("n_lines"), F.coalesce(F.size("g.gone"), F.lit(0)).alias("n_dropped"))
+    freed = F.when(F.col("g.gone").isNotNull() & F.col(f"d.{text}").isNotNull(), bound(parts, without))
+    joined = joined.select(F.struct("d.*").alias("d"), freed.alias("freed"), F.coalesce(F.size(parts), F.lit(0)).alias("n_lines"))
+    kept = F.when(F.col("freed").isNull(), F.col("d")[text]).otherwise(F.col("freed.text"))
+    return joined.select(*(kept.alias(c) if c == text else F.col("d")[c].alias(c) for c in plain.columns), "n_lines", F.coalesce("freed.n_dropped", F.lit(0)).alias("n_dropped"))
 
 
 #: The same by comparing all lines of about one length.
