@@ -66,6 +66,14 @@ def test_automaton_accepts_one_cut_only(machine):
         assert [c for c in cuts(w) if all(machine.arc(a, b) for a, b in zip(c, c[1:], strict=False))] == [machine.encode_word(w)]
 
 
+def test_the_table_equals_the_references(machine):
+    """Arcs among the first tokens are the same by the compiled table and by the gadgets' references."""
+    rng, known = random.Random(3), list(machine.dense_number)
+    pairs = [(rng.choice(known), rng.choice(known)) for _ in range(40_000)] + [(a, b) for a, b, _ in list(machine.made_by.values())[:4000] if a in machine.dense_number and b in machine.dense_number]
+    assert all(machine.arc(a, b) == machine.derived(a, b) for a, b in pairs)
+    assert not any(machine.arc(a, b) for a, b, _ in machine.made_by.values())
+
+
 def test_bpe_query_and_round_trip(spark, small, library):
     rows = QUERIES["op5_bpe"](spark, small).collect()
     texts = {r.doc_id: r.text for r in spark.read.parquet(f"{small}/documents.parquet").collect()}
