@@ -14,8 +14,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Rows in an Arrow batch at most; texts can be long, so this keeps a batch small.
-BATCH_ROWS = 500
+#: Rows in an Arrow batch at most, and about how many bytes of it are worked on at once; texts can be long.
+BATCH_ROWS, BATCH_BYTES = 500, 8 << 20
 #: Called at the end of each task: what a Python worker remembers from one row to the next.
 FORGET: list[Callable[[], None]] = []
 
@@ -25,13 +25,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share. One is set only where the session names none."""
-    given = spark.conf.get("spark.checkpoint.dir", None)
-    if given:
-        return given
-    own = f"/tmp/checkpoints/{spark.sparkContext.applicationId}"
-    spark.sparkContext.setCheckpointDir(own)
-    return own
+    """The folder that driver and executors share: the one that the session names, or else the warehouse, which all of them reach, too."""
+    return spark.conf.get("spark.checkpoint.dir", None) or f"{spark.conf.get('spark.sql.warehouse.dir')}/scratch"
 
 
 def materialise(df: DataFrame, name: str) -> DataFrame:
@@ -71,8 +66,9 @@ def map_rows(df: DataFrame, fn: Callable[[dict[str, list]], dict[str, list]], sc
     arrow = to_arrow_schema(_parse_datatype_string(schema))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
+        for whole in batches:
+            rows = max(1, whole.num_rows * BATCH_BYTES // max(BATCH_BYTES, whole.nbytes))
+            for batch in (whole.slice(i, rows) for i in range(0, whole.num_rows, rows)):
                 out = fn({n: batch.column(i).to_pylist() for i, n in enumerate(batch.schema.names)})
                 yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in arrow], schema=arrow)
                 del out
