@@ -10,6 +10,7 @@ from __future__ import annotations
 import html
 import random
 import re
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -26,16 +27,72 @@ RAW = frozenset("script style textarea title iframe noscript xmp".split())
 ENDS_P = frozenset("address article aside blockquote details div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 ENDS_OWN = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "p": {"p"}, "thead": {"tr", "td", "th"}, "tbody": {"thead", "tr", "td", "th"}}
 SCOPE = frozenset("ul ol dl table".split())
-_MARKUP = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+_TAG = re.compile(r"(/?)([a-zA-Z][^\s/>]*)")
+_STOP = re.compile(r"[>\"']")
 _NAMES = re.compile(r"(?:^|\s)(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _PART = re.compile(r"[a-z]+")
 
 
+class Node:
+    """An open element. Ancestors are shared, so that a page costs time and memory by its elements and not by their depth; ``fresh``: what it adds to the features of its ancestors."""
+
+    __slots__ = ("parent", "tag", "fresh", "main", "score")
+
+    def __init__(self, parent: Node | None, tag: str, fresh: tuple[str, ...]):
+        self.parent, self.tag, self.fresh, self.score = parent, tag, fresh, None
+        self.main = tag in ("article", "main") or (parent is not None and parent.main)
+
+
 class Block:
-    __slots__ = ("text", "tags", "names", "linked", "linked_start")
+    __slots__ = ("text", "node", "linked")
+
+    def __init__(self, text: str, node: Node | None, linked: int):
+        self.text, self.node, self.linked = text, node, linked
 
-    def __init__(self, text: str, tags: tuple, names: tuple, linked: int):
-        self.text, self.tags, self.names, self.linked = text, tags, names, linked
+
+def marks(page: str, skip: list[int]) -> Iterator[tuple[int, int, str, bool, str]]:
+    """(start, end, name, whether it closes, attributes) of tags in order, and of comments and the like with an empty name, whose attributes are text to keep.
+
+    A tag ends at the first > outside quotes; at the first one of all where a quote stays open. A < that no > follows is text. Each search either moves
+    on or is known not to be worth trying again, so the time is in proportion to the page. ``skip``: who reads may put in a place to go on from.
+    """
+    at, n, last = 0, len(page), page.rfind(">")
+    gone: set[str] = set()  # what the rest of the page has no more of
+
+    def find(what: str, start: int) -> int:
+        if what in gone:
+            return -1
+        found = page.find(what, start)
+        if found < 0:
+            gone.add(what)
+        return found
+
+    while (start := page.find("<", max(at, skip[0]))) >= 0:
+        if page.startswith("<!--", start):
+            end = find("-->", start + 4)
+            at = n if end < 0 else end + 3
+            yield start, at, "", False, ""
+        elif start > last:
+            return
+        elif page.startswith("<![CDATA[", start) and (end := find("]]>", start)) >= 0:
+            at = end + 3
+            yield start, at, "", False, page[start + 9 : end]
+        elif page[start + 1 : start + 2] in ("!", "?") and start + 1 < n:
+            at = page.index(">", start) + 1
+            yield start, at, "", False, ""
+        elif m := _TAG.match(page, start + 1):
+            to = m.end()
+            while (stop := _STOP.search(page, to)) and stop[0] != ">":
+                to = find(stop[0], stop.end()) + 1
+                if not to:
+                    stop = None
+                    break
+            end = stop.start() if stop else page.find(">", m.end())
+            at = end + 1
+            yield start, at, m[2].lower(), bool(m[1]), page[m.end() : end]
+        else:
+            at = start + 1
+            yield start, at, "", False, "<"
 
 
 def blocks(page: str | None) -> list[Block]:
@@ -43,135 +100,165 @@ def blocks(page: str | None) -> list[Block]:
     if not page:
         return []
     out: list[Block] = []
-    tags: list[str] = []  # open block and hidden elements
-    names: list[tuple] = []
+    nodes: list[Node] = []  # open block and hidden elements
+    places: dict[str, list[int]] = {}  # of each tag among them
+    held: dict[str, int] = {}  # how many open elements add a feature
+    added: list[list[str]] = []
     buffer: list[str] = []
-    state = {"linked": 0, "links": 0, "hidden": 0}
+    linked = links = hidden = 0
 
     def flush() -> None:
+        nonlocal linked
         text = " ".join(html.unescape("".join(buffer)).split())
         if text:
-            out.append(Block(text, tuple(tags), tuple(n for ns in names for n in ns), state["linked"]))
+            out.append(Block(text, nodes[-1] if nodes else None, linked))
         buffer.clear()
-        state["linked"] = 0
+        linked = 0
+
+    def open_(tag: str, words: list[str]) -> None:
+        nonlocal hidden
+        every = [f"in={tag}"]
+        for w in words:
+            every += [f"name={w}", f"root={w[:5]}"] if len(w) > 4 else [f"name={w}"]
+        fresh = tuple(dict.fromkeys(f for f in every if not held.get(f)))
+        for f in every:
+            held[f] = held.get(f, 0) + 1
+        added.append(every)
+        places.setdefault(tag, []).append(len(nodes))
+        nodes.append(Node(nodes[-1] if nodes else None, tag, fresh))
+        hidden += tag in HIDDEN
 
     def close(upto: int) -> None:
+        nonlocal hidden
         flush()
-        for t in tags[upto:]:
-            state["hidden"] -= t in HIDDEN
-        del tags[upto:], names[upto:]
+        while len(nodes) > upto:
+            tag = nodes.pop().tag
+            places[tag].pop()
+            for f in added.pop():
+                held[f] -= 1
+            hidden -= tag in HIDDEN
+
+    def highest(tags) -> int:
+        return max((places[t][-1] for t in tags if places.get(t)), default=-1)
 
     def text(s: str) -> None:
-        if s and not state["hidden"]:
+        nonlocal linked
+        if s and not hidden:
             buffer.append(s)
-            if state["links"]:
-                state["linked"] += len(s)
+            if links:
+                linked += len(s)
 
     at, n = 0, len(page)
-    while at < n:
-        m = _MARKUP.search(page, at)
-        if not m:
-            text(page[at:])
-            break
-        if m.start() > at:
-            text(page[at : m.start()])
-        at = m.end()
-        name = m[2]
+    skip = [0]
+    for start, end, name, closing, rest in marks(page, skip):
+        text(page[at:start])
+        at = end
         if not name:
-            if m[0].startswith("<![CDATA["):
-                text(m[0][9:-3])
+            text(rest)
             continue
-        name = name.lower()
         if name in INLINE and name not in HIDDEN:
             if name == "a":
-                state["links"] = 0 if m[1] else 1
+                links = 0 if closing else 1
             elif name in ("br", "img", "input"):
                 text(" ")
             continue
-        if m[1]:
-            if name in tags:
-                close(len(tags) - 1 - tags[::-1].index(name))
+        if closing:
+            if places.get(name):
+                close(places[name][-1])
             elif name == "p":
                 flush()
             continue
-        if name in HIDDEN and name not in RAW or name in RAW:
-            if name in RAW:
-                end = re.compile(rf"</{name}\s*>", re.I).search(page, at)
-                stop = end.start() if end else n
-                if name not in HIDDEN:
-                    flush()
-                    tags.append(name)
-                    names.append(())
-                    text(page[at:stop])
-                    close(len(tags) - 1)
-                at = end.end() if end else n
-                continue
-        if name == "body" and "head" in tags:
-            close(tags.index("head"))
-        if name in ENDS_P and "p" in tags:
-            close(len(tags) - 1 - tags[::-1].index("p"))
+        if name in RAW:
+            done = re.compile(rf"</{name}\s*>", re.I).search(page, at)
+            stop = done.start() if done else n
+            if name not in HIDDEN:
+                flush()
+                open_(name, [])
+                text(page[at:stop])
+                close(len(nodes) - 1)
+            at = skip[0] = done.end() if done else n
+            continue
+        if name == "body" and places.get("head"):
+            close(places["head"][0])
+        if name in ENDS_P and places.get("p"):
+            close(places["p"][-1])
         if name in ENDS_OWN:
-            for i in range(len(tags) - 1, -1, -1):
-                if tags[i] in ENDS_OWN[name]:
-                    close(i)
-                    if name not in ("tr", "tbody", "thead"):
-                        break
-                elif tags[i] in SCOPE:
+            while (own := highest(ENDS_OWN[name])) > highest(SCOPE):
+                close(own)
+                if name not in ("tr", "tbody", "thead"):
                     break
         flush()
-        if name in VOID:
-            continue
-        tags.append(name)
-        state["hidden"] += name in HIDDEN
-        found = []
-        if m[3]:
-            for a in _NAMES.finditer(m[3]):
-                found += _PART.findall((a[2] or a[3] or a[4] or "").lower())
-        names.append(tuple(found))
+        if name not in VOID:
+            open_(name, [w for a in _NAMES.finditer(rest) for w in _PART.findall((a[2] or a[3] or a[4] or "").lower())] if rest else [])
+    text(page[at:])
     flush()
     return out
 
 
-def describe(found: list[Block]) -> list[list[str]]:
-    """Feature names of each block."""
+def own_features(found: list[Block]) -> list[list[str]]:
+    """Feature names of each block, without those of its ancestors."""
     out = []
     last = len(found) - 1
     for i, b in enumerate(found):
         words = b.text.count(" ") + 1
-        own = b.tags[-1] if b.tags else "-"
+        own = b.node.tag if b.node else "-"
         f = [f"own={own}", f"words={min(words.bit_length(), 7)}", f"linked={b.linked * 4 // max(1, len(b.text) + 1)}", f"ends={b.text[-1] if b.text[-1] in '.!?:,;' else '-'}", "first" if not i else "last" if i == last else "inner", "bias"]
-        f += [f"in={t}" for t in set(b.tags)]
-        for n in set(b.names):
-            f.append(f"name={n}")
-            if len(n) > 4:
-                f.append(f"root={n[:5]}")
         if "©" in b.text or "copyright" in b.text.lower():
             f.append("copyright")
-        if "article" in b.tags or "main" in b.tags:
+        if b.node and b.node.main:
             f.append(f"main+own={own}")
         out.append(f)
     return out
 
 
+def describe(found: list[Block]) -> list[list[str]]:
+    """All feature names of each block."""
+    out = own_features(found)
+    for f, b in zip(out, found, strict=True):
+        node = b.node
+        while node:
+            f += node.fresh
+            node = node.parent
+    return out
+
+
 class Field:
     """Weights of features and transitions for the labels 0 (page furniture) and 1 (article)."""
 
     def __init__(self, weights: dict[str, float], step: np.ndarray, start: np.ndarray):
         self.weights, self.step, self.start = weights, step.tolist(), start.tolist()
 
+    def scores(self, found: list[Block]) -> list[float]:
+        """What the features of each block weigh. A node's score holds those of its ancestors and is added up once."""
+        w = self.weights.get
+        out = []
+        for b, own in zip(found, own_features(found), strict=True):
+            way, node = [], b.node
+            while node and node.score is None:
+                way.append(node)
+                node = node.parent
+            score = node.score if node else 0.0
+            for node in reversed(way):
+                score = node.score = score + sum(w(x, 0.0) for x in node.fresh)
+            out.append(score + sum(w(x, 0.0) for x in own))
+        return out
+
     def decode(self, features: list[list[str]]) -> list[bool]:
+        return self.path([sum(self.weights.get(x, 0.0) for x in f) for f in features])
+
+    def path(self, scores: list[float]) -> list[bool]:
         """The likeliest labels of a page; on a tie, page furniture."""
-        if not features:
+        if not scores:
             return []
-        w, ((s00, s01), (s10, s11)) = self.weights, self.step
+        (s00, s01), (s10, s11) = self.step
         back = []
         zero, one = self.start
-        for i, f in enumerate(features):
+        for i, score in enumerate(scores):
             if i:
                 from0 = (zero + s00 < one + s10, zero + s01 < one + s11)
                 zero, one = max(zero + s00, one + s10), max(zero + s01, one + s11)
                 back.append(from0)
-            one += sum([w.get(x, 0.0) for x in f])
+            one += score
         label = one > zero
         out = [label]
         for b in reversed(back):
@@ -354,7 +441,7 @@ def trained(pages: int = 900, seed: int = 17) -> Field:
 
 def main_text(page: str | None, field: Field) -> str:
     found = blocks(page)
-    return "\n".join(b.text for b, keep in zip(found, field.decode(describe(found)), strict=True) if keep)
+    return "\n".join(b.text for b, keep in zip(found, field.path(field.scores(found)), strict=True) if keep)
 
 
 def extract(pages: DataFrame, field: Field | None = None, key: str = "page_id", page: str = "html", keep: tuple[str, ...] = ("url",)) -> DataFrame:

@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import time
 import re
 import zlib
 
@@ -237,9 +238,24 @@ def test_pages_of_the_table(spark, small):
 def test_markup():
     page = "<body><!-- <p>no --><article><p>a&amp;b <i>c</i>\n d<p>e<br>f<script>if (a<b) '</p>'</script></div><ul><li>g<li>h</ul>x < y</article>"
     assert [b.text for b in pages.blocks(page)] == ["a&b c d", "e f", "g", "h", "x < y"]
+    assert [b.text for b in pages.blocks('<p>a<script><!-- x="<p>"</script><p>b<style>p>q{}</style>c')] == ["a", "bc"]
     assert pages.blocks(None) == [] and pages.blocks("") == [] and pages.main_text("<p", pages.trained()) in ("", "<p")
 
 
+@pytest.mark.parametrize("page", ["<a " * 350_000, "<div>x" * 50_000, "<div class='c'>x" * 30_000 + "</div>" * 30_000, "<p \"" * 200_000 + ">end", "<![CDATA[ <!x " * 50_000, "<x" + "><x".join(map(str, range(50_000))) + ">t", "<div>" * 20_000 + "<li>x" * 20_000])
+def test_odd_pages_take_linear_time(page):
+    field, began = pages.trained(), time.process_time()
+    pages.main_text(page, field)
+    assert time.process_time() - began < 5
+
+
+def test_shared_ancestors_give_the_same_scores():
+    rng, field = random.Random(8), pages.trained()
+    for _ in range(60):
+        found = pages.blocks(pages.labelled_page(rng)[0])
+        assert np.allclose(field.scores(found), [sum(field.weights.get(x, 0.0) for x in f) for f in pages.describe(found)])
+
+
 def test_viterbi_is_the_best_path():
     field = pages.Field({"a": 1.5, "b": -1.0}, np.array([[0.5, -0.5], [-0.7, 0.9]]), np.array([0.1, -0.2]))
     rng = random.Random(1)
