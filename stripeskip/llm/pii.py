@@ -4,18 +4,21 @@ Normalising is done by a chain of transducers. Each reads the text from left to
 (the longest rule first) and copies the rest, and keeps for every piece of its output the span of its input, so that a chain
 maps any span of the last output to code points of the source:
 
+0. character references: "&#64;", "&commat;" and the like;
 1. look-alikes: full-width and mathematical forms, Cyrillic and Greek letters that look Latin, other scripts' digits, dashes and blanks;
-2. spelled digits: runs of digit words ("four two", "dos tres") become digits;
+2. spelled digits: runs of digit words ("four two", "dos tres") become digits; after a plus sign a single word does, too;
 3. at and dot disguises: "(at)", "[dot]", " at ... dot ", " at mail.com" and " @ mail.com" become "@" and "."; outside brackets only before a top-level domain of a list, as prose has "at";
 4. letters that look like digits, inside numbers.
 
-A span found this way is added if it doesn't touch a span of its kind that is already there; base spans always stay.
+A span found this way is added unless it lies inside a span of its kind that is already there, or only partly overlaps one; a wider one is added beside the base span that it
+covers. Base spans always stay. Credentials (key ids, private keys, values after "password=" and the like) are counted apart, in columns of their own.
 Null texts count as empty. Offsets are code points, ends exclusive. Extra columns are ignored; repeated rows give repeated results.
 """
 
 from __future__ import annotations
 
 import hashlib
+import html
 import re
 import unicodedata
 from bisect import bisect_right
@@ -139,25 +142,29 @@ _OTHER = re.compile(r"[^\x00-\x7F]")
 _SPELLED_WORD = "|".join(sorted([*DIGITS, *SIGNS["+"], *SIGNS["."], "double", "triple"], key=len, reverse=True))
 _SPELLED = re.compile(rf"(?<!\w)(?:{_SPELLED_WORD}|[0-9]+)(?:[ ,;._/-]{{1,3}}(?:{_SPELLED_WORD}|[0-9]+)(?!\w))+", re.I)
 _ONE_WORD = re.compile(r"[^\W\d_]+|[0-9]+|[._-]", re.I)
-_SOME_SPELLED = re.compile(rf"(?<!\w)(?:{'|'.join(DIGITS)})[ ,;._/-]{{1,3}}(?:{'|'.join(DIGITS)}|double|triple)(?!\w)", re.I)
+_SOME_SPELLED = re.compile(rf"(?<!\w)(?:{'|'.join(DIGITS)})[ ,;._/-]{{1,3}}(?:{'|'.join(DIGITS)}|double|triple)(?!\w)|\+(?:{'|'.join(DIGITS)})(?!\w)", re.I)
+_REFERENCE = re.compile(r"&(?:#[0-9]{1,7}|#[xX][0-9a-fA-F]{1,6}|commat|period|plus|nbsp|hyphen|num|lowbar);")
 #: Top-level domains that make words in prose an address.
 _TOP = "com|org|net|edu|gov|mil|int|info|biz|example|test|io|ai|app|dev|me|eu|uk|us|ca|au|in|de|at|ch|fr|be|es|mx|ar|co|it|nl|pt|br|pl|ru|jp|cn"
 _AT_WORD, _DOT_WORD = "|".join(SIGNS["@"]), "|".join(SIGNS["."])
 _AT_SIGN = rf"\s{{0,3}}[\[({{<]\s{{0,3}}(?:{_AT_WORD}|@)\s{{0,3}}[\])}}>]\s{{0,3}}"
 _DOT_SIGN = rf"\s{{0,3}}[\[({{<]\s{{0,3}}(?:{_DOT_WORD}|\.)\s{{0,3}}[\])}}>]\s{{0,3}}"
 _BRACKETED = re.compile(rf"(?P<at>{_AT_SIGN})|{_DOT_SIGN}", re.I)
-_PLAIN = re.compile(rf"(?<![\w.])[A-Za-z0-9][A-Za-z0-9._%+-]{{0,63}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}[A-Za-z0-9_+-]{{1,63}}){{0,2}}(?P<at>[\s_-]{{1,3}}(?:{_AT_WORD})[\s_-]{{1,3}}|\s{{0,3}}@\s{{0,3}})[A-Za-z0-9-]{{1,63}}(?:(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.)[A-Za-z0-9-]{{1,63}}){{0,5}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.)(?:{_TOP})(?!\w)", re.I)
+_PLAIN = re.compile(rf"(?<![\w.])[A-Za-z0-9][A-Za-z0-9._%+-]{{0,63}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}[A-Za-z0-9_+-]{{1,63}}){{0,2}}(?P<at>[\s_-]{{1,3}}(?:{_AT_WORD})[\s_-]{{1,3}}|\s{{0,3}}@\s{{0,3}})[A-Za-z0-9-]{{1,63}}(?:(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.|\s{{1,3}}\.\s{{1,3}})[A-Za-z0-9-]{{1,63}}){{0,5}}(?:[\s_-]{{1,3}}(?:{_DOT_WORD})[\s_-]{{1,3}}|\.|\s{{1,3}}\.\s{{1,3}})(?:{_TOP})(?!\w)", re.I)
 _PLAIN_AT = re.compile(rf"[\s_-]+(?:{_AT_WORD})[\s_-]+|\s*@\s*", re.I)
-_PLAIN_DOT = re.compile(rf"[\s_-]+(?:{_DOT_WORD})[\s_-]+", re.I)
-_DOTTED = re.compile(rf"(?<![\w.])[0-9]{{1,3}}(?:\s{{1,3}}(?:{_DOT_WORD})\s{{1,3}}[0-9]{{1,3}}){{3}}(?!\w)", re.I)
+_PLAIN_DOT = re.compile(rf"[\s_-]+(?:{_DOT_WORD})[\s_-]+|\s+\.\s+", re.I)
+_DOTTED = re.compile(rf"(?<![\w.])[0-9]{{1,3}}(?:\s{{1,3}}(?:{_DOT_WORD}|\.)\s{{1,3}}[0-9]{{1,3}}){{3}}(?!\w)", re.I)
 _LIKE_DIGITS = re.compile(r"(?<![A-Za-z0-9])\+?[0-9OoIl](?:[ ().-]{0,3}[0-9OoIl]){8,}(?![A-Za-z0-9])")
 _LETTER_DIGITS = str.maketrans("OoIl", "0011")
-_HINT = re.compile(rf"[\[({{<]\s{{0,3}}(?:{_AT_WORD}|{_DOT_WORD}|@|\.)\s{{0,3}}[\])}}>]|[\s_-](?:{_DOT_WORD})[\s_-]|(?:[\s_-](?:{_AT_WORD})[\s_-]{{1,3}}|\s@\s{{0,3}}|@\s{{1,3}})[A-Za-z0-9-]{{1,63}}\.[A-Za-z0-9]", re.I)
+_HINT = re.compile(rf"[\[({{<]\s{{0,3}}(?:{_AT_WORD}|{_DOT_WORD}|@|\.)\s{{0,3}}[\])}}>]|[\s_-](?:{_DOT_WORD})[\s_-]|(?:[\s_-](?:{_AT_WORD})[\s_-]{{1,3}}|\s@\s{{0,3}}|@\s{{1,3}})[A-Za-z0-9-]{{1,63}}(?:\.|\s{{1,3}}\.\s{{1,3}})[A-Za-z0-9]|[0-9]\s{{1,3}}\.\s{{1,3}}[0-9]", re.I)
+#: What credentials look like. A value after a name is taken up to white space.
+_SECRET = re.compile(r"AKIA[0-9A-Z]{16}|gh[pousr]_[A-Za-z0-9]{36,}|-----BEGIN [A-Z ]{0,20}PRIVATE KEY-----|eyJ[A-Za-z0-9_-]{10,}\.[A-Za-z0-9_-]{10,}\.[A-Za-z0-9_-]{10,}|(?i:password|passwd|pwd|secret|api[_-]?key|access[_-]?key|token)[\"']?[=:][\"']?[^\s\"']{8,}")
 
 
 def _digits(m: re.Match) -> str | None:
     words = _ONE_WORD.findall(m[0])
-    if sum(w.lower() in DIGITS for w in words) < 3 or all(w.lower() in ("un", "une", ".", "_", "-") for w in words):
+    spelled = sum(w.lower() in DIGITS for w in words)
+    if spelled < (1 if m.string[m.start() - 1 : m.start()] == "+" else 3) or all(w.lower() in ("un", "une", ".", "_", "-") for w in words):
         return None  # French articles alone are prose; as digits they would be all ones, which no card is
     out, times = [], 1
     for w in words:
@@ -193,7 +200,9 @@ def normalise(text: str) -> list[Rewritten]:
         if new := rewrite(chain[-1].text if chain else text, rule, put):
             chain.append(new)
 
-    if not text.isascii():
+    if "&" in text:
+        step(_REFERENCE, lambda m: html.unescape(m[0]))
+    if not (chain[-1].text if chain else text).isascii():
         step(_OTHER, lambda m: alike(m[0]))
     now = chain[-1].text if chain else text
     if _SOME_SPELLED.search(now):
@@ -222,35 +231,43 @@ def find(text: str | None) -> tuple[dict[str, list], dict[str, list]]:
         for s, e in found:
             for t in reversed(chain):
                 s, e = t.source(s, e)
-            if all(e <= a or b <= s for a, b in kept):
+            if all(e <= a or b <= s or (s <= a and b <= e and (s, e) != (a, b)) for a, b in kept):
                 kept.append((s, e))
         spans[kind] = sorted(kept)
     return base, spans
 
 
+def secrets(text: str | None) -> list[tuple[int, int]]:
+    """Spans of credentials in the raw text."""
+    return [m.span() for m in _SECRET.finditer(text)] if text else []
+
+
 def joined(spans: dict[str, list]) -> str:
     return ",".join(f"{k}:{s}:{e}" for k in KINDS for s, e in spans[k])
 
 
 def find_personal_data(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row for each row of ``docs``: counts of all spans, digest of the base spans, all spans, counts of the base spans."""
+    """One row for each row of ``docs``: counts of all spans, digest of the base spans, all spans, counts of the base spans; then credentials, and n_found, everything together."""
 
     def run(cols: dict[str, list]) -> dict[str, list]:
         found = [find(t) for t in cols["text"]]
+        hidden = [secrets(t) for t in cols["text"]]
         out = {"key": cols["key"], "base_sha256": [hashlib.sha256(joined(b).encode()).hexdigest() for b, _ in found], "spans": [joined(a) for _, a in found]}
+        out |= {"n_secret": [len(h) for h in hidden], "secret_spans": [",".join(f"secret:{a}:{b}" for a, b in h) for h in hidden], "n_found": [len(h) + sum(map(len, a.values())) for h, (_, a) in zip(hidden, found, strict=True)]}
         return out | {f"n_{k}": [len(a[k]) for _, a in found] for k in KINDS} | {f"n_base_{k}": [len(b[k]) for b, _ in found] for k in KINDS}
 
     kind = docs.schema[key].dataType.simpleString()
-    out = map_rows(docs.select(docs[key].alias("key"), docs[text].alias("text")), run, f"key {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_base_email long, n_base_ip long, n_base_card long, n_base_phone long")
+    out = map_rows(docs.select(docs[key].alias("key"), docs[text].alias("text")), run, f"key {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_base_email long, n_base_ip long, n_base_card long, n_base_phone long, n_secret long, secret_spans string, n_found long")
     return out.withColumnRenamed("key", key)
 
 
 def masked(text: str | None, mask: str = "[{}]") -> str | None:
-    """``text`` with each span replaced; where spans of two kinds overlap, the one that starts first counts."""
+    """``text`` with each span replaced, credentials, too; where spans overlap, the one that starts first counts, and of these the longest."""
     if not text:
         return text
     out, at = [], 0
-    for s, e, k in sorted((s, e, k) for k, v in find(text)[1].items() for s, e in v):
+    every = [(s, e, k) for k, v in find(text)[1].items() for s, e in v] + [(s, e, "secret") for s, e in secrets(text)]
+    for s, e, k in sorted(every, key=lambda x: (x[0], -x[1], x[2])):
         if s >= at:
             out += [text[at:s], mask.format(k)]
             at = e
@@ -258,7 +275,7 @@ def masked(text: str | None, mask: str = "[{}]") -> str | None:
 
 
 def mask_personal_data(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Key and masked text."""
+    """Key and masked text. Null texts stay null, empty ones empty; repeated rows give repeated results; extra columns are ignored."""
     kind = docs.schema[key].dataType.simpleString()
     out = map_rows(docs.select(docs[key].alias("key"), docs[text].alias("text")), lambda c: {"key": c["key"], "text": [masked(t) for t in c["text"]]}, f"key {kind}, text string")
     return out.withColumnRenamed("key", key)
