@@ -104,20 +104,29 @@ def finish(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
-def shingles(text: str | None, n: int = 5) -> np.ndarray:
-    """Distinct hashes of the runs of ``n`` words, sorted. Words: lower case, cut at white space.
-
-    A text with fewer words, but one at least, has a single shingle of all its words; null and blank texts have none.
-    """
+def word_hashes(text: str | None) -> np.ndarray:
+    """Hash of each word in order. Words: lower case, cut at white space."""
     words = text.lower().split() if text else []
-    if not words:
+    return np.fromiter(map(_words.__getitem__, words), np.uint64, len(words))
+
+
+def runs(h: np.ndarray, k: int) -> np.ndarray:
+    """Distinct hashes of the runs of ``k`` words, sorted; none if there are fewer words."""
+    if k < 1 or len(h) < k:
         return np.empty(0, np.uint64)
-    h = np.fromiter(map(_words.__getitem__, words), np.uint64, len(words))
-    k = min(n, len(words))
-    out = np.zeros(len(words) - k + 1, np.uint64)
+    out = np.zeros(len(h) - k + 1, np.uint64)
     with np.errstate(over="ignore"):
         for i in range(k):
             out = (out ^ h[i : i + len(out)]) * _MIX[i % 7]
             out ^= out >> np.uint64(31)
         out = finish(out + np.uint64(k))
     return np.unique(out)
+
+
+def shingles(text: str | None, n: int = 5) -> np.ndarray:
+    """Distinct hashes of the runs of ``n`` words, sorted.
+
+    A text with fewer words, but one at least, has a single shingle of all its words; null and blank texts have none.
+    """
+    h = word_hashes(text)
+    return runs(h, min(n, len(h)))

@@ -6,6 +6,9 @@ documents are partitioned by size, a partition's sketches having twice the bins
 as short items need fuller sketches. ``bins`` follows from the size of both and the wanted recall; sketches are as long as documents
 at most, so the search costs time in proportion to the text.
 
+An item of fewer words than a shingle is one shingle of all its words; documents are cut into runs of that many words, too, for the numbers of words that occur among
+such items, so that a short item is found inside a long document.
+
 Items are searched for in blocks of a stated size: a block's sketches are small, go to all executors, and every document is read
 once for each block.
 """
@@ -19,7 +22,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_rows, shingles
+from .common import map_rows, runs, word_hashes
 
 #: Items and characters of items that are searched for in one pass.
 BLOCK_ITEMS = 20_000
@@ -41,40 +44,45 @@ class Items:
     """Sketches of a block of items for each size class and each number of bins."""
 
     def __init__(self, rows: list[tuple], threshold: float, recall: float, words: int):
-        self.threshold, self.words = threshold, words
+        self.threshold = threshold
         self.ids, self.hashes = [], []
-        self.classes: dict[int, list[int]] = defaultdict(list)
+        self.classes: dict[tuple[int, int], list[int]] = defaultdict(list)  # by the words of a shingle, and by size
         for key, text in rows:
-            if len(h := shingles(text, words)):
-                self.classes[len(h).bit_length()].append(len(self.ids))
+            if len(h := word_hashes(text)):
+                width = min(words, len(h))
+                found = runs(h, width)
+                self.classes[width, len(found).bit_length()].append(len(self.ids))
                 self.ids.append(key)
-                self.hashes.append(h)
-        self.loads = {c: load(max(1, math.ceil(threshold * (1 << c - 1))), 1 - recall) for c in self.classes}
-        self.sketches: dict[tuple[int, int], tuple[np.ndarray, np.ndarray]] = {}
+                self.hashes.append(found)
+        self.widths = sorted({w for w, _ in self.classes})
+        self.loads = {c: load(max(1, math.ceil(threshold * (1 << c - 1))), 1 - recall) for _, c in self.classes}
+        self.sketches: dict[tuple[int, int, int], tuple[np.ndarray, np.ndarray]] = {}
 
     def bins(self, size: int, c: int) -> int:
         """log2 of the bins for documents of ``size`` shingles and items of class ``c``."""
         return max(0, math.ceil(math.log2((size + (1 << c)) / self.loads[c])))
 
-    def sketch(self, c: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
-        if (c, bits) not in self.sketches:
-            parts = [smallest(self.hashes[i], bits) for i in self.classes[c]]
-            owner = np.repeat(self.classes[c], [len(p) for p in parts])
+    def sketch(self, width: int, c: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
+        if (width, c, bits) not in self.sketches:
+            parts = [smallest(self.hashes[i], bits) for i in self.classes[width, c]]
+            owner = np.repeat(self.classes[width, c], [len(p) for p in parts])
             every = np.concatenate(parts)
             order = np.argsort(every, kind="stable")
-            self.sketches[c, bits] = every[order], owner[order]
-        return self.sketches[c, bits]
+            self.sketches[width, c, bits] = every[order], owner[order]
+        return self.sketches[width, c, bits]
 
     def search(self, text: str | None) -> list[tuple[int, int]]:
         """Items in ``text``, each with the shingles that both have."""
-        doc = shingles(text, self.words)
-        if not len(doc):
-            return []
+        words = word_hashes(text)
+        docs = {w: d for w in self.widths if len(d := runs(words, w))}
         found = []
-        for c in self.classes:
+        for width, c in self.classes:
+            if width not in docs:
+                continue
+            doc = docs[width]
             bits = self.bins(len(doc), c)
             own = smallest(doc, bits)
-            hashes, owner = self.sketch(c, bits)
+            hashes, owner = self.sketch(width, c, bits)
             low = np.searchsorted(hashes, own, "left")
             hit = (low < len(hashes)) & (hashes[np.minimum(low, len(hashes) - 1)] == own)
             if not hit.any():
@@ -103,8 +111,7 @@ def smallest(hashes: np.ndarray, bits: int) -> np.ndarray:
 def find_items(docs: DataFrame, items: DataFrame, threshold: float = 0.8, words: int = 5, recall: float = 0.999999, key: str = "doc_id", text: str = "text", item_key: str = "item_id", item_text: str = "text") -> DataFrame:
     """A row for each document and item of which the document holds ``threshold`` of the shingles of ``words`` words at least.
 
-    Null and blank texts hold nothing and are found nowhere. An item of fewer words than a shingle is one shingle, found in documents of just
-    these words. Repeated rows give repeated results; rows of an item that is given twice with one id are items of their own. Without items
+    Null and blank texts hold nothing and are found nowhere. An item of fewer words than a shingle is found wherever its words follow each other. Repeated rows give repeated results; rows of an item that is given twice with one id are items of their own. Without items
     the result is empty. Extra columns are ignored.
     """
     sc = docs.sparkSession.sparkContext
@@ -129,7 +136,7 @@ def find_items(docs: DataFrame, items: DataFrame, threshold: float = 0.8, words:
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, key: str = "doc_id", **options) -> DataFrame:
-    """The rows of ``docs`` that hold no item; rows without an id stay if their id marks none."""
+    """The rows of ``docs`` that hold no item; extra columns stay. Rows with a null id always stay; of rows that repeat an id all go if one holds an item. Null and blank texts hold none."""
     hit = find_items(docs, items, key=key, **options).select(key).distinct()
     return docs.join(hit, key, "left_anti").select(docs.columns)
 
@@ -138,8 +145,9 @@ def drop_contaminated(docs: DataFrame, items: DataFrame, key: str = "doc_id", **
 ORACLE = """
 WITH dw AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda x: x <> '') AS w FROM documents),
 iw AS (SELECT item_id, list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda x: x <> '') AS w FROM benchmark),
-ds AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')] ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) END) AS g FROM dw),
-gs AS (SELECT DISTINCT item_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')] ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) END) AS g FROM iw),
+k AS (SELECT DISTINCT least(5, len(w)) AS k FROM iw WHERE len(w) > 0),
+ds AS (SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(w) - k + 2), lambda i: array_to_string(w[i:i + k - 1], ' '))) AS g FROM dw, k WHERE len(w) >= k),
+gs AS (SELECT DISTINCT item_id, unnest(list_transform(range(1, len(w) - least(5, len(w)) + 2), lambda i: array_to_string(w[i:i + least(5, len(w)) - 1], ' '))) AS g FROM iw WHERE len(w) > 0),
 n AS (SELECT item_id, count(*) AS n_item_shingles FROM gs GROUP BY item_id)
 SELECT doc_id, item_id, n_item_shingles, count(*) AS n_shared, CAST(count(*) AS DOUBLE) / n_item_shingles AS containment
 FROM ds JOIN gs USING (g) JOIN n USING (item_id) GROUP BY doc_id, item_id, n_item_shingles HAVING count(*) >= 0.8 * n_item_shingles
