@@ -40,6 +40,8 @@ NOTICES = {
     "isc license": ("isc", 0.9),
     "unlicense": ("unlicense", 0.7),
 }
+#: Licences that let the text be used with no more than a notice, unless the caller names others.
+PERMISSIVE = frozenset("0bsd apache-2.0 bsd-2-clause bsd-3-clause bsl-1.0 cc-by-3.0 cc-by-4.0 cc0-1.0 isc mit unlicense zlib".split())
 TAG = "spdx license identifier"
 _WORD = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 _TAG = re.compile(r"spdx-license-identifier:[ \t]*([^\r\n]*)")
@@ -126,7 +128,8 @@ def licences(expression: str) -> set[str]:
     return asked
 
 
-def scan(text: str | None) -> dict:
+def scan(text: str | None, allowed: frozenset[str] = PERMISSIVE) -> dict:
+    """Places and labels of one text; and the value of its licence expressions for who may use the ``allowed`` licences."""
     low = (text or "").encode("utf-8", "surrogatepass").lower()  # bytes: only A-Z change
     words = _WORD.findall(low)
     # every word between two blanks of its own, so that phrases that share a word are both found
@@ -148,22 +151,27 @@ def scan(text: str | None) -> dict:
                 tagged = True
                 continue
             doubt *= 1 - sure
+    expressions, values = [], []
     if tagged:
         for m in _TAG.finditer(low.decode("utf-8", "surrogatepass")):
             if found := licences(m[1]):
                 more |= {x.replace(",", " ") for x in found}
+                expressions.append(" ".join(postfix(m[1])))
+                # "a with b": an exception only adds rights
+                values.append(evaluate(m[1], lambda x: x.split(" with ")[0] in allowed))
                 doubt *= 0.01
-    return {"n_words": len(words), "n_base": len(starts), "first_word": min(starts, default=None), "last_word": max(starts, default=None), "base_labels": ",".join(sorted(base)), "labels": ",".join(sorted(base | more)), "score": 1 - doubt}
+    return {"n_words": len(words), "n_base": len(starts), "first_word": min(starts, default=None), "last_word": max(starts, default=None), "base_labels": ",".join(sorted(base)), "labels": ",".join(sorted(base | more)), "score": 1 - doubt, "expressions": ";".join(expressions), "permitted": all(values) if values else None}
 
 
-def scan_licences(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row for each row of ``docs``: places and labels of licence notices."""
-    names = ("n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score")
+def scan_licences(docs: DataFrame, key: str = "doc_id", text: str = "text", allowed: frozenset[str] = PERMISSIVE) -> DataFrame:
+    """One row for each row of ``docs``: places and labels of licence notices; licence expressions, operators after their operands, and whether all of them let who may use the
+    ``allowed`` licences use the text (null without an expression)."""
+    names = ("n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score", "expressions", "permitted")
 
     def run(cols: dict[str, list]) -> dict[str, list]:
-        found = [scan(t) for t in cols["text"]]
+        found = [scan(t, allowed) for t in cols["text"]]
         return {"key": cols["key"]} | {n: [x[n] for x in found] for n in names}
 
     kind = docs.schema[key].dataType.simpleString()
-    out = map_rows(docs.select(docs[key].alias("key"), docs[text].alias("text")), run, f"key {kind}, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double")
+    out = map_rows(docs.select(docs[key].alias("key"), docs[text].alias("text")), run, f"key {kind}, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, expressions string, permitted boolean")
     return out.withColumnRenamed("key", key)
