@@ -59,7 +59,7 @@ def furthest(seen: np.ndarray, tails: int) -> tuple[np.ndarray, np.ndarray]:
     return (2 * at + (value < 0)).astype(np.uint16), np.abs(value).astype(np.float16)
 
 
-def drawn_counts(projections: int, tails: int, window: float, threshold: float, pairs: int = 4000) -> np.ndarray:
+def drawn_counts(projections: int, tails: int, window: float, threshold: float, pairs: int = 3000) -> np.ndarray:
     """Collisions of drawn pairs whose cosine is the threshold. Projections of two vectors on a normal direction are normal numbers with that correlation, whatever the vectors."""
     rng = np.random.default_rng((977, projections, tails))
     out = []
@@ -71,15 +71,19 @@ def drawn_counts(projections: int, tails: int, window: float, threshold: float,
     return np.concatenate(out)
 
 
+def by_chance(mean: float, least: int) -> float:
+    """Chance that a Poisson number of this mean is ``least`` or more: collisions of two unrelated rows."""
+    return max(0.0, 1 - sum(math.exp(-mean) * mean**k / math.factorial(k) for k in range(least)))
+
+
 def plan(rows: int, dim: int, threshold: float, recall: float) -> Plan:
+    """The fewest tails whose least count, as the recall asks for, hardly any unrelated rows reach: one for each row at most."""
     window = WINDOW * math.sqrt(max(1e-6, 2 - 2 * threshold))
     for tails in range(6, 33):
-        wanted = rows * tails / (2 * LIST_ROWS)
-        projections = int(min(MOST_PROJECTIONS, max(64, math.ceil(wanted))))
+        projections = int(min(MOST_PROJECTIONS, max(64, math.ceil(rows * tails / (2 * LIST_ROWS)))))
         depth = 1 if rows * tails / (2 * projections) <= LONG_LIST else 2
-        counts = drawn_counts(projections, tails, window, threshold)
-        least = int(np.quantile(counts, 1 - recall, method="lower"))
-        if least >= max(2, depth):
+        least = int(np.quantile(drawn_counts(projections, tails, window, threshold), 1 - recall, method="lower"))
+        if least >= max(2, depth) and rows * by_chance(tails**2 / (2 * projections), least) <= 1:
             break
     return Plan(dim, projections, tails, depth, max(depth, least), window, threshold)
 
