@@ -62,7 +62,7 @@ def brute_lines(rows, edits=2, least=32):
 @pytest.mark.parametrize("name", sorted(ORACLES))
 def test_sql(spark, small, name):
     db = duckdb.connect()
-    for t in ("documents", "benchmark"):
+    for t in ("documents", "benchmark", "embeddings"):
         db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{small}/{t}.parquet'")
     got = QUERIES[name](spark, small)
     cursor = db.execute(ORACLES[name])
@@ -136,6 +136,43 @@ def test_near_vectors(spark, monkeypatch):
     assert [got[n + i].n_links for i in range(8)] == [0] * 6 + [1, 1] and got[n + 7].component_id == n + 6 and not got[n + 7].kept and got[n].kept
 
 
+def test_planted_vectors_of_a_table(spark):
+    """Vectors of the table with near copies planted at and above the threshold, and one large group of them, against all pairs."""
+    table = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    x = np.array([r.embedding for r in table.orderBy("vec_id").collect()], float)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    rng = np.random.default_rng(4)
+    side = rng.normal(size=(900, x.shape[1]))
+    base = np.concatenate([x[:500], np.repeat(x[700:701], 400, 0)])
+    side -= (side * base).sum(1, keepdims=True) * base
+    side /= np.linalg.norm(side, axis=1, keepdims=True)
+    cosine = np.concatenate([rng.uniform(0.9505, 0.97, 500), rng.uniform(0.99, 0.999, 400)])[:, None]
+    every = np.concatenate([x, cosine * base + np.sqrt(1 - cosine**2) * side])
+    want = (every @ every.T >= 0.95).sum(1) - 1
+    # a clashing extra column changes nothing
+    rows = spark.createDataFrame([(i, v.tolist(), -i) for i, v in enumerate(every)], "vec_id long, embedding array<double>, key long")
+    got = {r.vec_id: r for r in embeddings.near_duplicates(rows).collect()}
+    found = np.array([got[i].n_links for i in range(len(every))])
+    assert (found <= want).all() and found.sum() >= 0.998 * want.sum() > 100_000
+    assert len({got[i].component_id for i in [700, *range(len(x) + 500, len(every))]}) == 1
+
+
+def test_items_with_clashing_columns(spark):
+    docs = spark.createDataFrame([(1, "one two three four five six", "a"), (2, None, "b")], "doc_id long, text string, k string")
+    items = spark.createDataFrame([(7, "two three four five six", 3, "x"), (7, "two three four five six", 4, "y")], "item_id long, text string, doc_id int, t string")
+    got = contamination.find_items(docs, items)
+    assert [(r.doc_id, r.item_id, r.containment) for r in got.collect()] == [(1, 7, 1.0)] * 2
+    assert [r.k for r in contamination.drop_contaminated(docs, items).collect()] == ["b"]
+    assert contamination.find_items(docs, items.where("false")).count() == 0
+
+
+def test_many_dropped_lines(spark):
+    """One document of 40,000 lines, all but a few of them repeated: its time goes with its lines."""
+    text = "\n".join(["the very same line again and again, over and over"] * 40_000 + ["a last one that is quite different from the others"])
+    got = lines.dedup_lines(spark.createDataFrame([(1, text), (1, "x\ny")], "doc_id long, text string")).orderBy("n_lines").collect()
+    assert [(r.n_lines, r.n_dropped) for r in got] == [(2, 0), (40_001, 39_999)] and got[1].text.count("\n") == 1
+
+
 def test_edit_distance(spark):
     rng, rows = random.Random(1), []
     for i in range(1500):
