@@ -392,7 +392,7 @@ def test_other_formats(spark, small, tmp_path):
 
 
 def test_profiles(spark, small):
-    rows = {(r["query"], r.stripe_rows, r.method): r for r in W.query_profile(spark, small, (256, 1024)).collect()}
+    rows = {(r["query"], r.stripe_rows, r.method): r for r in W.query_profile(spark, small, (256, 1024), ("full", "bloom", "hashed", "fsi")).collect()}
     for n in (256, 1024):
         for q in ("part_revenue", "supplier_revenue"):
             assert rows[q, n, "fsi"].rows_read == rows[q, n, "hashed"].rows_read <= rows[q, n, "bloom"].rows_read <= rows[q, n, "full"].rows_read
