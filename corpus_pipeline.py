@@ -2,6 +2,9 @@
 
 Stages take (spark, docs, sf_dir) and return a DataFrame, which ``run`` writes as Parquet and reads again for the next stage. All but the last return the
 columns of ``documents``; the last returns what is known of the kept documents' tokens.
+
+Null and empty texts go in the first stage, as they have no letter. Rows that repeat a doc_id and text are lines that repeat, so only the first keeps any. An empty table gives an empty
+result; extra columns pass through all stages but the last.
 """
 
 from __future__ import annotations
@@ -35,17 +38,17 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def ngram_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates stays, that with the least doc_id."""
+    """One document of each group of near duplicates stays, that with the least doc_id. Rows with a null id or without words stay."""
     return neardup.keep_one(docs)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a benchmark item go."""
+    """Documents that hold a benchmark item go. Rows with a null id or text stay; items with null or blank text are in no document."""
     return contamination.drop_contaminated(docs, table(spark, sf_dir, "benchmark"))
 
 
 def bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token counts and digests of the ids and of the decoded text."""
+    """Token counts and digests of the ids and of the decoded text, a row for each row; null texts count as empty."""
     return tokens.encode_documents(docs, tokenizer_file())
 
 
