@@ -175,6 +175,9 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, words: int = 5, rec
 
 
 def keep_one(docs: DataFrame, key: str = "doc_id", **options) -> DataFrame:
-    """The rows of ``docs`` that are kept: of each class of near duplicates the rows with the least key."""
+    """The rows of ``docs`` that are kept: of each class of near duplicates the rows with the least key, with all their columns.
+
+    Rows with a null key, or a null or blank text, are kept. Of rows that repeat a key all stay or all go. An empty table gives an empty one.
+    """
     gone = near_duplicates(docs, key=key, **options).where("not kept").select(key).distinct()
     return docs.join(gone, key, "left_anti").select(docs.columns)

@@ -116,11 +116,12 @@ def fit(bags: list[np.ndarray], labels: np.ndarray, rounds: int = 30, batch: int
     return model
 
 
-def train(docs: DataFrame, labels: DataFrame, usable: Column, key: str = "doc_id", text: str = "text", label: str = "quality", max_rows: int = 2400) -> Model:
+def train(docs: DataFrame, labels: DataFrame, usable: Column, key: str = "doc_id", text: str = "text", label: str = "quality", max_rows: int = 2400, max_passages: int = 320) -> Model:
     """Fits on a sample of the usable labelled rows: about ``max_rows`` rows in all, half of each label where there are as many.
 
     ``usable`` is over the labels' columns. Which rows are taken follows from a hash of their id. Labels other than 0 and 1 are left out. The driver
-    gets the sample's passages, about 280 bytes each.
+    gets the sample's passages, about 280 bytes each; of a text with more than ``max_passages`` (20,000 words) as many, evenly spaced, so that very long texts don't grow the sample. Scores
+    are of whole texts. Without labels, or without usable ones, the model gives one half.
     """
     known = labels.where(usable & labels[label].isin(0, 1)).select(labels[key].alias("key"), labels[label].cast("int").alias("label"))
     counts = {r["label"]: r["count"] for r in known.groupBy("label").count().collect()}
@@ -132,8 +133,13 @@ def train(docs: DataFrame, labels: DataFrame, usable: Column, key: str = "doc_id
     # about max_rows rows of two numbers, whatever the size of the tables
     rows = docs.select(docs[key].alias("key"), docs[text].alias("text")).join(F.broadcast(sample), "key")
 
+    def sampled(text: str | None) -> bytes:
+        x = passages(text)
+        x = x if len(x) <= max_passages else x[np.linspace(0, len(x) - 1, max_passages).astype(int)]
+        return x.astype(np.float16).tobytes()
+
     def run(cols: dict[str, list]) -> dict[str, list]:
-        return {"key": [str(k) for k in cols["key"]], "label": cols["label"], "x": [passages(t).astype(np.float16).tobytes() for t in cols["text"]]}
+        return {"key": [str(k) for k in cols["key"]], "label": cols["label"], "x": [sampled(t) for t in cols["text"]]}
 
     got = sorted(map_rows(rows, run, "key string, label int, x binary").collect())
     bags, known = [np.frombuffer(r["x"], np.float16).reshape(-1, WIDTH).astype(np.float32) for r in got], np.array([r["label"] for r in got], float)
