@@ -3,7 +3,8 @@
 Stages take (spark, docs, sf_dir) and return a DataFrame, which ``run`` writes as Parquet and reads again for the next stage. All but the last return the
 columns of ``documents``; the last returns what is known of the kept documents' tokens.
 
-Null and empty texts go in the first stage, as they have no letter. Rows that repeat a doc_id and text are lines that repeat, so only the first keeps any. An empty table gives an empty
+Null and empty texts go in the first stage, as they have no letter. Rows that repeat a doc_id and text all stay or all go: equal lines at one
+place are one line, and a class of near duplicates keeps every row of its least id. An empty table gives an empty
 result; extra columns pass through all stages but the last.
 """
 
