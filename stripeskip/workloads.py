@@ -422,10 +422,10 @@ EXPERIMENT: dict[str, Callable[[SparkSession, str, str, int], DataFrame]] = {
 def query_profile(spark: SparkSession, sf_dir: str, stripe_sizes: tuple[int, ...] = (1024, 8192, 65536), methods: tuple[str, ...] = METHODS) -> DataFrame:
     """(query, stripe_rows, method, rows_read, row_groups, ms) of the three queries: rows and, at least, row groups that the final scan of tables and row pointers reads, and the time of probing and reading.
 
-    Structures are built before. The Bloom filters are as large as the index.
+    Structures are built before. The Bloom filters are as large as the index. Stripes as large as the table are left out, as nothing can be skipped there.
     """
-    rows = []
-    for stripe in stripe_sizes:
+    rows, lines = [], table(spark, sf_dir, "lineitem").count()
+    for stripe in (s for s in stripe_sizes if s < lines):
         Laid.of(spark, sf_dir, stripe).prepare(methods)
         for name, run in EXPERIMENT.items():
             for method in methods:
