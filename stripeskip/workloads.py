@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import math
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from functools import reduce
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -97,16 +98,22 @@ def every_key(df: DataFrame, columns: list[str], kind: str) -> DataFrame:
 
 
 def assignment(spark: SparkSession, keys: int = 20_000, methods: tuple[str, ...] = ("kicking", "biased", "optimal")) -> DataFrame:
-    """(method, slots, primary_ratio, ns_per_key, kicks_per_key) over hashed keys."""
-    h = K.hashes(spark.range(keys).select(F.col("id").cast("string").alias("key_repr"))).select("h_1", "h_2").toArrow()  # as many as asked for
-    h1, h2 = h.column("h_1").to_numpy(), h.column("h_2").to_numpy()
-    rows = []
-    for slots, load in assign.LOAD_FACTORS.items():
-        for m in methods:
+    """(method, slots, primary_ratio, ns_per_key, kicks_per_key, upper_bound) over hashed keys, a task for each configuration; times are those of one thread among several."""
+    h = K.hashes(spark.range(keys).select(F.col("id").cast("string").alias("key_repr"))).select("h_1", "h_2").toArrow()  # 16 bytes for each of the keys asked for
+    sent = spark.sparkContext.broadcast((h.column("h_1").to_numpy(), h.column("h_2").to_numpy()))
+    cases = [(m, slots, load) for m in sorted(methods, key="optimal".__ne__) for slots, load in assign.LOAD_FACTORS.items()]  # the slowest first
+    schema = "method string, slots int, primary_ratio double, ns_per_key double, kicks_per_key double, upper_bound double"
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        h1, h2 = sent.value
+        for at in (int(i) for batch in batches for i in batch["id"]):
+            m, slots, load = cases[at]
             began = time.perf_counter_ns()
             a = assign.with_retry(m, h1, h2, slots, load, 1)
-            rows.append((m, slots, a.primary_ratio, (time.perf_counter_ns() - began) / keys, a.kicks / keys, assign.primary_bound(np.mod(h1, a.buckets), a.buckets, slots)))
-    return spark.createDataFrame(rows, "method string, slots int, primary_ratio double, ns_per_key double, kicks_per_key double, upper_bound double")
+            took = (time.perf_counter_ns() - began) / keys
+            yield pd.DataFrame([(m, slots, a.primary_ratio, took, a.kicks / keys, assign.primary_bound(np.mod(h1, a.buckets), a.buckets, slots))], columns=[f.split()[0] for f in schema.split(", ")])
+
+    return layout.saved(spark.range(0, len(cases), 1, len(cases)).mapInPandas(run, schema), "assignment")
 
 
 # sizes
@@ -145,14 +152,18 @@ def total_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def mixed(df: DataFrame, column: str, hit_rates: tuple[float, ...] = (0.0, 0.25, 0.5, 0.75, 1.0), n: int | None = 1000) -> DataFrame:
-    """(column_name, hit_rate, index, scan_rate, false_negatives)."""
-    truth = collect.key_stripes(df, [column])
-    parts = []
-    for rate in hit_rates:
-        probes = mixed_probes(truth, rate, n).persist()
-        every = evaluate(df, column, probes, answers(df, column, probes))
-        parts.append(every.groupBy("index").agg((F.sum(F.col("scan_rate") * F.col("lookups")) / F.sum("lookups")).alias("scan_rate"), F.sum("false_negatives").alias("false_negatives")).withColumn("hit_rate", F.lit(rate)))
-    return reduce(DataFrame.unionByName, parts).withColumn("column_name", F.lit(column))
+    """(column_name, hit_rate, index, scan_rate, false_negatives) over ``n`` keys that occur and as many absent ones; without ``n`` over all distinct keys and as many absent.
+
+    Each index is built once and each key looked up once. A workload's scan rate is the mean over its lookups, so at a hit rate h it is h times the mean of the keys that
+    occur and 1 - h times that of the absent ones. False negatives are those of the keys that occur, where a workload has any.
+    """
+    truth = layout.saved(collect.key_stripes(df, [column]), "truth")
+    probes = layout.saved(mixed_probes(truth, 0.5, n if n is None else 2 * n), "probes")
+    every = layout.saved(evaluate(df, column, probes, answers(df, column, probes)), "every")
+    share = F.when(F.col("is_positive"), F.col("hit_rate")).otherwise(1 - F.col("hit_rate"))
+    at_rates = every.withColumn("hit_rate", F.explode(F.array(*[F.lit(float(r)) for r in hit_rates])))
+    missed = F.sum(F.when(share > 0, F.col("false_negatives")).otherwise(0)).alias("false_negatives")
+    return at_rates.groupBy("index", "hit_rate").agg(F.sum(share * F.col("scan_rate")).alias("scan_rate"), missed).withColumn("column_name", F.lit(column))
 
 
 def ordered(spark: SparkSession, sf_dir: str, order: str, column: str) -> DataFrame:
@@ -161,30 +172,33 @@ def ordered(spark: SparkSession, sf_dir: str, order: str, column: str) -> DataFr
 
 
 def sort_orders(spark: SparkSession, sf_dir: str, column: str = "l_partkey", n: int | None = 500) -> DataFrame:
-    """(row_order, index, zstd_bytes, scan_rate) of positive lookups; zone maps, too."""
+    """(row_order, index, zstd_bytes, scan_rate) of positive lookups; zone maps, too. Each index is built once, for its size and its lookups."""
     parts = []
     for order in ("original", "shuffled", "sorted"):
-        df = ordered(spark, sf_dir, order, column)
-        probes = positive_probes(collect.key_stripes(df, [column]), n).persist()
-        found = answers(df, column, probes)
+        df = layout.saved(ordered(spark, sf_dir, order, column).select("segment_id", "stripe_id", column), "ordered")
+        truth = layout.saved(collect.key_stripes(df, [column]), "truth")
+        probes = layout.saved(positive_probes(truth, n), "probes")
+        built = {"fsi": layout.saved(index.build(df, [column]), "fsi")} | {k: layout.saved(baselines.stripe_filters(df, [column], k), k) for k in ("bloom", "xor")}
+        found = {k: in_blocks(probes, b, index.lookup if k == "fsi" else baselines.filter_lookup) for k, b in built.items()}
         values = df.select(K.canonical(F.col(column), df.schema[column].dataType).alias("key_repr"), F.col(column).alias("key")).dropDuplicates(["key_repr"])
         typed = probes.join(values, "key_repr").select("probe_id", "key")
         found["zone_map"] = baselines.zone_lookup(baselines.zone_map(df, [column]), column, typed)
+        size = reduce(DataFrame.unionByName, [b.agg(F.sum("zstd_bytes").alias("zstd_bytes")).withColumn("index", F.lit(k)) for k, b in built.items()])
         rate = evaluate(df, column, probes, found).select("index", "scan_rate", "false_negatives")
-        size = sizes(df, [column], STRIPE).where("index <> 'fsi_0.1'").select(F.when(F.col("index") == "fsi_1", "fsi").otherwise(F.col("index")).alias("index"), "zstd_bytes")
-        parts.append(rate.join(size, "index", "left").withColumn("row_order", F.lit(order)))
+        parts.append(rate.join(F.broadcast(size), "index", "left").withColumn("row_order", F.lit(order)))
     return reduce(DataFrame.unionByName, parts)
 
 
 def estimate_vs_actual(df: DataFrame, columns: list[str], targets: tuple[float, ...] = (0.001, 0.01, 0.1), n: int = 2000, slots: int = 1, aggregate: str = "sum") -> DataFrame:
-    """(column_name, target, scan_rate) of negative lookups."""
+    """(column_name, target, scan_rate) of negative lookups, ``n`` for each column; all columns are built and looked up in one pass for each target."""
+    truth = layout.saved(collect.key_stripes(df, columns), "truth")
+    absent = [negative_probes(truth.where(F.col("column_name") == c), n).select(F.xxhash64(F.lit(c), "key_repr").alias("probe_id"), F.lit(c).alias("column_name"), "key_repr") for c in columns]
+    probes = layout.saved(reduce(DataFrame.unionByName, absent), "probes")
     parts = []
-    for column in columns:
-        truth = collect.key_stripes(df, [column])
-        probes = negative_probes(truth, n).persist()
-        for target in targets:
-            got = index.lookup(layout.saved(index.build(df, [column], Config(target_scan_rate=target, slots=slots, aggregate=aggregate)), "estimate"), probes)
-            parts.append(evaluate(df, column, probes, {"fsi": got}).select(F.lit(column).alias("column_name"), F.lit(target).alias("target"), "scan_rate"))
+    for target in targets:
+        got = index.lookup(layout.saved(index.build(df, columns, Config(target_scan_rate=target, slots=slots, aggregate=aggregate)), "estimate"), probes)
+        rates = metrics.workload_scan_rate(metrics.compared(probes, got, truth, collect.segment_sizes(df)), "column_name")
+        parts.append(rates.select("column_name", F.lit(target).alias("target"), "scan_rate"))
     return reduce(DataFrame.unionByName, parts)
 
 
