@@ -9,10 +9,21 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.index import Packed
-from .keys import hash_text
+from .keys import PART_USE, hash_text
 
 
-def _probe(row: dict, keys: list[str | None]) -> list[list[int]]:
+def _probe(rows: list[dict], keys: list[str | None]) -> list[list[int]]:
+    """Stripes of each key, by the part of the index that it belongs to."""
+    out: list[list[int]] = [[] for _ in keys]
+    for row in rows:
+        n, part = row.get("parts") or 1, row.get("part") or 0
+        own = [i for i, k in enumerate(keys) if k is not None and (n == 1 or hash_text(k, 0, PART_USE) % n == part)]
+        for i, s in zip(own, _probe_part(row, [keys[i] for i in own]), strict=True):
+            out[i] = s
+    return out
+
+
+def _probe_part(row: dict, keys: list[str | None]) -> list[list[int]]:
     import numpy as np
 
     known = [k for k in keys if k is not None]
@@ -32,7 +43,10 @@ def register(spark: SparkSession, catalog: DataFrame, name: str = "fsi_catalog",
     if n > max_rows or size > max_bytes:
         raise ValueError(f"{n} indexes of {size:.0f} bytes; {max_rows} and {max_bytes} are allowed")
     rows = catalog.toArrow().to_pylist()
-    sent = spark.sparkContext.broadcast({(r["segment_id"], r["column_name"]): r for r in rows})
+    parts: dict[tuple, list[dict]] = {}
+    for r in rows:
+        parts.setdefault((r["segment_id"], r["column_name"]), []).append(r)
+    sent = spark.sparkContext.broadcast(parts)
 
     def stripes(segment: pd.Series, column: pd.Series, key: pd.Series) -> list[list[int]]:
         out: list[list[int]] = [[] for _ in range(len(key))]
@@ -55,9 +69,9 @@ def register(spark: SparkSession, catalog: DataFrame, name: str = "fsi_catalog",
 
     class StripeCandidates:
         def eval(self, column_name: str, key: str) -> Iterator[tuple]:
-            for (segment, column), row in sent.value.items():
+            for (segment, column), own in sent.value.items():
                 if column == column_name:
-                    for s in _probe(row, [key])[0]:
+                    for s in _probe(own, [key])[0]:
                         yield segment, int(s)
 
     spark.udf.register("fsi_stripes", fsi_stripes)

@@ -56,12 +56,16 @@ class StripedReader(DataSourceReader):
             folder = os.path.join(self.catalog, f"column_name={column}")
             if not os.path.isdir(folder):
                 continue
+            found: dict[int, list[set[int]]] = {}  # for each segment what each list may be in, over the parts of its index
             for batch in ds.dataset(folder).to_batches(batch_size=1):
                 for row in batch.to_pylist():
                     own = Packed(row | {"column_name": column})
-                    for texts in lists:
-                        hit = own.stripes_of(texts)
-                        out[own.segment] = out[own.segment] & hit if own.segment in out else hit
+                    known = found.setdefault(own.segment, [set() for _ in lists])
+                    for hits, texts in zip(known, lists, strict=True):
+                        hits |= own.stripes_of(texts)
+            for segment, known in found.items():
+                for hit in known:
+                    out[segment] = out[segment] & hit if segment in out else hit
         return out
 
     def partitions(self) -> list[Stripe]:

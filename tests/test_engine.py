@@ -427,3 +427,25 @@ def test_without_text_operators(tmp_path):
         ask = "import __spark_entry__ as e; q = e.queries(); e.oracle_sql(); print(len(q), any(n.startswith('op') or n == 'pipeline' for n in q if n not in e.own.QUERIES))"
         out = subprocess.run([sys.executable, "-c", ask], cwd=tmp_path / "repo", env=os.environ | {"PYTHONPATH": str(tmp_path / "repo")}, capture_output=True, text=True, check=True)
         assert out.stdout.split() == [str(len(Q.QUERIES)), "False"]
+
+
+@pytest.mark.parametrize("config", [Config(), Config(slots=2), Config(collisions="union"), Config(collisions="overflow_keys", fp_bits=4), Config(family="md5_60", bitmaps="dedup")])
+def test_parts_of_a_large_index(spark, medium, monkeypatch, config):
+    """An index over its limits has parts, and answers are those of one without."""
+    df = W.striped(spark, medium, "lineitem")
+    probes = collect.key_stripes(df, ["l_partkey"]).select(F.xxhash64("key_repr").alias("probe_id"), "key_repr")
+    rows = lambda x: sorted((r.probe_id, r.segment_id, sorted(r.stripes)) for r in x.collect())
+    truth = rows(collect.key_stripes(df, ["l_partkey"]).withColumn("probe_id", F.xxhash64("key_repr")))
+    whole = index.build(df, ["l_partkey"], config)
+    monkeypatch.setattr(index, "MAX_BITS", 1 << 15)
+    built = layout.saved(index.build(df, ["l_partkey"], config), "parts")
+    one, many = whole.first(), built.collect()
+    assert one.parts == 1 < many[0].parts == len(many) and sum(r.num_keys for r in many) == one.num_keys
+    assert max(r.num_buckets * r.slots_per_bucket * r.num_stripes for r in many) < 1 << 16
+    got = [rows(index.lookup(built, probes)), rows(index.lookup_all(built, probes))]
+    assert got[0] == got[1] and (config.collisions == "union" or got[0] == truth)
+    if config.collisions != "union":
+        assert rows(index.lookup_entries(*index.relational(df, ["l_partkey"], config), probes)) == truth
+    for r in prune.local_candidates(built, Eq("l_partkey", 155), df.schema), [tuple(r) for r in prune.candidates(built, Eq("l_partkey", 155), df.schema).collect()]:
+        want = next(s for _, _, s in rows(index.lookup_all(built, probes.where("key_repr = '155'"))))
+        assert [sorted(s) for _, s, _ in r] == [want]

@@ -190,3 +190,14 @@ def test_printed_numbers():
             every, whole = metrics.stripe_counts(n, 2 ** (13 + i))
             assert whole == full and every == full + 1
     assert metrics.expected_scan_rate(7, [1.0], 0.49) <= 0.01 < metrics.expected_scan_rate(6, [1.0], 0.49)
+
+
+@pytest.mark.parametrize("word", [8, 32])
+def test_aligned_words_of_a_very_long_bitmap(word):
+    """Memory and time go by the set bits and the words that come out; a length of 2**29 was refused."""
+    n, p = 1 << 29, np.array([0, 5, (1 << 28) + 3, (1 << 29) - 1])
+    e = bitmaps.encode(p, n, f"aligned{word}")
+    for at in p.tolist():
+        lo = max(0, at - 100)
+        assert (np.flatnonzero(bitmaps.slice_bits(e, lo, min(200, n - lo))) + lo).tolist() == [x for x in p.tolist() if lo <= x < lo + 200]
+    assert bitmaps.encode(p, n, "raw").stream_bits == n and bitmaps.encode(p, n, "auto").scheme == "sparse"
