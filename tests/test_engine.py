@@ -99,8 +99,9 @@ def test_workload_shapes(spark, medium):
     assert sizes["l_suppkey", "fsi_1"] < sizes["l_suppkey", "xor"] / 3 and sizes["l_quantity", "fsi_1"] < sizes["l_quantity", "bloom"] / 3
     ratio = {(r.method, r.slots): r.primary_ratio for r in W.assignment(spark, 5000).collect()}
     assert all(ratio["kicking", b] < ratio["biased", b] <= ratio["optimal", b] for b in (1, 2, 4, 8))
-    unique = {(r.cardinality, r["index"]): r.zstd_bytes for r in W.uniform_cardinality(spark, 20_000, (0.01, 1.0), 1024).collect()}
-    assert unique[200, "fsi_1"] < unique[200, "xor"] and unique[20_000, "fsi_1"] > unique[20_000, "xor"]
+    unique = {(r.cardinality, r["index"]): r.zstd_bytes for r in W.uniform_cardinality(spark, medium, (0.01, 1.0), 1024).collect()}
+    rows = W.table(spark, medium, "lineitem").count()
+    assert unique[round(rows / 100), "fsi_1"] < unique[round(rows / 100), "xor"] and unique[rows, "fsi_1"] > unique[rows, "xor"]
 
 
 @pytest.mark.parametrize("kind", ["fsi", "bloom", "xor", "two_choice"])
@@ -137,7 +138,7 @@ def test_registered_sizes(spark, small, monkeypatch):
         Q.QUERIES[name](spark, small)
     assert [c for c, _ in asked["mixed"]] == ["l_suppkey", "l_partkey", "l_orderkey"] and all(n is None for _, n in asked["mixed"])
     assert [x[1:] for x in asked["sort_orders"]] == [["l_partkey", None], ["l_shipdate", None]] and asked["pareto"] == [["l_partkey", None]]
-    assert asked["assignment"] == [[1_000_000]] and asked["uniform_cardinality"] == [[1_000_000, 8192]] and asked["uniform_rows"][0][0] == 10_000
+    assert asked["assignment"] == [[1_000_000]] and asked["uniform_cardinality"] == [[small, 8192]] and asked["uniform_rows"] == [[small, 10_000, (1, 2, 4), 8192]]
 
 
 def test_mixed_probes_of_all_keys(spark, small):
@@ -449,3 +450,48 @@ def test_parts_of_a_large_index(spark, medium, monkeypatch, config):
     for r in prune.local_candidates(built, Eq("l_partkey", 155), df.schema), [tuple(r) for r in prune.candidates(built, Eq("l_partkey", 155), df.schema).collect()]:
         want = next(s for _, _, s in rows(index.lookup_all(built, probes.where("key_repr = '155'"))))
         assert [sorted(s) for _, s, _ in r] == [want]
+
+
+def test_stripes_over_several_files(spark, small, tmp_path):
+    """Stripes are counted over all files of a table, not anew in each."""
+    orders = W.table(spark, small, "orders")
+    layout.write_in_order(orders, ["o_orderkey"], str(tmp_path / "o"), 16, 64)
+    got = layout.read_in_order(spark, str(tmp_path / "o"), [1, 5, 7], 16, 64)
+    assert {(r.stripe_id, r.o_orderkey) for r in got.collect()} == {(s, 16 * s + i) for s in (1, 5, 7) for i in range(16)}
+
+
+def test_zones_of_many_keys(spark, small, monkeypatch):
+    """Sets and counts of stripes are those of the plain join, and counting makes no row for each pair."""
+    df = W.striped(spark, small, "lineitem", 256)
+    probes = df.select(F.col("l_partkey").alias("probe_id"), F.col("l_partkey").alias("key")).distinct().unionAll(spark.range(2).select(F.lit(10**7) + F.col("id"), F.lit(10**7) + F.col("id")))
+    zones = baselines.zone_map(df, ["l_partkey"])
+    want = {r.probe_id: sorted(r.stripes) for r in baselines.zone_lookup(zones, "l_partkey", probes).collect()}
+    assert {r.probe_id: sorted(r.stripes) for r in baselines.zone_sets(zones, "l_partkey", probes).collect()} == want
+    hits = baselines.zone_hits(zones, "l_partkey", probes)
+    assert {r.probe_id: r.hits for r in hits.where("hits > 0").collect()} == {k: len(s) for k, s in want.items()} and hits.count() == probes.count()
+
+
+def test_codecs_are_compared_on_executors(spark, small, monkeypatch):
+    """No bitmap comes to the driver; sizes of an index in parts are those of its parts together."""
+    monkeypatch.setattr(index, "MAX_BITS", 1 << 12)
+    df = W.striped(spark, small, "lineitem", 256)
+    rows = {r.codec: r for r in W.bitmap_codecs(df, ["l_partkey"]).collect()}
+    built = index.build(df, ["l_partkey"], Config(bitmaps="dense"))
+    assert set(rows) == set(W.CODECS) and built.count() > 1 and all(r.ns > 0 for r in rows.values())
+    assert rows["dense"].bits == built.agg(F.sum(F.col("size_bits.bitmap") + F.col("size_bits.skips"))).first()[0]
+
+
+@pytest.mark.parametrize("name", ["assignment_order", "build_times", "lookup_times", "uniform_cardinality", "uniform_rows"])
+def test_experiments_read_a_table(spark, small, name):
+    assert any(f"{small}/{'orders' if name == 'assignment_order' else 'lineitem'}.parquet" in str(x) for x in read_by(spark, lambda: Q.QUERIES[name](spark, small)))
+
+
+def read_by(spark, run):
+    """The tables that a query asks for."""
+    seen, right = [], W.table
+    try:
+        W.table = lambda s, d, n: seen.append(f"{d}/{n}.parquet") or right(s, d, n)
+        run()
+    finally:
+        W.table = right
+    return seen
