@@ -495,3 +495,18 @@ def read_by(spark, run):
     finally:
         W.table = right
     return seen
+
+
+@pytest.mark.parametrize("config", [Config(), Config(slots=4), Config(bitmaps="containers"), Config(bitmaps="dedup"), Config(collisions="overflow_keys", fp_bits=2), Config(collisions="overflow_hashes", fp_bits=2), Config(collisions="union", fp_bits=3)])
+def test_many_keys_looked_up_at_once_get_what_each_gets_alone(spark, small, config):
+    df = W.striped(spark, small, "lineitem", 64)
+    packed = index.Packed(index.build(df, ["l_partkey"], config).first().asDict(True))
+    keys = [r[0] for r in collect.key_stripes(df, ["l_partkey"]).select("key_repr").collect()] + ["none", "-5"]
+    h = [[K.hash_text(k, packed.seed, use) for k in keys] for use in range(3)]
+    import numpy as np
+
+    h = [np.array(x, np.int64) for x in h]
+    alone = [packed.lookup(keys[i : i + 1], *(x[i : i + 1] for x in h))[0] for i in range(len(keys))]
+    assert packed.positions is None
+    assert packed.lookup(keys, *h) == alone and packed.positions is not None
+    assert packed.lookup([], *(x[:0] for x in h)) == []

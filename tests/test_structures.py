@@ -201,3 +201,15 @@ def test_aligned_words_of_a_very_long_bitmap(word):
         lo = max(0, at - 100)
         assert (np.flatnonzero(bitmaps.slice_bits(e, lo, min(200, n - lo))) + lo).tolist() == [x for x in p.tolist() if lo <= x < lo + 200]
     assert bitmaps.encode(p, n, "raw").stream_bits == n and bitmaps.encode(p, n, "auto").scheme == "sparse"
+
+
+@pytest.mark.parametrize("codec", ["dense", "sparse", "raw", "dedup", "containers", "aligned8", "aligned32"])
+def test_a_bitmap_decoded_at_once_has_what_its_slices_have(codec):
+    rng = np.random.default_rng(4)
+    for each, slots, share in ((1, 1, 1), (7, 1, 0), (40, 300, 0.02), (40, 300, 0.97), (1000, 200, 0.001), (64, 9, 1)):
+        n = each * slots
+        p = np.flatnonzero(rng.random(n) < share)
+        p = np.unique(np.concatenate([p, np.arange(n // 3, n // 2)])) if share == 0.02 else p  # a long run, too
+        e = bitmaps.encode(p, n, codec, each)
+        assert bitmaps.positions_of(e).tolist() == p.tolist()
+        assert np.flatnonzero(bitmaps.slice_bits(e, 0, n)).tolist() == p.tolist()
