@@ -510,3 +510,12 @@ def test_many_keys_looked_up_at_once_get_what_each_gets_alone(spark, small, conf
     assert packed.positions is None
     assert packed.lookup(keys, *h) == alone and packed.positions is not None
     assert packed.lookup([], *(x[:0] for x in h)) == []
+
+
+def test_ways_to_treat_collisions_share_one_collection_of_keys(spark, small, monkeypatch):
+    df, calls, right = W.striped(spark, small, "lineitem"), [], collect.key_stripes
+    plain = index.build(df, ["l_partkey"]).select("num_keys", "size_bits", "global_bitmap").first()
+    assert index.build(df, ["l_partkey"], Config(), layout.saved(right(df, ["l_partkey"]), "truth")).select("num_keys", "size_bits", "global_bitmap").first() == plain
+    monkeypatch.setattr(collect, "key_stripes", lambda *a: calls.append(1) or right(*a))
+    assert W.collision_ablation(df, "l_partkey").where("is_positive").count() == 4
+    assert len(calls) == 1
