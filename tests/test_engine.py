@@ -519,3 +519,22 @@ def test_ways_to_treat_collisions_share_one_collection_of_keys(spark, small, mon
     monkeypatch.setattr(collect, "key_stripes", lambda *a: calls.append(1) or right(*a))
     assert W.collision_ablation(df, "l_partkey").where("is_positive").count() == 4
     assert len(calls) == 1
+
+
+@pytest.mark.parametrize("kind", ["bloom", "xor", "two_choice"])
+def test_filters_meet_the_keys_of_their_own_stripes_only(spark, small, monkeypatch, kind):
+    def every(*_):
+        raise AssertionError("each key meets every stripe")
+
+    df = W.striped(spark, small, "lineitem")
+    want = {r.column_name: r["count"] for r in collect.key_occurrences(df, ["l_partkey", "l_shipdate"]).groupBy("column_name").count().collect()}
+    monkeypatch.setattr(baselines, "filter_lookup", every)
+    assert {r.column_name: r.lookups for r in W.every_stripe(df, ["l_partkey", "l_shipdate"], kind).where("false_negatives = 0").collect()} == want
+    assert all(r.false_negatives == 0 for r in Q.false_negatives(spark, small, kind).collect())
+
+
+def test_keys_of_a_stripe_are_its_occurrences(spark):
+    df = spark.sql("SELECT * FROM VALUES (0L, 0, 1, 0.0D, 'a'), (0L, 0, 1, -0.0D, null), (0L, 0, null, double('NaN'), 'a'), (0L, 1, null, null, null), (1L, 0, 2, 1.5D, 'b') AS t(segment_id, stripe_id, i, d, s)")
+    want = collect.key_occurrences(df, ["i", "d", "s"]).where("key_repr is not null").select("segment_id", "stripe_id", "column_name", "key_repr")
+    got = collect.stripe_keys(df, ["i", "d", "s"]).select("segment_id", "stripe_id", "column_name", F.explode("keys").alias("key_repr"))
+    assert sorted(got.collect()) == sorted(want.collect())
