@@ -538,3 +538,16 @@ def test_keys_of_a_stripe_are_its_occurrences(spark):
     want = collect.key_occurrences(df, ["i", "d", "s"]).where("key_repr is not null").select("segment_id", "stripe_id", "column_name", "key_repr")
     got = collect.stripe_keys(df, ["i", "d", "s"]).select("segment_id", "stripe_id", "column_name", F.explode("keys").alias("key_repr"))
     assert sorted(got.collect()) == sorted(want.collect())
+
+
+def test_sizes_of_both_targets_come_from_one_collection_of_keys(spark, small, monkeypatch):
+    df, columns, right, calls = W.striped(spark, small, "lineitem", 64), ["l_partkey", "l_quantity"], collect.key_stripes, []
+    want = {}
+    for name, target in (("fsi_0.1", 0.001), ("fsi_1", 0.01)):
+        want |= {(r.column_name, name): (r.size_bits.total, r.zstd_bytes) for r in index.build(df, columns, Config(target_scan_rate=target)).collect()}
+    for kind in ("bloom", "xor"):
+        found = baselines.stripe_filters(df, columns, kind).groupBy("column_name").agg(F.sum("size_bits").alias("bits"), F.sum(F.length("payload")).alias("bytes"))
+        want |= {(r.column_name, kind): r.bits for r in found.collect()}
+    monkeypatch.setattr(collect, "key_stripes", lambda *a: calls.append(1) or right(*a))
+    rows = W.sizes(df, columns, 64).collect()
+    assert {(r.column_name, r["index"]): (r.size_bits, r.zstd_bytes) if r["index"].startswith("fsi") else r.size_bits for r in rows} == want and len(calls) == 1
