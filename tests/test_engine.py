@@ -551,3 +551,9 @@ def test_sizes_of_both_targets_come_from_one_collection_of_keys(spark, small, mo
     monkeypatch.setattr(collect, "key_stripes", lambda *a: calls.append(1) or right(*a))
     rows = W.sizes(df, columns, 64).collect()
     assert {(r.column_name, r["index"]): (r.size_bits, r.zstd_bytes) if r["index"].startswith("fsi") else r.size_bits for r in rows} == want and len(calls) == 1
+
+
+def test_build_profile_collects_keys_once(spark, small, monkeypatch):
+    right, calls = collect.key_stripes, []
+    monkeypatch.setattr(collect, "key_stripes", lambda *a: calls.append(1) or right(*a))
+    assert W.build_profile(W.striped(spark, small, "lineitem"), ["l_partkey", "l_suppkey"]).count() == 12 and len(calls) == 1
