@@ -557,3 +557,24 @@ def test_build_profile_collects_keys_once(spark, small, monkeypatch):
     right, calls = collect.key_stripes, []
     monkeypatch.setattr(collect, "key_stripes", lambda *a: calls.append(1) or right(*a))
     assert W.build_profile(W.striped(spark, small, "lineitem"), ["l_partkey", "l_suppkey"]).count() == 12 and len(calls) == 1
+
+
+def test_a_column_of_nulls_adds_up_too(spark, small, monkeypatch):
+    right = W.table
+    monkeypatch.setattr(W, "table", lambda *a: right(*a).withColumn("l_suppkey", F.lit(None).cast("bigint")))
+    rows = {r.column_name: tuple(r)[1:] for r in Q.QUERIES["catalogue_adds_up"](spark, small).collect()}
+    assert rows.pop("l_suppkey") == (0, True, True, True)
+    assert len(rows) == 4 and all(r[0] > 0 and r[1:] == (True, True, True) for r in rows.values())
+
+
+def test_described_is_what_both_forms_state(spark, small, monkeypatch):
+    monkeypatch.setattr(index, "MAX_KEYS", 100)
+    df = W.striped(spark, small, "lineitem")
+    got = {tuple(r[n] for n in index.INDEX): r for r in index.described(df, ["l_partkey", "l_quantity"]).collect()}
+    built = index.build(df, ["l_partkey", "l_quantity"]).collect()
+    assert len(got) == len(built) > 2
+    for r in built:
+        own = got[tuple(r[n] for n in index.INDEX)]
+        assert all(own[n] == r[n] for n in ("num_keys", "num_buckets", "slots_per_bucket", "load_factor", "primary_ratio", "table_density", "size_bits"))
+    entries = index.build_entries(df, ["l_partkey", "l_quantity"]).groupBy(*index.INDEX).agg(F.sort_array(F.collect_list("bucket")).alias("b"), F.count_if("is_primary").alias("p")).collect()
+    assert {tuple(r[n] for n in index.INDEX): (r.b, r.p) for r in entries} == {k: (sorted(r.buckets), sum(r.is_primary)) for k, r in got.items()}
