@@ -578,3 +578,19 @@ def test_described_is_what_both_forms_state(spark, small, monkeypatch):
         assert all(own[n] == r[n] for n in ("num_keys", "num_buckets", "slots_per_bucket", "load_factor", "primary_ratio", "table_density", "size_bits"))
     entries = index.build_entries(df, ["l_partkey", "l_quantity"]).groupBy(*index.INDEX).agg(F.sort_array(F.collect_list("bucket")).alias("b"), F.count_if("is_primary").alias("p")).collect()
     assert {tuple(r[n] for n in index.INDEX): (r.b, r.p) for r in entries} == {k: (sorted(r.buckets), sum(r.is_primary)) for k, r in got.items()}
+
+
+def test_sizes_are_summed_up_over_the_parts(spark, small, monkeypatch):
+    monkeypatch.setattr(index, "MAX_KEYS", 100)
+    built = index.build(W.striped(spark, small, "lineitem"), list(Q._LINE_COLUMNS))
+    want = {r.column_name: (r.n, r.parts > 1) for r in built.groupBy("column_name").agg(F.sum("size_bits.total").alias("n"), F.count("*").alias("parts")).collect()}
+    got = {r.column_name: r.n for r in Q.QUERIES["size_breakdown"](spark, small).groupBy("column_name").agg(F.sum("bits").alias("n")).collect()}
+    assert got == {c: n for c, (n, _) in want.items()} and want["l_orderkey"][1]
+
+
+def test_lookup_times_collect_keys_once(spark, small, monkeypatch):
+    df, calls, right = W.striped(spark, small, "lineitem"), [], collect.key_stripes
+    monkeypatch.setattr(collect, "key_stripes", lambda *a: calls.append(1) or right(*a))
+    rows = W.lookup_times(df, "l_partkey", 50).collect()
+    assert {(r["index"], r.is_positive) for r in rows} == {(k, p) for k in ("fsi", "bloom", "xor") for p in (True, False)} and all(r.ns > 0 for r in rows)
+    assert len(calls) == 1
