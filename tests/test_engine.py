@@ -471,6 +471,24 @@ def test_zones_of_many_keys(spark, small, monkeypatch):
     assert {r.probe_id: r.hits for r in hits.where("hits > 0").collect()} == {k: len(s) for k, s in want.items()} and hits.count() == probes.count()
 
 
+def test_zone_sets_make_no_pairs(spark, small, monkeypatch):
+    """A key's set is one row from the start: no row for a pair of key and stripe, and no list summed up from such rows. Sets are right in blocks, over segments, and with nulls and values outside."""
+    df = layout.with_stripes(W.table(spark, small, "lineitem").withColumn("part", F.when(F.col("l_partkey") % 7 > 0, F.col("l_extendedprice"))), 64, 1024)
+    probes = df.select(F.xxhash64("part").alias("probe_id"), F.col("part").alias("key")).distinct().unionAll(spark.createDataFrame([(1, -5.0), (2, float("nan"))], "probe_id long, key double"))
+    zones = baselines.zone_map(df, ["part"])
+    want = {(r.probe_id, r.segment_id): list(r.stripes) for r in baselines.zone_lookup(zones, "part", probes).collect()}
+    monkeypatch.setattr(baselines, "MAX_PAIRS", 1000, raising=False)
+    found = baselines.zone_sets(zones, "part", probes)
+    rows = [((r.probe_id, r.segment_id), list(r.stripes)) for r in found.collect()]
+    assert dict(rows) == want and len(rows) == len(want)
+    plan = found._jdf.queryExecution().toString()
+    assert "Join" not in plan and "collect_list" not in plan
+    # the type of the keys decides how they compare, and many zones are joined
+    assert {(r.probe_id, r.segment_id): list(r.stripes) for r in baselines.zone_sets(zones, "part", probes.withColumn("key", F.col("key").cast("float"))).collect()}
+    monkeypatch.setattr(baselines, "MAX_ZONES", 10)
+    assert {(r.probe_id, r.segment_id): list(r.stripes) for r in baselines.zone_sets(zones, "part", probes).collect()} == want
+
+
 def test_codecs_are_compared_on_executors(spark, small, monkeypatch):
     """No bitmap comes to the driver; sizes of an index in parts are those of its parts together."""
     monkeypatch.setattr(index, "MAX_BITS", 1 << 12)
