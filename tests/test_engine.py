@@ -130,6 +130,54 @@ def test_total_sizes_count_all_columns(spark, small, monkeypatch):
     assert [sorted(c) for c in counted] == [sorted(c for t in ts for c in W.table(spark, small, t).columns) for ts in tables]
 
 
+def test_sizes_in_passes_leave_no_shuffles(spark, small, monkeypatch):
+    """Columns are taken in passes where they have too many values, each column once; and the files of a pass's shuffles are gone when it is over."""
+    df, columns = W.striped(spark, small, "lineitem"), ["l_partkey", "l_suppkey", "l_returnflag"]
+    want = sorted(W.sizes(df, columns, 1024).collect())
+    passes, right, files = [], index.target_sizes, spark.sparkContext._jsc.sc().env().blockManager().diskBlockManager()
+    shuffled = lambda: {f.getName() for f in list(spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(files.getAllFiles())) if f.getName().startswith("shuffle_") and f.length()}
+    monkeypatch.setattr(index, "target_sizes", lambda df, some, *a: passes.append(some) or right(df, some, *a))
+    monkeypatch.setattr(W, "MAX_INDEXED", 2 * df.count(), raising=False)
+    monkeypatch.setattr(W, "MAX_FILTERED", 1, raising=False)
+    before = shuffled()
+    assert sorted(W.sizes(df, columns, 1024).collect()) == want
+    assert passes == [columns[:2], columns[2:]]
+    assert not shuffled() - before
+
+
+@pytest.mark.parametrize("most", [0, 100])
+def test_small_tables_are_joined_in_place(spark, small, monkeypatch, most):
+    """Whether tables are broadcast or not, and before the ranks or within them: the same rows, also where keys are missing or occur twice, and ranks without a gap."""
+    right = W.table
+
+    def odd(spark, sf_dir, name):
+        t = right(spark, sf_dir, name)
+        return t.where("p_partkey % 9 > 0").unionAll(t.where("p_partkey % 9 = 1")) if name == "part" else t.where("r_regionkey > 0") if name == "region" else t
+
+    monkeypatch.setattr(W, "table", odd)
+    t = lambda n: odd(spark, small, n)
+    joins = [("orders", "l_orderkey = o_orderkey"), ("customer", "o_custkey = c_custkey"), ("nation", "c_nationkey = n_nationkey"), ("region", "n_regionkey = r_regionkey"), ("part", "l_partkey = p_partkey"), ("supplier", "l_suppkey = s_suppkey")]
+    want = t("lineitem")
+    for name, on in joins:
+        want = want.join(t(name), F.expr(on))
+    monkeypatch.setattr(W, "MAX_JOINED", most, raising=False)
+    got = W.denormalised(spark, small)
+    assert got.columns == want.columns and sorted(got.collect()) == sorted(want.collect())
+    lines, rest = W.joined_lines(spark, small)
+    plan = rest(lines.repartitionByRange("o_orderdate"))._jdf.queryExecution().optimizedPlan().toString()
+    by = ["o_orderdate", "l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice"]
+    with layout.passing(lines, "lines") as placed:
+        rows = layout.ranked(placed, by, then=rest).collect()
+        assert len(placed.inputFiles())
+    assert [r._row for r in sorted(rows, key=lambda r: r._row)] == list(range(len(rows)))
+    order = [tuple(r[c] for c in by) for r in sorted(rows, key=lambda r: r._row)]
+    assert order == sorted(order) and sorted(tuple(r[c] for c in want.columns) for r in rows) == sorted(map(tuple, want.collect()))
+    # what is small is joined above the exchange
+    assert (plan.index("Join Inner") < plan.index("RepartitionByExpression")) == (most > 0)
+    path = placed.inputFiles()[0].removeprefix("file:").lstrip("/")
+    assert not os.path.exists(f"/{path}")
+
+
 def test_registered_sizes(spark, small, monkeypatch):
     asked = {}
     for name in ("mixed", "sort_orders", "pareto", "assignment", "uniform_cardinality", "uniform_rows"):
