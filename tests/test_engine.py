@@ -163,11 +163,12 @@ def test_small_tables_are_joined_in_place(spark, small, monkeypatch, most):
     monkeypatch.setattr(W, "MAX_JOINED", most, raising=False)
     got = W.denormalised(spark, small)
     assert got.columns == want.columns and sorted(got.collect()) == sorted(want.collect())
-    lines, rest = W.joined_lines(spark, small)
+    lines, orders, rest = W.joined_sides(spark, small)
+    lines = lines.join(orders, F.expr("l_orderkey = o_orderkey"))
     plan = rest(lines.repartitionByRange("o_orderdate"))._jdf.queryExecution().optimizedPlan().toString()
     by = ["o_orderdate", "l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice"]
-    with layout.passing(lines, "lines") as placed:
-        rows = layout.ranked(placed, by, then=rest).collect()
+    with layout.passing([lines.where("l_linenumber < 3"), lines.where("l_linenumber >= 3")], "lines") as placed:
+        rows = layout.ranked(placed, by, then=rest, slices=3).collect()
         assert len(placed.inputFiles())
     assert [r._row for r in sorted(rows, key=lambda r: r._row)] == list(range(len(rows)))
     order = [tuple(r[c] for c in by) for r in sorted(rows, key=lambda r: r._row)]
@@ -178,6 +179,25 @@ def test_small_tables_are_joined_in_place(spark, small, monkeypatch, most):
     assert not os.path.exists(f"/{path}")
 
 
+def test_ranks_by_shares(spark):
+    """Shares are cut by values, so ranks are those of one sort, also with nulls, a value that most rows have, and no rows at all."""
+    df = spark.range(1000).select(F.when(F.col("id") % 10 > 0, F.when(F.col("id") % 3 > 0, F.lit(5)).otherwise(F.col("id"))).alias("v"), "id")
+    for slices in (1, 2, 7):
+        rows = {r.id: r._row for r in layout.ranked(df, ["v", "id"], slices=slices).collect()}
+        want = sorted(df.collect(), key=lambda r: (r.v is not None, r.v or 0, r.id))
+        assert rows == {r.id: i for i, r in enumerate(want)}
+        assert layout.ranked(df.where("id < 0"), ["v", "id"], slices=slices).count() == 0
+
+
+def test_total_sizes_by_shares(spark, small, monkeypatch):
+    want = sorted(W.total_sizes(spark, small).collect())
+    shares, right = [], layout.passing
+    monkeypatch.setattr(layout, "passing", lambda dfs, name: shares.append(len(dfs)) or right(dfs, name), raising=False)
+    monkeypatch.setattr(W, "MAX_MOVED", 60_000, raising=False)
+    monkeypatch.setattr(W, "MAX_JOINED", 0, raising=False)
+    assert sorted(W.total_sizes(spark, small).collect()) == want and shares[0] > 1
+
+
 def test_registered_sizes(spark, small, monkeypatch):
     asked = {}
     for name in ("mixed", "sort_orders", "pareto", "assignment", "uniform_cardinality", "uniform_rows"):
